@@ -38,7 +38,7 @@ def targets(sizes: DataFrame, weights: tuple[int, ...] = WEIGHTS, most: int = MO
     before, after = up.rowsBetween(Window.unboundedPreceding, -1), up.rowsBetween(0, Window.unboundedFollowing)
     whole = up.rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)
     w = w.withColumn("level", (F.sum("source_size").over(whole) - F.coalesce(F.sum(most * F.col("source_size")).over(before), F.lit(0).cast("long"))) / F.sum("weight").over(after))
-    w = w.withColumn("level", F.min(F.when(F.col("level") <= F.col("ratio"), F.col("level"))).over(whole))
+    w = w.withColumn("level", F.max("level").over(whole))  # capping one source too many or too few gives a lower one
     return w.select("source", "source_size", "weight", F.least((most * F.col("source_size")).cast("double"), F.col("weight") * F.coalesce("level", F.lit(0.0))).alias("target"))
 
 

@@ -49,9 +49,15 @@ def pieces(docs: DataFrame, *, size: int = SIZE, tokenizer: str | None = None, e
 
 
 def plan(counts: dict[int, int], size: int = SIZE) -> list[tuple[list[int], int]]:
+    """The plan with the fewest sequences of those that look for exact complements down to different lengths."""
+    tried = [_plan(counts, size, least) for least in sorted({size // 4, size // 3, size // 2, size * 3 // 4, size * 7 // 8, size - 1})]
+    return min(tried, key=lambda patterns: sum(m for _, m in patterns))
+
+
+def _plan(counts: dict[int, int], size: int, least: int) -> list[tuple[list[int], int]]:
     """Patterns (lengths, multiplicity) that use every length as often as it is there.
 
-    From the longest length down, what is missing to ``size`` is looked up among single lengths, then sums of two,
+    From the longest length down to ``least``, what is missing to ``size`` is looked up among single lengths, then sums of two,
     then of three; as many sequences are closed at once as the counts allow. What finds no exact complement goes
     to the fullest open sequences that still hold it, longest first.
     """
@@ -77,7 +83,7 @@ def plan(counts: dict[int, int], size: int = SIZE) -> list[tuple[list[int], int]
         b = np.arange((gap + 1) // 2, min(gap - 1, most) + 1)
         return b[(have[b] > 0) & (have[gap - b] > 0)][::-1]
 
-    for n in range(size, 0, -1):
+    for n in range(size, least, -1):
         gap = size - n
         if have[n] and (not gap or gap <= n):
             use([n, gap] if gap else [n])

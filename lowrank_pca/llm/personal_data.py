@@ -69,9 +69,14 @@ def wide_spans(text: str, base: list[tuple[int, int, int]]) -> list[tuple[int, i
         found += [(m.start(), 0, m.end()) for m in WIDE_EMAIL.finditer(text)]
     if DIGIT.search(text):
         for m in WIDE_NUMBER.finditer(text):
-            n = len(re.sub(r"[^0-9]", "", m[0]))
-            dots = m[0].count(".")
-            found.append((m.start(), 1 if dots == 3 and n <= 12 else 2 if 14 <= n <= 19 else 3, m.end()))
+            digits = re.sub(r"[^0-9]", "", m[0])
+            if m[0].count(".") < 3 and 10 <= len(digits) <= 13 and re.search(r"[\x20().-]", m[0]):
+                found.append((m.start(), 3, m.end()))
+            elif len(digits) >= 14:  # numbers side by side: each by itself
+                at = m.start()
+                for g in re.finditer(r"[0-9]{14,19}(?![0-9])", m[0]):
+                    if luhn(g[0]) and not (g.start() and m[0][g.start() - 1].isdigit()):
+                        found.append((at + g.start(), 2, at + g.end()))
     return [s for s in found if not any(s[0] < b[2] and b[0] < s[2] for b in base)]
 
 

@@ -88,7 +88,7 @@ ratios AS (SELECT *, CAST(3 * source_size AS DOUBLE) / weight AS ratio FROM weig
 levels AS (
   SELECT *, CAST(sum(source_size) OVER () - coalesce(sum(3 * source_size) OVER (ORDER BY ratio, source ASC NULLS LAST ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS DOUBLE)
     / CAST(sum(weight) OVER (ORDER BY ratio, source ASC NULLS LAST ROWS BETWEEN CURRENT ROW AND UNBOUNDED FOLLOWING) AS DOUBLE) AS own_level FROM ratios),
-level AS (SELECT min(own_level) AS l FROM levels WHERE own_level <= ratio),
+level AS (SELECT max(own_level) AS l FROM levels),
 goals AS (SELECT source, source_size, least(CAST(3 * source_size AS DOUBLE), weight * coalesce(l, 0.0)) AS target FROM ratios, level),
 plans AS (
   SELECT *, CASE WHEN source_size > 0 THEN CAST(floor(target / source_size) AS BIGINT) ELSE 0 END AS epochs FROM goals),
