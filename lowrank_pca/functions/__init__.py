@@ -1 +1 @@
-
+"""Scalar, aggregate and table functions for SQL."""

@@ -1 +1 @@
-
+"""Vectorised passes over Arrow batches."""

@@ -1 +1 @@
-
+"""Matrices as DataFrames: layouts, ingestion, products, norms."""

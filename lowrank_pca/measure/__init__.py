@@ -1 +1 @@
-
+"""Accuracy, likelihood, bytes, memory and cost."""

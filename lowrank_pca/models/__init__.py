@@ -1 +1 @@
-
+"""Fits: lean EM and its variants, and the methods it is compared with."""

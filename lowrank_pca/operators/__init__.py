@@ -1 +1 @@
-
+"""Relational operators from tables to matrices and back."""

@@ -1 +1 @@
-
+"""Choice of engine and layout from sizes."""

@@ -1 +1 @@
-
+"""Reading and writing matrices and models."""

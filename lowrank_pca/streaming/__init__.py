@@ -1 +1 @@
-
+"""Streams of rows: features, scores, running moments."""

@@ -1 +1 @@
-
+"""Experiment workloads and the catalogue of queries."""
