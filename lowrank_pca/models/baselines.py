@@ -56,8 +56,8 @@ def cov_eig_builtin(mat: Mat, d: int, *, max_D: int = BUILTIN_COLUMNS) -> Model:
     rows = mat.df.select(array_to_vector(F.col("vec")).alias("v")) if mat.layout == "dense" else _vectors(mat)
     fit = PCA(k=d, inputCol="v", outputCol="o").fit(rows)
     mu = mean_pass(mat)
-    total = energy_pass(mat, mu) / (mat.N - 1)
-    return finished(Model(fit.pc.toArray(), 0.0, mu, mat.N, [], fit.explainedVariance.toArray() * total))
+    E0 = energy_pass(mat, mu)
+    return _model(fit.pc.toArray(), fit.explainedVariance.toArray() * E0 / (mat.N - 1), mu, mat, E0)
 
 
 def _vectors(mat: Mat):
@@ -197,7 +197,7 @@ def lanczos_svd_fit(mat: Mat, d: int, *, center: str = "implicit", steps: int |
     T = np.diag(alpha) + np.diag(beta[: n - 1], 1) + np.diag(beta[: n - 1], -1)
     lam, S = np.linalg.eigh(T)
     lam, S = np.maximum(lam[::-1][:d], 0), S[:, ::-1][:, :d]
-    return _model(np.array(Q[:n]).T @ S, lam / (mat.N - 1), used, mat)
+    return _model(np.array(Q[:n]).T @ S, lam / (mat.N - 1), used, mat, energy_pass(mat, used, meter))
 
 
 def rsvd_fit(mat: Mat, d: int, *, oversample: int = 10, power_iters: int = 0, seed: int = 0, store_q=None, implicit: bool = True, meter: Meter | None = None) -> Model:

@@ -100,7 +100,7 @@ def _norm(kind):
 query("norm_l1_centered", f"{NORMED} SELECT round((SELECT sum(f) FROM fixed) + (SELECT n FROM n) * (SELECT b FROM base), 5) AS norm")(_norm("l1"))
 query("norm_induced1_centered", f"{NORMED}, c AS (SELECT col_id, sum(f) + (SELECT n FROM n) * any_value(abs(mean)) AS s FROM fixed JOIN m USING (col_id) GROUP BY col_id) SELECT round(max(s), 5) AS norm FROM c")(_norm("induced1"))
 query("norm_inf_centered", f"{NORMED}, r AS (SELECT row_id, sum(f) AS s FROM fixed GROUP BY row_id), e AS (SELECT greatest(max(s), CASE WHEN count(*) < (SELECT n FROM n) THEN 0 ELSE max(s) END) AS s FROM r) SELECT round((SELECT s FROM e) + (SELECT b FROM base), 5) AS norm")(_norm("induced_inf"))
-query("norm_max_centered", f"{NORMED}, c AS (SELECT col_id, max(abs(v - mean)) AS a, count(*) AS k, any_value(abs(mean)) AS b FROM basket JOIN m USING (col_id) GROUP BY col_id) SELECT round(max(CASE WHEN k < (SELECT n FROM n) THEN greatest(a, b) ELSE a END), 8) AS norm FROM c")(_norm("max"))
+query("norm_max_centered", f"{NORMED}, c AS (SELECT col_id, max(abs(v - mean)) AS a, count(*) AS k, any_value(abs(mean)) AS b FROM basket JOIN m USING (col_id) GROUP BY col_id) SELECT round(max(CASE WHEN k < (SELECT n FROM n) THEN greatest(a, b) ELSE a END), 5) AS norm FROM c")(_norm("max"))
 
 
 @query("center_dense_w4", f"WITH {CELLS}, m AS (SELECT col_id, avg(v) AS mean FROM emb GROUP BY col_id) SELECT row_id, col_id, round(v - mean, 6) AS v FROM emb JOIN m USING (col_id)")
@@ -494,7 +494,7 @@ def em_missing_w4(spark, sf_dir):
 @query("em_mixture_w4")
 def em_mixture_w4(spark, sf_dir):
     parts = em_variants.em_mixture_fit(ingest.embeddings(spark, sf_dir).pinned(), 3, 3, max_iter=3)
-    return frame(spark, [(c, x["iter"], x["share"], x["nu"]) for c, (_, m) in enumerate(parts) for x in m.trace], "model int, iter int, share double, nu double")
+    return frame(spark, [(c, x["iter"], float(x["share"]), float(x["nu"])) for c, (_, m) in enumerate(parts) for x in m.trace], "model int, iter int, share double, nu double")
 
 
 def _base(make, fit):
