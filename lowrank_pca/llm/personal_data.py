@@ -185,6 +185,10 @@ def shown(spans: Column) -> Column:
     return F.concat_ws(",", F.transform(F.sort_array(spans), lambda s: F.concat_ws(":", F.get(name, s["kind"]), s["start"].cast("string"), s["end"].cast("string"))))
 
 
+def _count(kind: int) -> Column:
+    return F.size(F.filter("base", lambda s: s["kind"] == kind)).cast("long")
+
+
 def detect(docs: DataFrame) -> DataFrame:
     """doc_id, base counts, base_sha256, spans, and base and added as arrays of (start, kind, end).
 
@@ -195,7 +199,7 @@ def detect(docs: DataFrame) -> DataFrame:
     plain = lambda s: F.struct(s["start"].alias("start"), s["kind"].alias("kind"), s["end"].alias("end"))
     taken = F.array(*[F.lit(t) for t in takes]).cast("array<int>")
     found = found.withColumn("added", F.transform(F.filter("more", lambda s: F.array_contains(taken, s["kind"] * 256 + s["code"])), plain))
-    counts = [F.size(F.filter("base", lambda s, k=k: s["kind"] == k)).cast("long").alias(f"n_{name}") for k, name in enumerate(KINDS)]
+    counts = [_count(k).alias(f"n_{name}") for k, name in enumerate(KINDS)]
     return found.select("doc_id", *counts, F.sha2(shown(F.col("base")), 256).alias("base_sha256"), shown(F.concat("base", "added")).alias("spans"), "base", "added")
 
 
