@@ -35,6 +35,8 @@ def splitters(own: DataFrame, shards: int = SHARDS, tolerance: float = TOLERANCE
     """(boundaries, ranges): (h, id, rows before) of the shards' lower ends, and of the first round's ranges."""
     top = F.shiftrightunsigned(F.col("h").bitwiseXOR(LOW), 64 - BITS)
     first = sorted(_counts(own, top), key=lambda r: r["part"])
+    if not first:
+        return [], []
     total = sum(r["bytes"] for r in first)
     ranges, rows = [], 0
     for r in first:
