@@ -129,7 +129,7 @@ def candidates(docs: DataFrame) -> DataFrame:
     return columns(docs, "doc_id", "text").mapInArrow(scan, SPANS)
 
 
-def weigh(patterns: np.ndarray, counts: np.ndarray, rounds: int = 50) -> tuple[np.ndarray, np.ndarray]:
+def weigh(patterns: np.ndarray, counts: np.ndarray, rounds: int = 500) -> tuple[np.ndarray, np.ndarray]:
     """EM on vote patterns (rows of 0, 1, 2): labelers' tables P(vote | truth) and P(true | pattern).
 
     Starts from the share of yes votes; one added observation per cell keeps every probability above zero.
