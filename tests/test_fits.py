@@ -64,7 +64,8 @@ def test_limits_of_the_noise_and_likelihood(spark, planted):
     Y, mat = planted
     lam = np.linalg.eigvalsh(np.cov(Y.T, bias=True))[::-1]
     once = em.lean_em_fit(mat, 4, stop=StopRule(60, tol=1e-12), merge="driver")
-    assert once.nu == pytest.approx(lam[4:].sum() / 12, rel=1e-3)
+    # the covariance term that enters once leaves nu d / (N D) beside the discarded eigenvalues' share
+    assert once.nu == pytest.approx(lam[4:].sum() / (12 - 4 / 200), rel=1e-4)
     row = em.lean_em_fit(mat, 4, stop=StopRule(40, tol=1e-12), merge="driver", posterior_weight="per_row")
     assert row.nu == pytest.approx(lam[4:].mean(), rel=1e-2)
     ll = [t["loglik"] for t in row.trace]
