@@ -2,9 +2,10 @@
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
+from ..session import scratch
 from .layouts import Mat, pack
 
 #: A word is a run of letters of the lower-cased text; lines end at line feeds and sentence marks.
@@ -37,7 +38,7 @@ def dictionary(words: DataFrame, *, top: int | None = None, min_df: int = 1) ->
     """(token, df, col_id): ids by falling document frequency, then token.
 
     With ``top`` the ranks come from a bounded top-k; without it from a range sort with counted offsets, so no
-    single task ever sorts the whole vocabulary.
+    single task ever sorts the whole vocabulary; the sorted words are a table in the shared folder.
     """
     df = words.groupBy("token").agg(F.count("*").alias("df")).where(F.col("df") >= min_df)
     if top is not None:
@@ -45,8 +46,9 @@ def dictionary(words: DataFrame, *, top: int | None = None, min_df: int = 1) ->
         ranked = best.agg(F.array_sort(F.collect_list(F.struct((-F.col("df")).alias("k"), "token"))).alias("all"))
         return ranked.select(F.posexplode("all").alias("col_id", "x")).select("x.token", (-F.col("x.k")).alias("df"), "col_id")
     placed = df.repartitionByRange(F.desc("df"), "token").sortWithinPartitions(F.desc("df"), "token").withColumn("part", F.spark_partition_id()).withColumn("at", F.monotonically_increasing_id().bitwiseAND((1 << 33) - 1))
-    from pyspark.sql import Window
-
+    path = scratch(words.sparkSession)
+    placed.write.parquet(path)  # both readers must see one range partitioning, whatever is run again
+    placed = words.sparkSession.read.schema(placed.schema).parquet(path)
     sizes = placed.groupBy("part").agg(F.count("*").alias("n"))
     before = sizes.select("part", F.coalesce(F.sum("n").over(Window.orderBy("part").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)).alias("before"))
     return placed.join(F.broadcast(before), "part").select("token", "df", (F.col("at") + F.col("before")).cast("int").alias("col_id"))

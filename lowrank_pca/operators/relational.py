@@ -2,24 +2,16 @@
 
 from __future__ import annotations
 
-import os
-import tempfile
-import uuid
-
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from ..functions.udf import dot
 from ..matrix import ingest, layouts, ops
 from ..matrix.ingest import read
+from ..session import scratch
 from ..workloads.registry import BASKET, CELLS, DOCW, LINEW, inc, query, vocab
 
 
-def _scratch(spark: SparkSession) -> str:
-    base = spark.sparkContext.getConf().get("spark.checkpoint.dir", None) or os.path.join(tempfile.gettempdir(), "lowrank-scratch")
-    return f"{base}/{uuid.uuid4().hex}"
-
-
 def _cells(spark, sf_dir) -> DataFrame:
     rows = read(spark, sf_dir, "embeddings").select(F.col("vec_id").alias("row_id"), F.posexplode("embedding").alias("col_id", "v"))
     return rows.select("row_id", "col_id", F.col("v").cast("double").alias("v"))
@@ -38,7 +30,7 @@ def _roundtrip(kind):
     def run(spark, sf_dir):
         from ..sources.model_store import read_triples, write_triples
 
-        path = _scratch(spark)
+        path = scratch(spark)
         write_triples(ingest.supplier_parts(spark, sf_dir).withColumn("v", F.round("v", 2)), path, kind)
         return read_triples(spark, path, kind)
 
@@ -61,7 +53,7 @@ def src_arrow(spark, sf_dir):
 def sink_packed_roundtrip(spark, sf_dir):
     from ..sources.model_store import read_packed, write_packed
 
-    mat, path = ingest.doc_word(spark, sf_dir, 200), _scratch(spark)
+    mat, path = ingest.doc_word(spark, sf_dir, 200), scratch(spark)
     write_packed(mat, path)
     return read_packed(spark, path, mat.N, mat.D, "binary").df.select("row_id", F.size("idx").cast("long").alias("nnz"), F.aggregate("idx", F.lit(0).cast("long"), lambda s, x: s + x).alias("cols"))
 
@@ -223,19 +215,20 @@ def rows_empty_anti(spark, sf_dir):
     return docs.join(t, docs["doc_id"] == t["row_id"], "left_anti")
 
 
-@query("dense_fill_means", f"WITH {BASKET}, m AS (SELECT col_id, sum(v) / (SELECT count(*) FROM customer) AS mean FROM basket WHERE row_id <= 20 GROUP BY col_id) SELECT CAST(p_partkey - 1 AS INTEGER) AS col_id, round(coalesce(mean, 0), 9) AS mean FROM part LEFT JOIN m ON m.col_id = p_partkey - 1")
+@query("dense_fill_means", f"WITH {BASKET}, m AS (SELECT col_id, sum(v) / (SELECT count(*) FROM customer) AS mean FROM basket GROUP BY col_id) SELECT CAST(p_partkey - 1 AS INTEGER) AS col_id, round(coalesce(mean, 0), 9) AS mean FROM part LEFT JOIN m ON m.col_id = p_partkey - 1")
 def dense_fill_means(spark, sf_dir):
     N = read(spark, sf_dir, "customer").count()
-    m = ops.column_means(ingest.baskets(spark, sf_dir).where("row_id <= 20"), N)
+    m = ops.column_means(ingest.baskets(spark, sf_dir), N)
     cols = read(spark, sf_dir, "part").select((F.col("p_partkey") - 1).cast("int").alias("col_id"))
     return cols.join(m, "col_id", "left").select("col_id", F.round(F.coalesce("mean", F.lit(0.0)), 9).alias("mean"))
 
 
-@query("sparse_vec_diff", f"WITH {BASKET}, a AS (SELECT col_id, v FROM basket WHERE row_id = 1), b AS (SELECT col_id, v FROM basket WHERE row_id = 2) SELECT coalesce(a.col_id, b.col_id) AS col_id, coalesce(a.v, 0) - coalesce(b.v, 0) AS diff FROM a FULL OUTER JOIN b ON a.col_id = b.col_id")
+@query("sparse_vec_diff", f"WITH {BASKET} SELECT coalesce(a.row_id, b.row_id - 1) AS row_id, coalesce(a.col_id, b.col_id) AS col_id, coalesce(a.v, 0) - coalesce(b.v, 0) AS diff FROM basket a FULL OUTER JOIN basket b ON b.row_id = a.row_id + 1 AND b.col_id = a.col_id")
 def sparse_vec_diff(spark, sf_dir):
+    """Each sparse row less the row of the next id, non-zeros of either."""
     t = ingest.baskets(spark, sf_dir)
-    a, b = (t.where(F.col("row_id") == k).select("col_id", F.col("v").alias(n)) for k, n in ((1, "a"), (2, "b")))
-    return a.join(b, "col_id", "full").select("col_id", (F.coalesce("a", F.lit(0.0)) - F.coalesce("b", F.lit(0.0))).alias("diff"))
+    a, b = t.select("row_id", "col_id", F.col("v").alias("a")), t.select(F.col("row_id") - 1, "col_id", F.col("v").alias("b")).toDF("row_id", "col_id", "b")
+    return a.join(b, ["row_id", "col_id"], "full").select("row_id", "col_id", (F.coalesce("a", F.lit(0.0)) - F.coalesce("b", F.lit(0.0))).alias("diff"))
 
 
 @query("feat_price_bands", "SELECT p_partkey, b.band FROM part JOIN (SELECT CAST(unnest(range(0, 40)) AS INTEGER) AS band) b ON p_retailprice >= b.band * 100 AND p_retailprice < (b.band + 1) * 100")
@@ -489,10 +482,11 @@ def fn_date_buckets(spark, sf_dir):
     return read(spark, sf_dir, "events").select("event_id", F.hour("ts").alias("h"), F.datediff("ts", F.lit("2024-01-01").cast("date")).alias("d"))
 
 
-@query("fn_dot_product", f"WITH {CELLS}, q AS (SELECT col_id, v AS qv FROM emb WHERE row_id = 0) SELECT row_id, round(sum(v * qv), 6) AS dot FROM emb JOIN q USING (col_id) GROUP BY row_id")
+@query("fn_dot_product", f"WITH {CELLS}, q AS (SELECT col_id, avg(v) AS qv FROM emb GROUP BY col_id) SELECT row_id, round(sum(v * qv), 6) AS dot FROM emb JOIN q USING (col_id) GROUP BY row_id")
 def fn_dot_product(spark, sf_dir):
+    """Each vector with the mean of all."""
     rows = read(spark, sf_dir, "embeddings")
-    q = rows.where("vec_id = 0").select(F.col("embedding").alias("q"))  # one row
+    q = rows.agg(F.array(*[F.avg(F.get("embedding", F.lit(j)).cast("double")) for j in range(64)]).alias("q"))  # one row
     return rows.crossJoin(F.broadcast(q)).select(F.col("vec_id").alias("row_id"), F.round(dot(F.col("embedding"), F.col("q")), 6).alias("dot"))
 
 

@@ -168,11 +168,11 @@ def t_times_elementwise(spark, sf_dir):
     return ops.times_elementwise(a, b).select(F.col("i").alias("col_id"), "k", F.round("v", 5).alias("v"))
 
 
-@query("mul_elementwise", f"WITH {CELLS} SELECT a.col_id AS i, b.col_id AS k, round(sum(a.v * b.v), 6) AS v FROM emb a JOIN emb b ON a.row_id = b.row_id WHERE b.col_id < 4 GROUP BY 1, 2")
+@query("mul_elementwise", f"WITH {CELLS} SELECT a.col_id AS i, b.col_id AS k, round(sum(a.v * b.v), 6) AS v FROM emb a JOIN emb b ON a.row_id = b.row_id GROUP BY 1, 2")
 def mul_elementwise(spark, sf_dir):
     c = layouts.unpack(ingest.embeddings(spark, sf_dir))
     a = c.select(F.col("col_id").alias("i"), F.col("row_id").alias("j"), "v")
-    b = c.where("col_id < 4").select(F.col("row_id").alias("j"), F.col("col_id").alias("k"), F.col("v").alias("w"))
+    b = c.select(F.col("row_id").alias("j"), F.col("col_id").alias("k"), F.col("v").alias("w"))
     return ops.times_elementwise(a, b).withColumn("v", F.round("v", 6))
 
 
@@ -214,8 +214,8 @@ def cov_embeddings(spark, sf_dir):
     return ops.covariance(layouts.unpack(mat), mat.N).withColumn("c", F.round("c", 8))
 
 
-query("cov_triples", f"WITH {BASKET}, n AS (SELECT count(*) AS n FROM customer), s AS (SELECT * FROM basket WHERE col_id < 60), m AS (SELECT col_id, sum(v) / (SELECT n FROM n) AS mean FROM s GROUP BY col_id), p AS (SELECT a.col_id AS i, b.col_id AS j, sum(a.v * b.v) AS s FROM s a JOIN s b ON a.row_id = b.row_id AND a.col_id <= b.col_id GROUP BY 1, 2) SELECT i, j, round((s - (SELECT n FROM n) * x.mean * y.mean) / ((SELECT n FROM n) - 1), 8) AS c FROM p JOIN m x ON x.col_id = i JOIN m y ON y.col_id = j")(
-    lambda spark, sf_dir: ops.covariance(ingest.baskets(spark, sf_dir).where("col_id < 60"), read(spark, sf_dir, "customer").count()).withColumn("c", F.round("c", 8))
+query("cov_triples", f"WITH {BASKET}, n AS (SELECT count(*) AS n FROM customer), m AS (SELECT col_id, sum(v) / (SELECT n FROM n) AS mean FROM basket GROUP BY col_id), p AS (SELECT a.col_id AS i, b.col_id AS j, sum(a.v * b.v) AS s FROM basket a JOIN basket b ON a.row_id = b.row_id AND a.col_id <= b.col_id GROUP BY 1, 2) SELECT i, j, round((s - (SELECT n FROM n) * x.mean * y.mean) / ((SELECT n FROM n) - 1), 8) AS c FROM p JOIN m x ON x.col_id = i JOIN m y ON y.col_id = j")(
+    lambda spark, sf_dir: ops.covariance(ingest.baskets(spark, sf_dir), read(spark, sf_dir, "customer").count()).withColumn("c", F.round("c", 8))
 )
 
 
@@ -227,9 +227,9 @@ def cov_lineitem(spark, sf_dir):
     return frame(spark, [(i, j, round(float(C[i, j]), 6) + 0.0) for i in range(4) for j in range(i, 4)], "i int, j int, c double")
 
 
-@query("gram_rows_w3b", "WITH t AS (SELECT l_suppkey AS row_id, l_partkey AS col_id, sum(l_extendedprice) / 1e4 AS v FROM lineitem WHERE l_suppkey <= 40 GROUP BY 1, 2), n AS (SELECT count(DISTINCT row_id) AS n FROM t), m AS (SELECT col_id, sum(v) / (SELECT n FROM n) AS mean FROM t GROUP BY col_id), f AS (SELECT r.row_id, m.col_id, coalesce(v, 0) - mean AS v FROM (SELECT DISTINCT row_id FROM t) r CROSS JOIN m LEFT JOIN t ON t.row_id = r.row_id AND t.col_id = m.col_id) SELECT a.row_id AS i, b.row_id AS j, round(sum(a.v * b.v), 4) AS g FROM f a JOIN f b ON a.col_id = b.col_id AND a.row_id <= b.row_id GROUP BY 1, 2")
+@query("gram_rows_w3b", "WITH t AS (SELECT l_suppkey AS row_id, l_partkey AS col_id, sum(l_extendedprice) / 1e4 AS v FROM lineitem GROUP BY 1, 2), n AS (SELECT count(DISTINCT row_id) AS n FROM t), m AS (SELECT col_id, sum(v) / (SELECT n FROM n) AS mean FROM t GROUP BY col_id), f AS (SELECT r.row_id, m.col_id, coalesce(v, 0) - mean AS v FROM (SELECT DISTINCT row_id FROM t) r CROSS JOIN m LEFT JOIN t ON t.row_id = r.row_id AND t.col_id = m.col_id) SELECT a.row_id AS i, b.row_id AS j, round(sum(a.v * b.v), 4) AS g FROM f a JOIN f b ON a.col_id = b.col_id AND a.row_id <= b.row_id GROUP BY 1, 2")
 def gram_rows_w3b(spark, sf_dir):
-    t = ingest.supplier_parts(spark, sf_dir).where("row_id <= 40").withColumn("v", F.col("v") / 1e4)
+    t = ingest.supplier_parts(spark, sf_dir).withColumn("v", F.col("v") / 1e4)
     N = t.select(F.count_distinct("row_id")).first()[0]
     return ops.gram(t, N).withColumn("g", F.round("g", 4))
 
@@ -634,11 +634,11 @@ def stream_score(spark, sf_dir):
 
 @query("sink_model_roundtrip", "SELECT CAST(unnest(range(20)) AS INTEGER) AS col_id, CAST(0 AS DOUBLE) AS gap")
 def sink_model_roundtrip(spark, sf_dir):
-    from ..operators.relational import _scratch
+    from ..session import scratch
     from ..sources.model_store import read_model, write_model
 
     m = Model(hash_start(20, 2), 0.5, np.arange(20) / 7, 100, [{"iter": 1, "nu": 0.5}])
-    path = _scratch(spark)
+    path = scratch(spark)
     write_model(spark, m, path)
     back = read_model(spark, path)
     return frame(spark, [(j, float(np.abs(back.W[j] - m.W[j]).sum() + abs(back.mu[j] - m.mu[j]))) for j in range(20)], "col_id int, gap double")
