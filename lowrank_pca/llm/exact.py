@@ -12,7 +12,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import SPACE, columns, staged, tasks_for
+from .common import SPACE, columns, spare, staged, tasks_for
 
 CAPACITY = 65_536
 DEEPEST = 16
@@ -87,10 +87,11 @@ def dedupe(docs: DataFrame, **how) -> DataFrame:
     gone = found.where("not kept").select(F.col("doc_id").alias("gone_"), F.col("key").alias("key_")).distinct()
     gone = staged(gone, "gone")
     few = gone.count() <= BROADCAST_ROWS
-    on = docs["doc_id"].eqNullSafe(F.col("gone_")) & (F.xxhash64(normalised(docs["text"])) == F.col("key_"))
+    on = docs["doc_id"].eqNullSafe(gone["gone_"]) & (F.xxhash64(normalised(docs["text"])) == gone["key_"])
     kept = docs.join(F.broadcast(gone) if few else gone, on, "left_anti")
     again = found.where("kept").groupBy("doc_id", "key").count().where("count > 1")
     if again.isEmpty():
         return kept
-    kept = kept.withColumn("key_", F.xxhash64(normalised(F.col("text"))))
-    return kept.dropDuplicates(["doc_id", "key_"]).drop("key_")
+    mark = spare(docs, "key_")
+    kept = kept.withColumn(mark, F.xxhash64(normalised(F.col("text"))))
+    return kept.dropDuplicates(["doc_id", mark]).drop(mark)

@@ -11,7 +11,7 @@ from __future__ import annotations
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from .common import columns, components, in_units, map_units, spanning, staged, tasks_for, text_chunks, unit_pairs
@@ -23,7 +23,7 @@ BAND = 4
 STEP = 32
 UNIT = 256
 BROADCAST_ROWS = 1_000_000
-SIGNED = "doc_id long, c1 long, c2 long, n long, sig binary, bands array<long>"
+SIGNED = "doc_id long, text_key long, c1 long, c2 long, n long, sig binary, bands array<long>"
 
 
 def least_matches(threshold: float, tolerance: float, hashes: int = HASHES, step: int = STEP) -> dict[int, int]:
@@ -57,14 +57,15 @@ def survivors(sig: np.ndarray, asked: np.ndarray, least: dict[int, int]) -> np.n
 
 
 def signatures(docs: DataFrame, size: int = SIZE) -> DataFrame:
-    """One row per document: class (c1, c2: the hash of its words), shingles, 16 bits of each MinHash, band keys.
+    """One row per document: hash of its text, class (c1, c2: the hash of its words), shingles, 16 bits of each
+    MinHash, band keys.
 
     Texts without words have n = 0 and no bands.
     """
 
     def sign(batches):
         for batch in batches:
-            ids = batch.column(0)
+            ids, keys = batch.column(0), batch.column(2)
             for first, texts in text_chunks(batch.column(1)):
                 values, counts, whole = shingles(texts, size)
                 mins = minhashes(values, counts)
@@ -78,11 +79,11 @@ def signatures(docs: DataFrame, size: int = SIZE) -> DataFrame:
                 sig = (mins >> np.uint64(48)).astype("<u2")
                 lists = pa.ListArray.from_arrays(np.arange(0, bands.size + 1, bands.shape[1], dtype=np.int32), bands.view(np.int64).ravel())
                 yield pa.RecordBatch.from_arrays(
-                    [ids.slice(first, len(texts)), pa.array(whole.view(np.int64)), pa.array(second.view(np.int64)), pa.array(counts.astype(np.int64)), pa.array([s.tobytes() for s in sig], pa.binary()), lists],
+                    [ids.slice(first, len(texts)), keys.slice(first, len(texts)), pa.array(whole.view(np.int64)), pa.array(second.view(np.int64)), pa.array(counts.astype(np.int64)), pa.array([s.tobytes() for s in sig], pa.binary()), lists],
                     [x.split()[0] for x in SIGNED.split(", ")],
                 )
 
-    return columns(docs, "doc_id", "text").mapInArrow(sign, SIGNED)
+    return columns(docs, "doc_id", "text").select("doc_id", "text", F.xxhash64("text").alias("text_key")).mapInArrow(sign, SIGNED)
 
 
 def _sigs(column: pa.Array) -> np.ndarray:
@@ -131,35 +132,38 @@ def intersections(sets: list[np.ndarray], asked: np.ndarray) -> np.ndarray:
 
 
 def jaccard_join(docs: DataFrame, *, threshold: float = THRESHOLD, tolerance: float = TOLERANCE, size: int = SIZE) -> DataFrame:
-    """doc_id, class_id, n_links, kept, copies_of of every row (doc_id, text; other columns are not read).
+    """doc_id, class_id, n_links, copies_of, text_key, kept of every row (doc_id, text; other columns are not read).
 
     class_id: smallest doc_id that links reach. n_links: other documents at the threshold or over, copies
     included. copies_of: smallest doc_id with the same words. Texts that are null or have no words, and rows
-    without doc_id, link with nothing. Repeated rows are copies; where rows of other words share a doc_id, one of
-    these texts links and the others don't.
+    without doc_id, link with nothing. Repeated rows are copies; texts of other words that share a doc_id link like any
+    others, and one of them is kept if they are one class. text_key: xxhash64 of the text.
     """
     least = least_matches(threshold, tolerance)
     signed = staged(signatures(docs, size), "signed")
     can = signed.where("n > 0 and doc_id is not null")
-    reps = can.groupBy("c1", "c2").agg(F.min("doc_id").alias("node"), F.count("*").alias("weight"))
-    one = can.join(reps.withColumnRenamed("node", "doc_id").select("doc_id", "weight"), "doc_id").dropDuplicates(["doc_id"])
-    one = staged(one.select(F.col("doc_id").alias("node"), "c1", "c2", "weight", "n", "sig", "bands"), "classes")
+    reps = can.groupBy("c1", "c2").agg(F.min("doc_id").alias("doc_id"), F.count("*").alias("weight"))
+    # a class is the node of its smallest doc_id; further classes of one doc_id get nodes from their hash
+    further = F.row_number().over(Window.partitionBy("doc_id").orderBy("c1", "c2")) > 1
+    reps = reps.withColumn("node", F.when(further, F.shiftrightunsigned("c1", 2).bitwiseOR(F.lit(1 << 62))).otherwise(F.col("doc_id")))
+    one = can.join(reps, ["doc_id", "c1", "c2"]).dropDuplicates(["doc_id", "c1", "c2"])
+    one = staged(one.select("node", "doc_id", "c1", "c2", "weight", "n", "sig", "bands"), "classes")
     found = staged(components(staged(candidate_edges(one, threshold, tolerance), "edges")), "components")
-    members = staged(one.select("node", "c1", "weight", "sig").join(found, "node"), "members")
-    asked = members.select(F.col("node").alias("doc_id"), F.col("c1").alias("c1_"))
+    members = staged(one.select("node", "doc_id", "c1", "weight", "sig").join(found, "node"), "members")
+    asked = members.select("doc_id", F.col("c1").alias("c1_"), "node")
     asked = F.broadcast(asked) if members.count() <= BROADCAST_ROWS else asked
     texts = columns(docs, "doc_id", "text").join(asked, "doc_id")
 
     def whole_sets(batches):
         for batch in batches:
-            ids, want = batch.column(0).to_pylist(), batch.column(2).to_pylist()
+            want, nodes = batch.column(2).to_pylist(), batch.column(3).to_pylist()
             for first, part in text_chunks(batch.column(1)):
                 values, counts, whole = shingles(part, size)
                 sets, own, at = [], [], 0
                 for k, c in enumerate(counts.tolist()):
                     if int(whole.view(np.int64)[k]) == want[first + k]:
                         sets.append(np.unique(values[at : at + c]).tobytes())
-                        own.append(ids[first + k])
+                        own.append(nodes[first + k])
                     at += c
                 yield pa.RecordBatch.from_arrays([pa.array(own, pa.int64()), pa.array(sets, pa.binary())], ["node", "hashes"])
 
@@ -182,22 +186,28 @@ def jaccard_join(docs: DataFrame, *, threshold: float = THRESHOLD, tolerance: fl
     linked = staged(map_units(units, ["component", "lo", "hi"], ["block", "node", "weight", "sig", "hashes"], answer, "a long, b long, n long"), "links")
     final = components(linked.select("a", "b"))
     counted = linked.groupBy(F.col("a").alias("node")).agg(F.sum("n").alias("links"))
-    told = one.select("c1", "c2", "node", "weight").join(final, "node", "left").join(counted, "node", "left")
-    told = told.select("c1", "c2", F.col("node").alias("copies_of"), F.coalesce("component", "node").alias("class_id"), (F.coalesce("links", F.lit(0)) + F.col("weight") - 1).cast("long").alias("n_links"))
+    more = one.where("node <> doc_id").select("node", "doc_id").join(final, "node")
+    more = more.groupBy("component").agg(F.min(F.struct("doc_id", "node")).alias("more"), F.max(F.col("node") == F.col("component")).alias("only"))
+    told = one.select("c1", "c2", "node", "doc_id", "weight").join(final, "node", "left").join(counted, "node", "left").join(more, "component", "left")
+    by_more = F.coalesce(F.col("only") | (F.col("more.doc_id") < F.col("component")), F.lit(False))
+    class_id = F.when(by_more, F.col("more.doc_id")).when(F.col("component").isNull(), F.col("doc_id")).otherwise(F.col("component"))
+    top = F.col("node") == F.when(by_more, F.col("more.node")).otherwise(F.coalesce("component", "node"))
+    told = told.select("c1", "c2", F.col("doc_id").alias("copies_of"), class_id.alias("class_id"), top.alias("top"), (F.coalesce("links", F.lit(0)) + F.col("weight") - 1).cast("long").alias("n_links"))
     alone = F.when((F.col("n") > 0) & F.col("doc_id").isNotNull(), F.lit(False)).otherwise(F.lit(True))
-    rows = signed.select("doc_id", "c1", "c2", alone.alias("alone"))
+    rows = signed.select("doc_id", "text_key", "c1", "c2", alone.alias("alone"))
     out = rows.where("not alone").join(staged(told, "told"), ["c1", "c2"], "left")
-    out = out.select("doc_id", F.coalesce("class_id", "doc_id").alias("class_id"), F.coalesce("n_links", F.lit(0)).cast("long").alias("n_links"), F.coalesce("copies_of", "doc_id").alias("copies_of"))
-    out = out.unionByName(rows.where("alone").select("doc_id", F.col("doc_id").alias("class_id"), F.lit(0).cast("long").alias("n_links"), F.col("doc_id").alias("copies_of")))
-    return out.withColumn("kept", F.coalesce(F.col("doc_id") == F.col("class_id"), F.lit(True)))
+    out = out.select("doc_id", "text_key", F.coalesce("class_id", "doc_id").alias("class_id"), F.coalesce("n_links", F.lit(0)).cast("long").alias("n_links"), F.coalesce("copies_of", "doc_id").alias("copies_of"), (F.col("top") & (F.col("doc_id") == F.col("class_id"))).alias("kept"))
+    out = out.unionByName(rows.where("alone").select("doc_id", "text_key", F.col("doc_id").alias("class_id"), F.lit(0).cast("long").alias("n_links"), F.col("doc_id").alias("copies_of"), F.lit(True).alias("kept")))
+    return out
 
 
 def one_of_each(docs: DataFrame, **how) -> DataFrame:
     """``docs`` with one document of each class: the one with the smallest doc_id. All columns stay.
 
-    Of rows that repeat doc_id and words one stays; documents without words or without doc_id all stay.
+    Rows that repeat doc_id and words stay or go together; documents without words or without doc_id all stay.
     """
     found = staged(jaccard_join(docs, **how), "classes")
-    gone = found.where("not kept").select(F.col("doc_id").alias("gone_")).distinct()
+    gone = staged(found.where("not kept").select(F.col("doc_id").alias("gone_"), F.col("text_key").alias("key_")).distinct(), "gone")
     few = gone.count() <= BROADCAST_ROWS
-    return docs.join(F.broadcast(gone) if few else gone, docs["doc_id"] == F.col("gone_"), "left_anti")
+    on = (docs["doc_id"] == gone["gone_"]) & (F.xxhash64(docs["text"]) == gone["key_"])
+    return docs.join(F.broadcast(gone) if few else gone, on, "left_anti")

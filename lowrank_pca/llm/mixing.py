@@ -11,7 +11,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import WORD, columns, staged
+from .common import WORD, columns, spare, staged
 
 WEIGHTS = (5, 2, 1)
 MOST = 3
@@ -84,7 +84,7 @@ def apply_mix(docs: DataFrame, **how) -> DataFrame:
     _, cut = cuts(docs, **how)
     k = key(docs["doc_id"], how.get("seed", SEED))
     own = docs.join(cut, docs["source"].eqNullSafe(cut["c_source"]))
-    once = (k < F.col("cut")) | ((k == F.col("cut")) & (2 * F.col("cut_takes") >= F.col("cut_words")))
-    times = (F.col("epochs") + F.when(once, 1).otherwise(0)).cast("int")
-    own = own.withColumn("time_", F.explode(F.when(times > 0, F.sequence(F.lit(1), times)).otherwise(F.array().cast("array<int>"))))
+    once = (k < cut["cut"]) | ((k == cut["cut"]) & (2 * cut["cut_takes"] >= cut["cut_words"]))
+    times = (cut["epochs"] + F.when(once, 1).otherwise(0)).cast("int")
+    own = own.withColumn(spare(own, "time_"), F.explode(F.when(times > 0, F.sequence(F.lit(1), times)).otherwise(F.array().cast("array<int>"))))
     return own.select(*[docs[c] for c in docs.columns])

@@ -171,6 +171,13 @@ def test_jaccard(spark, docs, nothing):
     assert {r["doc_id"] for r in jaccard.one_of_each(docs).collect()} >= {1, 4, 5, 6, 7, None} and jaccard.one_of_each(docs).where("doc_id in (2, 3)").isEmpty()
 
 
+def test_jaccard_keeps_other_texts_of_a_repeated_id(spark):
+    rows = [(3, BASE), (5, BASE.replace("word7 ", "other ")), (5, "nothing like the text above at all"), (9, BASE), (9, BASE)]
+    df = spark.createDataFrame(rows, "doc_id long, text string").withColumns({"text_key": F.lit(1), "key_": F.lit(2), "gone_": F.lit(3)})
+    kept = jaccard.one_of_each(df)
+    assert sorted((r["doc_id"], r["text"]) for r in kept.collect()) == [(3, BASE), (5, rows[2][1])] and kept.columns == df.columns
+
+
 def test_shingles_match_words():
     a, n, whole = shingles([b"A b c d e f", b"a B c d e f!", b"one two", b"", b"One, two"])
     assert n.tolist() == [2, 2, 1, 0, 1] and a[0] == a[2] and a[1] == a[3] and a[4] == a[5] and whole[0] == whole[1]
@@ -248,6 +255,7 @@ def test_pipeline_stages(spark, docs):
     import corpus_pipeline as c
 
     one = spark.createDataFrame(TEXTS, SCHEMA).withColumn("n_chars", F.length("text"))
+    one = one.withColumns({c: F.lit(c) for c in ("score", "lang_pred", "row", "gone_", "key_", "cut", "epochs", "time_", "text_key")})
     for k, (_, stage) in enumerate(c.STAGES):
         out = stage(spark, one, "")
         if k < len(c.STAGES) - 1:
