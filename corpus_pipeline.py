@@ -15,8 +15,9 @@ LEAST_COSINE = 0.05
 def language_id(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Drops documents without letters and those far from every language."""
     profiles = language.learn(docs.where(~language.held_out()))
-    told = language.predict(docs, profiles, carry=tuple(c for c in docs.columns if c != "text"), text="text")
-    return told.where((F.col("lang_pred") != language.UNDETERMINED) & (F.col("score") >= LEAST_COSINE)).select(*docs.columns)
+    own = docs.select(F.struct(*[docs[c] for c in docs.columns if c != "text"]).alias("row"), docs["text"])
+    told = language.predict(own, profiles, carry=("row",), text="text")
+    return told.where((F.col("lang_pred") != language.UNDETERMINED) & (F.col("score") >= LEAST_COSINE)).select(*["text" if c == "text" else F.col("row")[c].alias(c) for c in docs.columns])
 
 
 def exact_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
