@@ -1,9 +1,11 @@
-"""Near-duplicate embeddings by sorted projection passes.
-
-In each pass a vector's key is the concatenation of sign bits of random projections; vectors are sorted by it
-and each is compared with the next ``window`` ones. Pairs at or over the threshold join components, across all
-passes. Windows only have to connect a component: inside it every pair is then compared, in units of bounded size,
-so the number of links of a vector has no cap. Equal vectors are one vector with a weight throughout.
+"""Near-duplicate embeddings by signs of random projections.
+
+Two vectors share a random sign with a probability that depends on their angle alone, so a pair at the threshold
+meets in a range of ``bits`` equal signs with a known probability, however many vectors lie around it. Each pass
+compares all pairs of every range, in units of bounded size, and there are as many passes as keep the probability
+that a pair at the threshold meets in none below MISS. ``plan`` takes the number of signs from the row count and
+the crowding; without signs all pairs are compared. Ranges only have to connect a component: inside it every pair is
+then compared, so the number of links of a vector has no cap. Equal vectors are one vector with a weight throughout.
 """
 
 from __future__ import annotations
@@ -13,19 +15,49 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import Forest, columns, components, in_units, map_units, staged, tasks_for, unit_pairs
+from .common import columns, components, in_units, map_units, spanning, staged, tasks_for, unit_pairs
 
 THRESHOLD = 0.9
-PASSES = 24
-WINDOW = 48
-BITS = 48
-#: Rows that share the leading bits on average; windows stay among them.
-BUCKET = 2048
+#: Probability that a pair at the threshold meets in no pass.
+MISS = 1e-6
+MOST_BITS = 40
+#: Numbers of a block of vectors, and rows at most; a unit compares two blocks.
+CELLS = 1 << 17
+BLOCK = 2048
+#: Comparisons that cost as much as handing on a row.
+PAIRS_A_ROW = 2000
+#: Vectors from which the crowding is told: it moves the cost only, never the result.
+SAMPLE = 2000
 UNIT = 512
 
 
-def _planes(passes: int, dims: int, seed: int = 11) -> np.ndarray:
-    return np.random.default_rng([seed, dims]).standard_normal((dims, passes * BITS))
+def passes_for(bits: int, threshold: float, miss: float) -> int:
+    """Passes after which a pair at the threshold has met with probability 1 - miss."""
+    meet = (1 - np.arccos(np.clip(threshold, -1, 1)) / np.pi) ** bits
+    return 1 if meet >= 1 else int(np.ceil(np.log(miss) / np.log1p(-meet)))
+
+
+def plan(sample: list[np.ndarray], rows: int, threshold: float, miss: float, block: int) -> tuple[int, int]:
+    """(bits, passes) of the least cost: rows handed on, once for each block of their range, and pairs compared."""
+    n = sum(len(m) for m in sample)
+    if n < 2:
+        return 0, 1
+    agree = np.concatenate([1 - np.arccos(np.clip((m @ m.T)[np.triu_indices(len(m), 1)], -1, 1)) / np.pi for m in sample])
+    best = (np.inf, 0, 1)
+    for bits in range(MOST_BITS + 1):
+        passes = passes_for(bits, threshold, miss)
+        others = rows * float((agree**bits).sum()) / (n * (n - 1) / 2)
+        best = min(best, (passes * (1 + others / block + others / 2 / PAIRS_A_ROW), bits, passes))
+    return best[1], best[2]
+
+
+def _planes(passes: int, bits: int, dims: int, seed: int = 11) -> np.ndarray:
+    return np.random.default_rng([seed, dims]).standard_normal((dims, passes * bits))
+
+
+def _unit_length(m: np.ndarray) -> np.ndarray:
+    m = m / np.abs(m).max(1, keepdims=True)
+    return m / np.linalg.norm(m, axis=1, keepdims=True)
 
 
 def usable(vectors: DataFrame) -> DataFrame:
@@ -46,90 +78,81 @@ def _matrix(column: pa.Array) -> list[tuple[np.ndarray, np.ndarray]]:
     return out
 
 
-def window_edges(reps: DataFrame, rows: int, threshold: float, passes: int, window: int) -> DataFrame:
-    """(a, b) edges between vectors of a window with cosine >= threshold, fewer than a pass has vectors."""
-    lead = max(0, int(np.ceil(np.log2(max(1, rows / BUCKET)))))
+def ranges(reps: DataFrame, bits: int, passes: int, vectors: bool) -> DataFrame:
+    """pass, dims, lead (the range), node and, with ``vectors``, v of unit length, for every pass."""
 
     def project(batches):
         planes: dict[int, np.ndarray] = {}
         for batch in batches:
             ids = batch.column(0).to_numpy(zero_copy_only=False)
             for at, m in _matrix(batch.column(1)):
-                if m.shape[1] not in planes:
-                    planes[m.shape[1]] = _planes(passes, m.shape[1])
-                m = m / np.abs(m).max(1, keepdims=True)
-                m /= np.linalg.norm(m, axis=1, keepdims=True)
-                signs = (m @ planes[m.shape[1]] >= 0).reshape(len(m), passes, BITS)
-                keys = signs @ (1 << np.arange(BITS - 1, -1, -1, dtype=np.int64))
+                dims, m = m.shape[1], _unit_length(m)
+                if dims not in planes:
+                    planes[dims] = _planes(passes, bits, dims)
+                vecs = [pa.ListArray.from_arrays(np.arange(0, m.size + 1, dims, dtype=np.int32), m.ravel())] if vectors else []
                 for p in range(passes):
-                    same = np.full(len(m), p * 65_536 + m.shape[1] % 65_536, np.int64)
-                    vecs = pa.ListArray.from_arrays(np.arange(0, m.size + 1, m.shape[1], dtype=np.int32), m.astype(np.float64).ravel())
-                    yield pa.RecordBatch.from_arrays([pa.array(same), pa.array(keys[:, p] >> (BITS - lead)), pa.array(keys[:, p]), pa.array(ids[at]), vecs], ["pass", "lead", "key", "node", "v"])
-
-    def compare(batches):
-        ids, vecs, mark = np.zeros(0, np.int64), None, None
-        forest: dict[int, int] = {}
-
-        def root(i):
-            while forest.setdefault(i, i) != i:
-                forest[i] = forest[forest[i]]
-                i = forest[i]
-            return i
-
-        for batch in batches:
-            marks = list(zip(batch.column(0).to_pylist(), batch.column(1).to_pylist()))
-            out: list[tuple[int, int]] = []
-            a = 0
-            while a < len(marks):
-                b = a + 1
-                while b < len(marks) and b - a < 512 and marks[b] == marks[a]:
-                    b += 1
-                part = batch.slice(a, b - a)
-                m = part.column(4).flatten().to_numpy(zero_copy_only=False).reshape(b - a, -1)
-                own = part.column(3).to_numpy(zero_copy_only=False)
-                if marks[a] != mark:
-                    mark, ids, vecs = marks[a], own[:0], m[:0]
-                    forest.clear()
-                all_ids, all_v = np.concatenate([ids, own]), np.concatenate([vecs, m])
-                close = all_v @ m.T >= threshold
-                i, j = np.nonzero(close)
-                gap = j + len(ids) - i
-                for x, y in zip(all_ids[i[(gap > 0) & (gap <= window)]].tolist(), own[j[(gap > 0) & (gap <= window)]].tolist()):
-                    rx, ry = root(x), root(y)
-                    if rx != ry:
-                        forest[max(rx, ry)] = min(rx, ry)
-                        out.append((x, y))
-                ids, vecs = all_ids[-window:], all_v[-window:]
-                if len(forest) > 200_000:
-                    forest.clear()
-                a = b
-            if out:
-                yield pa.RecordBatch.from_arrays([pa.array([x for x, _ in out], pa.int64()), pa.array([y for _, y in out], pa.int64())], ["a", "b"])
-
-    keyed = reps.select("node", "v").repartition(tasks_for(reps)).mapInArrow(project, "pass long, lead long, key long, node long, v array<double>")
-    dealt = keyed.repartition(4 * tasks_for(reps), "pass", "lead").sortWithinPartitions("pass", "lead", "key", "node")
-    return dealt.mapInArrow(compare, "a long, b long").distinct()
-
-
-def near_vectors(vectors: DataFrame, *, threshold: float = THRESHOLD, passes: int = PASSES, window: int = WINDOW) -> DataFrame:
+                    lead = (m @ planes[dims][:, p * bits : (p + 1) * bits] >= 0) @ (1 << np.arange(bits, dtype=np.int64))
+                    same = [np.full(len(m), p, np.int64), np.full(len(m), dims, np.int64), lead.astype(np.int64), ids[at]]
+                    yield pa.RecordBatch.from_arrays([*map(pa.array, same), *vecs], ["pass", "dims", "lead", "node", *(["v"] if vectors else [])])
+
+    return reps.select("node", "v").repartition(tasks_for(reps)).mapInArrow(project, "pass long, dims long, lead long, node long" + (", v array<double>" if vectors else ""))
+
+
+def range_edges(reps: DataFrame, rows: int, threshold: float, miss: float, block: int, bits: int | None = None) -> DataFrame:
+    """(a, b) edges that connect what has cosine >= threshold within a range; a unit gives fewer than it has rows."""
+    if bits is None:
+        own = reps.orderBy(F.xxhash64("node"), "node").limit(SAMPLE).select("node", "v").toArrow().combine_chunks()
+        sample = [_unit_length(m) for c in own["v"].chunks for _, m in _matrix(c)]
+        bits, passes = plan(sample, rows, threshold, miss, block)
+    else:
+        passes = passes_for(bits, threshold, miss)
+    key = ["pass", "dims", "lead"]
+    most = F.least(F.lit(block), F.greatest(F.lit(2), F.floor(F.lit(CELLS) / F.col("dims"))))
+    crowded = ranges(reps, bits, passes, False).groupBy(key).agg(F.count("*").alias("rows")).select(*key, F.ceil(F.col("rows") / most).alias("blocks")).where("blocks > 1")
+    crowded = staged(crowded, "crowded")
+    few = crowded.limit(500_001).count() <= 500_000
+    dealt = ranges(reps, bits, passes, True).join(F.broadcast(crowded) if few else crowded, key, "left").withColumn("blocks", F.coalesce("blocks", F.lit(1).cast("long")))
+    dealt = dealt.withColumn("block", F.pmod(F.xxhash64("node"), F.col("blocks"))).withColumn("other", F.explode(F.sequence(F.lit(0).cast("long"), F.col("blocks") - 1)))
+    dealt = dealt.withColumns({"lo": F.least("block", "other"), "hi": F.greatest("block", "other")})
+
+    def compare(unit: pa.RecordBatch) -> list[tuple]:
+        m = unit.column(7).flatten().to_numpy(zero_copy_only=False).reshape(unit.num_rows, -1)
+        second = unit.column(5).to_numpy(zero_copy_only=False) == unit.column(4)[0].as_py()
+        node = unit.column(6).to_numpy(zero_copy_only=False)
+        one = second.all()
+        i, j = (np.arange(len(m)),) * 2 if one else (np.flatnonzero(~second), np.flatnonzero(second))
+        close = m[i] @ m[j].T >= threshold
+        if one:
+            np.fill_diagonal(close, False)
+        if not close.any():
+            return []
+        left, right = close.any(1), close.any(0)
+        at = np.union1d(i[left], j[right])
+        linked = np.zeros((len(at), len(at)), bool)
+        linked[np.ix_(np.searchsorted(at, i[left]), np.searchsorted(at, j[right]))] = close[np.ix_(left, right)]
+        return [(int(node[at[x]]), int(node[at[y]])) for x, y in spanning(linked | linked.T)]
+
+    return map_units(dealt, [*key, "lo", "hi"], ["block", "node", "v"], compare, "a long, b long").distinct()
+
+
+def near_vectors(vectors: DataFrame, *, threshold: float = THRESHOLD, miss: float = MISS, window: int = BLOCK, bits: int | None = None) -> DataFrame:
     """vec_id, n_links, component_id, kept of every row (vec_id, embedding; other columns are not read).
 
     Vectors that are null, zero or hold null or non-finite components link with nothing, nor do vectors of
     different lengths; a null vec_id links with nothing. Repeated rows are equal vectors; where other vectors share
-    a vec_id, one of them links and the others don't.
+    a vec_id, one of them links and the others don't. window: rows of a block of comparisons at most. bits: signs of
+    a range, else planned; the passes follow from them and ``miss``.
     """
     own = usable(vectors).groupBy("v").agg(F.min("vec_id").alias("node"), F.count("*").alias("weight"))
     reps = staged(own.select("node", "v", "weight").dropDuplicates(["node"]), "vectors")
-    edges = staged(window_edges(reps, reps.count(), threshold, passes, window), "edges")
+    edges = staged(range_edges(reps, reps.count(), threshold, miss, window, bits), "edges")
     found = staged(components(edges), "components")
     members = in_units(reps.join(found, "node"), UNIT)
 
     def answer(unit: pa.RecordBatch) -> list[tuple]:
         m = unit.column(6).flatten().to_numpy(zero_copy_only=False).reshape(unit.num_rows, -1)
         block, weight, node = (unit.column(i).to_numpy(zero_copy_only=False) for i in (3, 5, 4))
-        scale = np.abs(m).max(1, keepdims=True)
-        m = m / scale
-        m = m / np.linalg.norm(m, axis=1, keepdims=True)
+        m = _unit_length(m)
         ok = (m @ m.T >= threshold) & unit_pairs(block, int(unit.column(1)[0].as_py()), int(unit.column(2)[0].as_py()))
         links = ok @ weight + ok.T @ weight
         return [(int(n), int(k)) for n, k in zip(node, links)]

@@ -140,6 +140,36 @@ def test_vectors(spark):
     assert len(got) == len(rows) and all(by[i]["n_links"] == 0 for i in (900, 901, 902, 903, 904, None))
 
 
+@pytest.mark.parametrize("bits", [None, 6])
+def test_vectors_meet_in_a_crowd(spark, bits):
+    """A third of the rows lies around one direction, cosine 0.8 to each other; planted pairs there have 0.905."""
+    rng = np.random.default_rng(0)
+    n, pairs, dims = 6000, 200, 64
+    unit = lambda m: m / np.linalg.norm(m, axis=1, keepdims=True)
+    V, U, w = unit(rng.standard_normal((n, dims))), rng.standard_normal((n // 3, dims)), rng.standard_normal((pairs, dims))
+    U[:, 0] = w[:, 0] = 0
+    U = unit(U)
+    w = unit(w - (w * U[:pairs]).sum(1, keepdims=True) * U[:pairs])
+    U[pairs : 2 * pairs] = 0.525 * U[:pairs] + np.sqrt(1 - 0.525**2) * w
+    V[: n // 3] = np.sqrt(0.8) * np.eye(dims)[0] + np.sqrt(0.2) * U
+    rows = spark.createDataFrame([(i, v) for i, v in enumerate(V.tolist())], "vec_id long, embedding array<double>")
+    got = {r["vec_id"]: r for r in vectors.near_vectors(rows, bits=bits).collect()}
+    S = V @ V.T >= 0.9
+    np.fill_diagonal(S, False)
+    assert [got[i]["n_links"] for i in range(n)] == S.sum(1).tolist()
+    assert all(got[i]["component_id"] == got[i + pairs]["component_id"] for i in range(pairs))
+
+
+def test_passes_keep_the_stated_miss():
+    for bits in (1, 8, 20):
+        meet = (1 - np.arccos(0.9) / np.pi) ** bits
+        assert (1 - meet) ** vectors.passes_for(bits, 0.9, 1e-6) <= 1e-6
+    even = [np.random.default_rng(1).standard_normal((500, 64))]
+    even = [m / np.linalg.norm(m, axis=1, keepdims=True) for m in even]
+    found = [vectors.plan(even, n, 0.9, 1e-6, 2048) for n in (1_000, 1_000_000, 100_000_000)]
+    assert found[0] == (0, 1) and found[0][0] < found[1][0] < found[2][0] and found[1][1] < found[2][1]
+
+
 def brute(texts):
     sets = []
     for t in texts:
