@@ -139,15 +139,19 @@ def near_vectors(vectors: DataFrame, *, threshold: float = THRESHOLD, miss: floa
     """vec_id, n_links, component_id, kept of every row (vec_id, embedding; other columns are not read).
 
     Vectors that are null, zero or hold null or non-finite components link with nothing, nor do vectors of
-    different lengths; a null vec_id links with nothing. Repeated rows are equal vectors; where other vectors share
-    a vec_id, one of them links and the others don't. window: rows of a block of comparisons at most. bits: signs of
+    different lengths; a null vec_id links with nothing. Repeated rows are equal vectors; other vectors that share
+    a vec_id link like any others. window: rows of a block of comparisons at most. bits: signs of
     a range, else planned; the passes follow from them and ``miss``.
     """
-    own = usable(vectors).groupBy("v").agg(F.min("vec_id").alias("node"), F.count("*").alias("weight"))
-    reps = staged(own.select("node", "v", "weight").dropDuplicates(["node"]), "vectors")
+    own = usable(vectors).groupBy("v").agg(F.min("vec_id").alias("least"), F.count("*").alias("weight")).withColumn("hash", F.xxhash64("v"))
+    own = staged(own, "classes")
+    # a class is the node of its smallest vec_id; further classes of one vec_id get nodes from their hash
+    first = own.groupBy("least").agg(F.min("hash").alias("first"))
+    node = F.when(F.col("hash") == F.col("first"), F.col("least")).otherwise(F.shiftrightunsigned("hash", 2).bitwiseOR(F.lit(1 << 62)))
+    reps = staged(own.join(first, "least").select(node.alias("node"), "least", "v", "weight"), "vectors")
     edges = staged(range_edges(reps, reps.count(), threshold, miss, window, bits), "edges")
     found = staged(components(edges), "components")
-    members = in_units(reps.join(found, "node"), UNIT)
+    members = in_units(reps.drop("least").join(found, "node"), UNIT)
 
     def answer(unit: pa.RecordBatch) -> list[tuple]:
         m = unit.column(6).flatten().to_numpy(zero_copy_only=False).reshape(unit.num_rows, -1)
@@ -158,8 +162,9 @@ def near_vectors(vectors: DataFrame, *, threshold: float = THRESHOLD, miss: floa
         return [(int(n), int(k)) for n, k in zip(node, links)]
 
     counted = map_units(members, ["component", "lo", "hi"], ["block", "node", "weight", "v"], answer, "node long, n long").groupBy("node").agg(F.sum("n").alias("n"))
-    told = reps.join(found, "node", "left").join(counted, "node", "left")
-    told = staged(told.select("v", (F.coalesce("n", F.lit(0)) + F.col("weight") - 1).cast("long").alias("n_links"), F.coalesce("component", "node").alias("component_id")), "told")
+    least = reps.join(found, "node").groupBy("component").agg(F.min("least").alias("component_id"))
+    told = reps.join(found.join(least, "component"), "node", "left").join(counted, "node", "left")
+    told = staged(told.select("v", (F.coalesce("n", F.lit(0)) + F.col("weight") - 1).cast("long").alias("n_links"), F.coalesce("component_id", "least").alias("component_id")), "told")
     rows = columns(vectors, "vec_id", "embedding").select("vec_id", F.col("embedding").cast("array<double>").alias("v"))
     can = usable(vectors).select("vec_id", "v")
     out = can.join(told, "v", "left").select("vec_id", "v", F.coalesce("n_links", F.lit(0)).cast("long").alias("n_links"), F.coalesce("component_id", "vec_id").alias("component_id"))

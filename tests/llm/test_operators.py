@@ -170,6 +170,12 @@ def test_passes_keep_the_stated_miss():
     assert found[0] == (0, 1) and found[0][0] < found[1][0] < found[2][0] and found[1][1] < found[2][1]
 
 
+def test_vectors_of_one_id(spark):
+    rows = [(1, [1.0, 0.0]), (5, [1.0, 0.0]), (1, [0.0, 1.0]), (7, [0.0, 1.0]), (1, [-1.0, 0.0]), (9, [-1.0, 0.01])]
+    got = vectors.near_vectors(spark.createDataFrame(rows, "vec_id long, embedding array<double>")).collect()
+    assert sorted((r["vec_id"], r["n_links"], r["component_id"]) for r in got) == [(1, 1, 1)] * 3 + [(5, 1, 1), (7, 1, 1), (9, 1, 1)]
+
+
 def brute(texts):
     sets = []
     for t in texts:
