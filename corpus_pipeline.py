@@ -8,16 +8,24 @@ from pyspark.sql import functions as F
 from lowrank_pca.llm import exact, jaccard, language, mixing, packing
 from lowrank_pca.llm.common import staged
 
-#: Documents whose best cosine is below this are in no known language.
+#: Documents whose best cosine is below this are in no known language, if they hold n-grams enough to tell: with
+#: fewer than the first number none is rejected, from the second on the bound holds in full. The chance level is
+#: 1 / sqrt(1,024) = 0.03 at any length, while a clean text's cosine grows with the root of its n-grams.
 LEAST_COSINE = 0.05
+TELLING = (20.0, 40.0)
+
+
+def least_cosine(evidence):
+    few, many = TELLING
+    return LEAST_COSINE * F.least(F.lit(1.0), F.greatest(F.lit(0.0), (evidence - few) / (many - few)))
 
 
 def language_id(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Drops documents without letters and those far from every language."""
+    """Drops documents without letters and those far from every language; too short to tell is kept."""
     profiles = language.learn(docs.where(~language.held_out()))
     own = docs.select(F.struct(*[docs[c] for c in docs.columns if c != "text"]).alias("row"), docs["text"])
     told = language.predict(own, profiles, carry=("row",), text="text")
-    return told.where((F.col("lang_pred") != language.UNDETERMINED) & (F.col("score") >= LEAST_COSINE)).select(*["text" if c == "text" else F.col("row")[c].alias(c) for c in docs.columns])
+    return told.where((F.col("lang_pred") != language.UNDETERMINED) & (F.col("score") >= least_cosine(F.col("evidence")))).select(*["text" if c == "text" else F.col("row")[c].alias(c) for c in docs.columns])
 
 
 def exact_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

@@ -121,6 +121,7 @@ def learn(docs: DataFrame, *, dimensions: int = DIMENSIONS, gram: int = GRAM) ->
 
 def predict(docs: DataFrame, profiles: dict[str, np.ndarray], *, carry: tuple[str, ...] = ("doc_id",), text: str | None = None, dimensions: int = DIMENSIONS, gram: int = GRAM) -> DataFrame:
     """``carry`` columns, lang_pred and score (the cosine, 0 to 1) from the whole text alone; the text as ``text``.
+    evidence: as many different n-grams, each seen once, as would weigh as much (from the length of their sum).
 
     ``und`` and 0 where the text is null or has no letter, or where no language was learned. The first language
     in order of code points wins a tie. Rows, null ids and repeats stay as they are.
@@ -132,21 +133,22 @@ def predict(docs: DataFrame, profiles: dict[str, np.ndarray], *, carry: tuple[st
     def score(batches):
         sp, (known, units) = space(dimensions, gram), shared.value
         for batch in batches:
-            lang, value = [], []
+            lang, value, weight = [], [], []
             for _, texts in text_chunks(batch.column(batch.num_columns - 1)):
                 codes, doc, has = sp.grams([t.decode() for t in texts])
                 whole = sp.bundles(codes, doc, len(texts))
                 norms = np.linalg.norm(whole, axis=1)
                 cos = (whole @ units.T) / np.where(norms, norms, 1)[:, None] if known else np.zeros((len(texts), 1))
+                weight += (np.bincount(doc, minlength=len(texts)) ** 2.0 * dimensions / np.where(norms, norms, 1) ** 2).tolist()
                 best = cos.argmax(1)
                 sure = has & bool(known)
                 lang += [known[b] if ok else UNDETERMINED for b, ok in zip(best, sure)]
                 value += np.where(sure, np.clip(cos[np.arange(len(best)), best], 0, 1), 0).tolist()
             kept = batch.columns if text else batch.columns[:-1]
-            yield pa.RecordBatch.from_arrays([*kept, pa.array(lang, pa.string()), pa.array(value, pa.float64())], [*names_out, "lang_pred", "score"])
+            yield pa.RecordBatch.from_arrays([*kept, pa.array(lang, pa.string()), pa.array(value, pa.float64()), pa.array(weight, pa.float64())], [*names_out, "lang_pred", "score", "evidence"])
 
     kinds, names_out = dict(docs.dtypes) | {text or "": "string"}, [*carry, *([text] if text else [])]
-    schema = ", ".join([*[f"`{c}` {kinds[c]}" for c in names_out], "lang_pred string", "score double"])
+    schema = ", ".join([*[f"`{c}` {kinds[c]}" for c in names_out], "lang_pred string", "score double", "evidence double"])
     return columns(docs, *carry, "text").mapInArrow(score, schema)
 
 

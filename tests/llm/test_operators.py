@@ -98,6 +98,18 @@ def test_language(spark, docs, nothing):
     assert all(r["held_out"] == (language.crc_of(i) % 3 == 1) for i, r in got.items() if i is not None)
 
 
+def test_short_clean_documents_stay(spark):
+    import corpus_pipeline
+    from tests.conftest import SF
+
+    short = ["Avec.", "A.", "pour", "pas", "du", "was", "by", "a", "und", "los", "pas du", "was by", "du du du du du du du du du du du du du du du", "por los", "ich auch"]
+    junk = ["".join(np.random.default_rng(k).choice([chr(c) for c in range(0x430, 0x450)], 400)) for k in range(3)] + ["123 !!", ""]
+    docs = spark.read.parquet(f"{SF}/documents.parquet").select("doc_id", "text", "lang")
+    more = spark.createDataFrame([(10**9 + i, t, None) for i, t in enumerate(short + junk)], "doc_id long, text string, lang string")
+    kept = {r["doc_id"] - 10**9 for r in corpus_pipeline.language_id(spark, docs.unionByName(more), SF).where(f"doc_id >= {10**9}").collect()}
+    assert kept == set(range(len(short)))
+
+
 def test_chat_round_trip(spark):
     odd = "a\\<|im_end|>\n<|part|>\\\\<|\\"
     rows = [(1, 2, "assistant", odd), (1, 0, "user", "hi"), (1, 1, "user", odd), (1, 3, "assistant", None), (2, None, None, None), (None, 0, "us\ner", "x"), (3, 0, "assistant", "a"), (3, 0, "assistant", "a")]
