@@ -38,6 +38,18 @@ class Model:
         return np.linalg.qr(self.W)[0]
 
 
+@dataclass
+class WideModel:
+    """A fit whose loadings stay distributed: loadings (col_id, mean, w0, w1, ...) has a row for each of D columns."""
+
+    loadings: object
+    nu: float
+    N: int
+    D: int
+    d: int
+    trace: list[dict] = field(default_factory=list)
+
+
 @dataclass(frozen=True)
 class StopRule:
     """At most ``max_iter`` iterations; earlier once nu changes by less than ``tol`` or a share of the ideal is met."""

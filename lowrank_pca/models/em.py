@@ -8,7 +8,7 @@ import numpy as np
 
 from ..kernels.passes import Meter, sum_pass
 from ..matrix.layouts import Mat
-from .core import NOISE_FLOOR, Model, StopRule, check_d, finished, log_likelihood, random_start, solve_right
+from .core import NOISE_FLOOR, Model, StopRule, WideModel, check_d, finished, log_likelihood, random_start, solve_right
 
 
 def mean_pass(mat: Mat, meter: Meter | None = None, merge: str = "keyed") -> np.ndarray:
@@ -154,22 +154,28 @@ def finalize(model: Model, mat: Mat, meter: Meter | None = None) -> Model:
     return finished(Model(Q @ V[:, order], model.nu, model.mu, mat.N, model.trace, np.maximum(lam[order], 0)))
 
 
-def em_relational_fit(triples, N: int, D: int, d: int, *, W: np.ndarray, nu: float, max_iter: int = 3, posterior_weight: str = "once", wide: bool = False, stage=None) -> Model:
+def em_relational_fit(triples, N: int, D: int, d: int, *, W=None, nu: float, max_iter: int = 3, posterior_weight: str = "once", wide: bool = False, stage=None, seed: int = 1) -> Model | WideModel:
     """The iteration as joins and aggregations on triples (row_id, col_id, v).
 
     wide=False broadcasts the loadings. wide=True keeps them a DataFrame joined by shuffle, for loadings beyond a
-    node's memory: only d x d numbers reach the driver, each loading row is updated where it lies, and ``stage``
-    (DataFrame to DataFrame, such as a written table) cuts the lineage after every iteration.
+    node's memory, and returns them as one, whatever D: only d x d numbers reach the driver, each loading row is
+    updated where it lies, and ``stage`` (DataFrame to DataFrame, such as a written table) cuts the lineage after every
+    iteration. W: the start as D x d numbers, as a DataFrame (col_id, w0, w1, ...), or None for ``ops.start_value``
+    of ``seed``, made where it lies.
     """
     from pyspark.sql import functions as F
 
-    from ..matrix.ops import column_means
+    from ..matrix.ops import column_means, start_value
 
     spark = triples.sparkSession
     check_d(d, N, D)
     means = column_means(triples, N)
     names = [f"w{k}" for k in range(d)]
-    start = spark.createDataFrame([(j, *map(float, W[j])) for j in range(D)], "col_id int, " + ", ".join(f"{n} double" for n in names)) if not hasattr(W, "columns") else W
+    if W is None:
+        start = spark.range(D).select(F.col("id").cast("int").alias("col_id"))
+        start = start.select("col_id", *[start_value(F.col("col_id"), F.lit(k), seed).alias(n) for k, n in enumerate(names)])
+    else:
+        start = W if hasattr(W, "columns") else spark.createDataFrame([(j, *map(float, W[j])) for j in range(D)], "col_id int, " + ", ".join(f"{n} double" for n in names))
     load = start.join(means, "col_id", "left").withColumn("mean", F.coalesce("mean", F.lit(0.0)))
     q = load.agg(F.sum(F.col("mean") * F.col("mean"))).first()[0]
     fix = triples.join(means, "col_id").agg(F.sum(F.col("v") * F.col("v") - 2 * F.col("v") * F.col("mean"))).first()[0]
@@ -197,6 +203,7 @@ def em_relational_fit(triples, N: int, D: int, d: int, *, W: np.ndarray, nu: flo
         nu = max((E0 - t3) / (N * D), NOISE_FLOOR)
         load = new.select("col_id", "mean", *names)
         trace.append({"iter": it, "nu": nu})
-    rows = load.orderBy("col_id").collect() if not wide or D <= 1_000_000 else []
-    Wn, mu = (np.array([[r[n] for n in names] for r in rows]), np.array([r["mean"] for r in rows])) if rows else (np.zeros((0, d)), np.zeros(0))
-    return Model(Wn, nu, mu, N, trace)
+    if wide:
+        return WideModel(load, nu, N, D, d, trace)
+    rows = load.orderBy("col_id").collect()
+    return Model(np.array([[r[n] for n in names] for r in rows]), nu, np.array([r["mean"] for r in rows]), N, trace)

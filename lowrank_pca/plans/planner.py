@@ -35,10 +35,11 @@ def choose(mat: Mat, d: int, budget: Budget = Budget()) -> dict[str, str]:
 
 
 def fit(mat: Mat, d: int, budget: Budget = Budget(), stage=None, **how):
-    """Fits with the chosen engine."""
+    """Fits with the chosen engine; the wide one gives a WideModel and by default writes a table an iteration."""
     from ..matrix.layouts import unpack
     from ..models import baselines, em
     from ..models.core import random_start
+    from ..session import written
 
     plan = choose(mat, d, budget)
     if plan["engine"] == "covariance":
@@ -47,8 +48,8 @@ def fit(mat: Mat, d: int, budget: Budget = Budget(), stage=None, **how):
         return baselines.gram_eig_fit(mat, d, max_N=budget.gram_rows)
     if plan["engine"] == "lean_em":
         return em.finalize(em.lean_em_fit(mat, d, **how), mat)
-    W, nu = random_start(mat.D, d, how.get("seed", 0))
-    return em.em_relational_fit(unpack(mat), mat.N, mat.D, d, W=W, nu=nu, wide=True, stage=stage, max_iter=how.get("max_iter", 10))
+    seed = how.get("seed", 0)
+    return em.em_relational_fit(unpack(mat), mat.N, mat.D, d, nu=random_start(1, 1, seed)[1], seed=seed + 1, wide=True, stage=stage or written, max_iter=how.get("max_iter", 10))
 
 
 def explain(mat: Mat, d: int, budget: Budget = Budget()) -> str:

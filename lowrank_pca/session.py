@@ -33,3 +33,10 @@ def scratch(spark: SparkSession) -> str:
     if not base and not spark.sparkContext.master.startswith("local"):
         raise RuntimeError("set spark.checkpoint.dir to a folder that the driver and all executors share")
     return f"{base or os.path.join(tempfile.gettempdir(), 'lowrank-scratch')}/{uuid.uuid4().hex}"
+
+
+def written(df):
+    """``df`` as a table in the shared folder, read back: cuts the lineage."""
+    path = scratch(df.sparkSession)
+    df.write.parquet(path)
+    return df.sparkSession.read.schema(df.schema).parquet(path)

@@ -463,10 +463,12 @@ query("smart_start_w1")(_lean(lambda s, d: ingest.line_word(s, d, 1000), max_ite
 
 @query("leanem_wide_w2")
 def leanem_wide_w2(spark, sf_dir):
+    from ..session import written
+
     t = ingest.incidence(ingest.doc_words(spark, sf_dir), 500).persist()
     N = read(spark, sf_dir, "documents").count()
-    m = em.em_relational_fit(t, N, 500, 3, W=hash_start(500, 3), nu=0.5, max_iter=2, wide=True)
-    return frame(spark, [(x["iter"], x["nu"]) for x in m.trace], "iter int, nu double")
+    m = em.em_relational_fit(t, N, 500, 3, nu=0.5, max_iter=2, wide=True, stage=written)
+    return m.loadings.withColumn("nu", F.lit(m.nu))
 
 
 @query("em_reference_w4")

@@ -8,7 +8,7 @@ from lowrank_pca.matrix.layouts import Mat, checked, pack, unpack
 from lowrank_pca.matrix import norms, ops
 from lowrank_pca.measure import accuracy
 from lowrank_pca.models import baselines, em, em_variants
-from lowrank_pca.models.core import NOISE_FLOOR, StopRule
+from lowrank_pca.models.core import NOISE_FLOOR, StopRule, hash_start
 
 F1 = [(0, 0, 1.0), (0, 2, 2.0), (2, 1, 3.0), (3, 0, 1.0), (3, 1, 1.0)]
 
@@ -136,3 +136,20 @@ def test_products_agree(spark, small):
     x = spark.createDataFrame([(i, [float(i + 1), 2.0]) for i in range(4)], "row_id long, z array<double>")
     rows = sorted(map(tuple, ops.t_times_rows(t, x).collect()))
     assert rows == sorted(map(tuple, ops.t_times_join(t, x).collect()))
+
+
+def test_wide_fit_returns_its_loadings(spark):
+    from lowrank_pca.plans import planner
+
+    D = 1_200_000
+    t = spark.range(60).selectExpr("id % 20 as row_id", "cast(id * 19997 as int) as col_id", "1.0D + id % 3 as v")
+    wide = em.em_relational_fit(t, 20, D, 1, nu=0.5, max_iter=1, wide=True)
+    got = wide.loadings.selectExpr("count(*)", "count(distinct col_id)", "count(w0)", "sum(abs(w0))").first()
+    assert got[0] == got[1] == got[2] == D and got[3] > 0
+    small = t.selectExpr("row_id", "cast(row_id % 7 as int) as col_id", "v").groupBy("row_id", "col_id").sum("v").toDF("row_id", "col_id", "v")
+    a = em.em_relational_fit(small, 20, 9, 2, nu=0.5, max_iter=2, wide=True)
+    b = em.em_relational_fit(small, 20, 9, 2, W=hash_start(9, 2), nu=0.5, max_iter=2)
+    rows = a.loadings.orderBy("col_id").collect()
+    assert np.allclose([[r["w0"], r["w1"]] for r in rows], b.W) and np.allclose([r["mean"] for r in rows], b.mu) and a.nu == pytest.approx(b.nu)
+    planned = planner.fit(pack(small, 20, 9), 2, planner.Budget(broadcast=1, driver=1), max_iter=1)
+    assert planned.loadings.count() == 9
