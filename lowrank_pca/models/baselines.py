@@ -168,16 +168,26 @@ def qr_bidiag_svd_fit(mat: Mat, d: int, *, qr_first: bool = True, max_D: int = 3
     return _model((V @ vt.T)[:, :d], s[:d] ** 2 / (mat.N - 1), mu, mat, float((s**2).sum()))
 
 
-def lanczos_svd_fit(mat: Mat, d: int, *, center: str = "implicit", steps: int | None = None, seed: int = 0, meter: Meter | None = None) -> Model:
+def _ritz(alpha: list[float], beta: list[float]) -> tuple[np.ndarray, np.ndarray]:
+    """Values and vectors of the tridiagonal matrix, largest first."""
+    lam, S = np.linalg.eigh(np.diag(alpha) + np.diag(beta, 1) + np.diag(beta, -1))
+    return lam[::-1], S[:, ::-1]
+
+
+def lanczos_svd_fit(mat: Mat, d: int, *, center: str = "implicit", steps: int | None = None, tol: float = 1e-3, seed: int = 0, meter: Meter | None = None) -> Model:
     """Lanczos on Yc'Yc with full reorthogonalisation; a pass for each step.
 
+    Runs until the Ritz residual of each of the d values is ``tol`` of the value at most, which bounds the value's own
+    relative error, or the space is used up. steps: so many whatever the residuals. The trace has the steps and the
+    largest residual.
+
     center: "implicit" keeps Y sparse, "dense" centres every cell in the task, "none" is the truncated SVD of Y.
     """
     check_d(d, mat.N, mat.D)
     D = mat.D
     mu = mean_pass(mat, meter)
     used = np.zeros(D) if center == "none" else mu
-    steps = min(D, steps or max(2 * d + 10, 20))
+    fixed, steps = steps is not None, min(D, steps or D)
     rng = np.random.default_rng(seed)
     Q, alpha, beta = [rng.standard_normal(D)], [], []
     Q[0] /= np.linalg.norm(Q[0])
@@ -189,15 +199,17 @@ def lanczos_svd_fit(mat: Mat, d: int, *, center: str = "implicit", steps: int |
             for q in Q:
                 w = w - (w @ q) * q
         b = float(np.linalg.norm(w))
-        if b < 1e-10 * max(1.0, abs(alpha[0])) or k == steps - 1:
+        lam, S = _ritz(alpha, beta)
+        worst = float((b * np.abs(S[-1, :d]) / np.maximum(lam[:d], 1e-300)).max())
+        met = not fixed and k + 1 >= d and worst <= tol
+        if b < 1e-10 * max(1.0, abs(alpha[0])) or k == steps - 1 or met:
             break
         beta.append(b)
         Q.append(w / b)
     n = len(alpha)
-    T = np.diag(alpha) + np.diag(beta[: n - 1], 1) + np.diag(beta[: n - 1], -1)
-    lam, S = np.linalg.eigh(T)
-    lam, S = np.maximum(lam[::-1][:d], 0), S[:, ::-1][:, :d]
-    return _model(np.array(Q[:n]).T @ S, lam / (mat.N - 1), used, mat, energy_pass(mat, used, meter))
+    fit = _model(np.array(Q[:n]).T @ S[:, :d], np.maximum(lam[:d], 0) / (mat.N - 1), used, mat, energy_pass(mat, used, meter))
+    fit.trace.append({"steps": n, "residual": worst})
+    return fit
 
 
 def rsvd_fit(mat: Mat, d: int, *, oversample: int = 10, power_iters: int = 0, seed: int = 0, store_q=None, implicit: bool = True, meter: Meter | None = None) -> Model:

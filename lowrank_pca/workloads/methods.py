@@ -447,17 +447,17 @@ def _lean(make, d=10, **how):
     return run
 
 
-query("leanem_w1")(_lean(lambda s, d: ingest.line_word(s, d, 2000), max_iter=5))
-query("leanem_w1b")(_lean(ingest.basket, max_iter=5))
-query("leanem_w2")(_lean(lambda s, d: ingest.doc_word(s, d, 2000), max_iter=5))
-query("leanem_w3a")(_lean(ingest.embedding_concat, max_iter=5))
-query("leanem_w3b")(_lean(ingest.supplier_part, max_iter=5))
-query("leanem_w3c")(_lean(ingest.user_hour, max_iter=5))
-query("leanem_w4")(_lean(ingest.embeddings, max_iter=5))
-query("leanem_driver_merge_w4")(_lean(ingest.embeddings, max_iter=3, merge="driver"))
-query("leanem_separate_passes_w4")(_lean(ingest.embeddings, max_iter=3, consolidate=False, noise_term="pass"))
-query("leanem_dense_first_w4")(_lean(ingest.embeddings, max_iter=3, noise_term="pass", noise_order="dense_first"))
-query("leanem_centered_first_w4")(_lean(ingest.embeddings, max_iter=3, center="dense"))
+query("leanem_w1")(_lean(lambda s, d: ingest.line_word(s, d, 2000)))
+query("leanem_w1b")(_lean(ingest.basket))
+query("leanem_w2")(_lean(lambda s, d: ingest.doc_word(s, d, 2000)))
+query("leanem_w3a")(_lean(ingest.embedding_concat))
+query("leanem_w3b")(_lean(ingest.supplier_part))
+query("leanem_w3c")(_lean(ingest.user_hour))
+query("leanem_w4")(_lean(ingest.embeddings))
+query("leanem_driver_merge_w4")(_lean(ingest.embeddings, merge="driver"))
+query("leanem_separate_passes_w4")(_lean(ingest.embeddings, consolidate=False, noise_term="pass"))
+query("leanem_dense_first_w4")(_lean(ingest.embeddings, noise_term="pass", noise_order="dense_first"))
+query("leanem_centered_first_w4")(_lean(ingest.embeddings, center="dense"))
 query("smart_start_w1")(_lean(lambda s, d: ingest.line_word(s, d, 1000), max_iter=2, init="smart", fraction=0.05))
 
 
@@ -512,9 +512,9 @@ query("cov_own_w4")(_base(ingest.embeddings, baselines.cov_eig_fit))
 query("gram_w3b")(_base(ingest.supplier_part, baselines.gram_eig_fit))
 query("bidiag_w4")(_base(ingest.embeddings, baselines.qr_bidiag_svd_fit))
 query("bidiag_direct_w4")(_base(ingest.embeddings, lambda m, d: baselines.qr_bidiag_svd_fit(m, d, qr_first=False)))
-query("lanczos_w2")(_base(lambda s, d: ingest.doc_word(s, d, 2000), lambda m, d: baselines.lanczos_svd_fit(m, d, steps=20)))
-query("lanczos_dense_w4")(_base(ingest.embeddings, lambda m, d: baselines.lanczos_svd_fit(m, d, steps=20, center="dense")))
-query("lanczos_uncentred_w2")(_base(lambda s, d: ingest.doc_word(s, d, 2000), lambda m, d: baselines.lanczos_svd_fit(m, d, steps=20, center="none")))
+query("lanczos_w2")(_base(lambda s, d: ingest.doc_word(s, d, 2000), lambda m, d: baselines.lanczos_svd_fit(m, d)))
+query("lanczos_dense_w4")(_base(ingest.embeddings, lambda m, d: baselines.lanczos_svd_fit(m, d, center="dense")))
+query("lanczos_uncentred_w2")(_base(lambda s, d: ingest.doc_word(s, d, 2000), lambda m, d: baselines.lanczos_svd_fit(m, d, center="none")))
 query("rsvd_w2")(_base(lambda s, d: ingest.doc_word(s, d, 2000), lambda m, d: baselines.rsvd_fit(m, d)))
 query("rsvd_pca_w2")(_base(lambda s, d: ingest.doc_word(s, d, 500), lambda m, d: baselines.rsvd_pca_fit(m, d)))
 query("rsvd_power_w2")(_base(lambda s, d: ingest.doc_word(s, d, 2000), lambda m, d: baselines.rsvd_fit(m, d, power_iters=2)))

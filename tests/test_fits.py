@@ -153,3 +153,15 @@ def test_wide_fit_returns_its_loadings(spark):
     assert np.allclose([[r["w0"], r["w1"]] for r in rows], b.W) and np.allclose([r["mean"] for r in rows], b.mu) and a.nu == pytest.approx(b.nu)
     planned = planner.fit(pack(small, 20, 9), 2, planner.Budget(broadcast=1, driver=1), max_iter=1)
     assert planned.loadings.count() == 9
+
+
+@pytest.mark.parametrize("name", ["lanczos_dense_w4", "leanem_w4"])
+def test_registered_fits_run_until_they_have_their_components(spark, name):
+    """Lanczos: each variance within 0.1 %; lean EM: 95 % of the variance that ten components can have."""
+    from lowrank_pca.matrix import ingest
+    from lowrank_pca.workloads import catalog
+
+    sf = "/root/testdata/sf0.01"
+    got = np.array(sorted((r["variance"] for r in catalog.queries()[name](spark, sf).collect()), reverse=True))
+    ideal = baselines.cov_eig_fit(ingest.embeddings(spark, sf), 10).variances
+    assert got == pytest.approx(ideal, rel=1e-3) if name.startswith("lanczos") else got.sum() >= 0.95 * ideal.sum()
