@@ -14,7 +14,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import columns, staged, text_chunks
+from .common import columns, freed, staged, text_chunks
 from .token_ids import default_path, encoder
 
 SIZE = 1024
@@ -44,61 +44,88 @@ def pieces(docs: DataFrame, *, size: int = SIZE, tokenizer: str | None = None, e
                         at += step
                 kinds = [pa.int64(), pa.int32(), *[pa.int64()] * 5]
                 yield pa.RecordBatch.from_arrays([pa.array([r[c] for r in rows], k) for c, k in enumerate(kinds)], [x.split()[0] for x in PIECES.split(", ")])
+        freed()
 
     return columns(docs, "doc_id", "text").mapInArrow(cut, PIECES)
 
 
+class Sums:
+    """Index of the sums of two lengths that are there: for each sum the larger parts, most first. Sums of three are
+    a length and an indexed sum of two."""
+
+    def __init__(self, have: np.ndarray):
+        n = np.flatnonzero(have)
+        a, b = (x.ravel() for x in np.meshgrid(n, n, indexing="ij"))
+        fits = (a >= b) & (a + b < len(have))
+        a, total = a[fits], (a + b)[fits]
+        order = np.lexsort((-a, total))
+        self.part, self.at = a[order], np.searchsorted(total[order], np.arange(len(have) + 1))
+
+    def two(self, gap: int, most: int, have: np.ndarray) -> np.ndarray:
+        """Larger parts, at most ``most``, of the sums that fill ``gap`` with lengths still there."""
+        if gap < 2:
+            return self.part[:0]
+        b = self.part[self.at[gap] : self.at[gap + 1]]
+        return b[(b <= most) & (have[b] > 0) & (have[gap - b] > 0)]
+
+
+def floors(size: int) -> list[int]:
+    """Lengths down to which sums of two and three are looked for, lowest first."""
+    return sorted({size * k // 16 for k in (4, 5, 6, 8, 10, 12, 14, 15)} | {size - 2})
+
+
 def plan(counts: dict[int, int], size: int = SIZE) -> list[tuple[list[int], int]]:
-    """The plan with the fewest sequences of those that look for exact complements down to different lengths."""
-    tried = [_plan(counts, size, least) for least in sorted({size // 4, size // 3, size // 2, size * 3 // 4, size * 7 // 8, size - 1})]
-    return min(tried, key=lambda patterns: sum(m for _, m in patterns))
+    """Patterns (lengths, multiplicity) that use every length as often as it is there."""
+    return plans(counts, size)[0]
 
 
-def _plan(counts: dict[int, int], size: int, least: int) -> list[tuple[list[int], int]]:
-    """Patterns (lengths, multiplicity) that use every length as often as it is there.
+def plans(counts: dict[int, int], size: int = SIZE) -> tuple[list[tuple[list[int], int]], int]:
+    """(patterns, sequences closed by complements). Sums of two and three that reach down to short lengths close the
+    most sequences but may use up the short pieces that the rest needs: of the floors whose plan has the fewest
+    sequences, the one with the most closed by complements is taken."""
+    tried = [_plan(counts, size, least) for least in floors(size)]
+    return min(tried, key=lambda p: (sum(m for _, m in p[0]), -p[1]))
 
-    From the longest length down to ``least``, what is missing to ``size`` is looked up among single lengths, then sums of two,
-    then of three; as many sequences are closed at once as the counts allow. What finds no exact complement goes
-    to the fullest open sequences that still hold it, longest first.
+
+def _plan(counts: dict[int, int], size: int, least: int) -> tuple[list[tuple[list[int], int]], int]:
+    """First every gap is filled with a single length, then those of lengths above ``least`` with sums of two, then of
+    three; of several sums of two the one goes first whose scarcer length is there most often, half of it at a time, so
+    that no length is used up while another would do. What finds no exact complement goes to the fullest open
+    sequences that still hold it, longest first.
     """
     have = np.zeros(size + 1, np.int64)
     for n, c in counts.items():
         have[n] = c
     out: list[tuple[list[int], int]] = []
+    closed, sums = 0, Sums(have)
 
-    def left(parts: list[int]) -> int:
+    def use(parts: list[int], share: int = 1) -> int:
         need = {p: parts.count(p) for p in parts}
-        return min(int(have[p]) // k for p, k in need.items())
-
-    def use(parts: list[int]) -> bool:
-        if not (m := left(parts)):
-            return False
-        for p in parts:
-            have[p] -= m
-        out.append((parts, m))
-        return True
-
-    def two(gap: int, most: int):
-        """Sums of two lengths that are there, the longer one at most ``most``."""
-        b = np.arange((gap + 1) // 2, min(gap - 1, most) + 1)
-        return b[(have[b] > 0) & (have[gap - b] > 0)][::-1]
-
-    for n in range(size, least, -1):
-        gap = size - n
-        if have[n] and (not gap or gap <= n):
-            use([n, gap] if gap else [n])
-        while have[n]:
-            if not any(use([n, int(b), int(gap - b)]) for b in two(gap, n)):
+        m = min(int(have[p]) // k for p, k in need.items())
+        m = -(-m // share)
+        for p, k in need.items():
+            have[p] -= m * k
+        if m:
+            out.append((parts, m))
+        return m
+
+    use([size])
+    for n in range(size - 1, (size - 1) // 2, -1):
+        closed += use([n, size - n])
+    for n in range(size - 1, least, -1):
+        while have[n] and len(b := sums.two(size - n, n, have)):
+            b = b[np.argsort(-np.minimum(have[b], have[size - n - b]), kind="stable")]
+            if not (m := next((m for x in b.tolist() if (m := use([n, x, size - n - x], 2))), 0)):
                 break
-        while have[n]:
-            done = False
-            for a in np.flatnonzero(have[: min(n, gap) + 1])[::-1]:
-                rest = gap - int(a)
-                if 2 <= rest <= 2 * a and any(use([n, int(a), int(b), int(rest - b)]) for b in two(rest, int(a))):
-                    done = True
-                    break
-            if not done:
+            closed += m
+    for n in range(size - 1, least, -1):
+        gap = size - n
+        for a in np.flatnonzero(have[: min(n, gap) + 1])[::-1].tolist():
+            rest = gap - a
+            if not have[n] or 3 * a < gap:
                 break
+            if rest >= 2:
+                closed += sum(use([n, a, x, rest - x]) for x in sums.two(rest, a, have).tolist())
     room: dict[int, list[list]] = {}
     for n in np.flatnonzero(have)[::-1].tolist():
         while have[n]:
@@ -118,7 +145,7 @@ def _plan(counts: dict[int, int], size: int, least: int) -> list[tuple[list[int]
             if m > take:
                 room[fit].append([parts, m - take])
             have[n] -= k * take
-    return out + [(parts, m) for same in room.values() for parts, m in same]
+    return out + [(parts, m) for same in room.values() for parts, m in same], closed
 
 
 def places(patterns: list[tuple[list[int], int]]) -> dict[str, np.ndarray]:
