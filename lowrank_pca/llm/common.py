@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import contextlib
 import os
 import tempfile
 import uuid
@@ -26,11 +27,34 @@ def shared_dir(spark: SparkSession) -> str:
     return os.path.join(tempfile.gettempdir(), "llm-shared")
 
 
+def own_dir(spark: SparkSession) -> str:
+    """The application's own folder in the shared one."""
+    return f"{shared_dir(spark)}/llm-{spark.sparkContext.applicationId}"
+
+
 def staged(df: DataFrame, name: str, path: str | None = None) -> DataFrame:
     """Writes ``df`` as Parquet in the shared folder and reads it back: cuts the lineage, survives lost executors."""
-    path = path or f"{shared_dir(df.sparkSession)}/{name}-{uuid.uuid4().hex}"
+    path = path or f"{own_dir(df.sparkSession)}/{name}-{uuid.uuid4().hex}"
     df.write.option("compression", "zstd").parquet(path)
-    return df.sparkSession.read.schema(df.schema).parquet(path)
+    out = df.sparkSession.read.schema(df.schema).parquet(path)
+    out.staged_at = path
+    return out
+
+
+def _delete(spark: SparkSession, path: str) -> None:
+    where = spark._jvm.org.apache.hadoop.fs.Path(path)
+    where.getFileSystem(spark._jsc.hadoopConfiguration()).delete(where, True)
+
+
+def dropped(*frames: DataFrame) -> None:
+    """Deletes staged tables that nothing reads any more."""
+    for df in frames:
+        _delete(df.sparkSession, df.staged_at)
+
+
+def cleanup(spark: SparkSession) -> None:
+    """Deletes all that the operators staged for this application; call it once their results have been used."""
+    _delete(spark, own_dir(spark))
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -54,26 +78,35 @@ def tasks_for(df: DataFrame) -> int:
     return int(df.sparkSession.conf.get("spark.sql.shuffle.partitions"))
 
 
-def slices(sizes: np.ndarray, limit: int) -> Iterator[tuple[int, int]]:
-    """Row ranges whose sizes add up to ``limit`` at most, or that are one row."""
+def slices(sizes: np.ndarray, limit: int, rows: int = 1 << 30) -> Iterator[tuple[int, int]]:
+    """Ranges of at most ``rows`` rows whose sizes add up to ``limit`` at most, or that are one row."""
     ends = np.cumsum(sizes)
     a, n = 0, len(sizes)
     while a < n:
         base = ends[a - 1] if a else 0
-        b = max(a + 1, int(np.searchsorted(ends, base + limit, side="right")))
+        b = min(max(a + 1, int(np.searchsorted(ends, base + limit, side="right"))), a + rows)
         yield a, b
         a = b
 
 
-def text_chunks(column: pa.Array, limit: int = 1 << 20) -> Iterator[tuple[int, list[bytes]]]:
-    """(first row, UTF-8 texts) in pieces of bounded bytes; null is empty."""
+def text_chunks(column: pa.Array, limit: int = 1 << 20, rows: int = 1 << 30) -> Iterator[tuple[int, list[bytes]]]:
+    """(first row, UTF-8 texts) in pieces of bounded bytes and rows; null is empty."""
     import pyarrow.compute as pc
 
     column = pc.fill_null(column, "")
-    for a, b in slices(pc.binary_length(column).to_numpy(zero_copy_only=False), limit):
+    for a, b in slices(pc.binary_length(column).to_numpy(zero_copy_only=False), limit, rows):
         yield a, column.slice(a, b - a).cast(pa.binary()).to_pylist()
 
 
+def freed() -> None:
+    """Hands memory that arrays no longer use back to the system: workers outlive their tasks and share an executor."""
+    import ctypes
+
+    pa.default_memory_pool().release_unused()
+    with contextlib.suppress(OSError, AttributeError):  # not every C library can
+        ctypes.CDLL(None).malloc_trim(0)
+
+
 def runs(batches: Iterable[pa.RecordBatch], keys: int) -> Iterator[pa.RecordBatch]:
     """The rows of each key, in turn; the input is sorted by its first ``keys`` columns, which are non-null longs."""
     rest: list[pa.RecordBatch] = []
@@ -137,27 +170,45 @@ def spanning(linked: np.ndarray) -> list[tuple[int, int]]:
     return out
 
 
-def components(edges: DataFrame, rounds: int = 60) -> DataFrame:
+#: A node with more than this share of all edge ends is heavy: there are at most so many, whatever the edges.
+HEAVY = 500
+
+
+def components(edges: DataFrame) -> DataFrame:
     """(node, component) of every node of ``edges`` (a, b: longs); component is the smallest node.
 
     Alternating stars: each node hands its larger neighbours, then its smaller ones, to the smallest node it
-    knows, until nothing moves. Nodes with very many neighbours are summed before the shuffle (min) and joined,
-    never gathered. Every round is a table in the shared folder.
+    knows, until nothing moves, however many rounds that takes. Nodes with very many neighbours are summed before the
+    shuffle (min); what joins a heavy node meets it by a broadcast of at most HEAVY rows, so no task gets its edges.
+    Every round is a table in the shared folder.
     """
+
+    def least_of(pairs: DataFrame, start: bool) -> tuple[DataFrame, DataFrame, DataFrame]:
+        """(a, m) of the light nodes and of the heavy ones, and their table; with ``start`` a node knows itself."""
+        m = F.least("a", F.min("b")) if start else F.min("b")
+        low = staged(pairs.groupBy("a").agg(m.alias("m"), F.count("*").alias("n")), "low")
+        heavy = F.col("n") * HEAVY > (low.agg(F.sum("n")).first()[0] or 0)
+        return low.where(~heavy).select("a", "m"), low.where(heavy).select("a", "m"), low
+
+    def joined(pairs: DataFrame, low: tuple[DataFrame, DataFrame, DataFrame]) -> DataFrame:
+        heavy = F.broadcast(low[1])  # fewer than HEAVY rows
+        return pairs.join(heavy, "a").unionByName(pairs.join(heavy, "a", "left_anti").join(low[0], "a"))
+
     e = edges.where("a is not null and b is not null and a <> b")
     e = e.select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct()
     e, before = staged(e, "edges"), None
-    for _ in range(rounds):
+    while True:
         state = e.agg(F.count("*"), F.sum(F.xxhash64("a", "b").cast("decimal(38,0)"))).first()
         if state == before or not state[0]:
             break
-        before = state
+        before, last = state, e
         both = e.unionByName(e.select(F.col("b").alias("a"), F.col("a").alias("b")))
-        low = both.groupBy("a").agg(F.min("b").alias("m")).select("a", F.least("a", "m").alias("m"))
-        large = both.where("b > a").join(low, "a").select(F.col("b").alias("a"), F.col("m").alias("b")).distinct()
-        low = large.groupBy("a").agg(F.min("b").alias("m"))
-        small = large.join(low, "a").select(F.when(F.col("b") == F.col("m"), F.col("a")).otherwise(F.col("b")).alias("a"), F.col("m").alias("b"))
+        low = least_of(both, True)
+        large = staged(joined(both.where("b > a"), low).select(F.col("b").alias("a"), F.col("m").alias("b")).distinct(), "large")
+        down = least_of(large, False)
+        small = joined(large, down).select(F.when(F.col("b") == F.col("m"), F.col("a")).otherwise(F.col("b")).alias("a"), F.col("m").alias("b"))
         e = staged(small.where("a <> b").distinct(), "edges")
+        dropped(last, low[2], large, down[2])
     roots = e.select(F.col("b").alias("a")).distinct()
     return e.select(F.col("a").alias("node"), F.col("b").alias("component")).unionByName(roots.select(F.col("a").alias("node"), F.col("a").alias("component")))
 
@@ -199,5 +250,6 @@ def map_units(df: DataFrame, keys: list[str], rest: list[str], answer: Callable[
                 out.clear()
         if out:
             yield flush()
+        freed()
 
     return df.select(*keys, *rest).repartition(tasks_for(df), *keys).sortWithinPartitions(*keys).mapInArrow(run, schema)

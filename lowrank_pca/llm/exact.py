@@ -1,10 +1,11 @@
 """Exact duplicates with an extendible-hash index in shared files, in DataFrame operations only.
 
-One scan writes an entry for each document: its hash key, length and SHA-256, no text. The directory doubles
-until no bucket holds more than ``capacity`` different keys (or its depth is ``deepest``; such buckets stay
-overfull). Keys are counted on the map side first, so a key of any number of copies is one row for the task that
-owns its bucket. Only documents whose key has been met twice are scanned again; tasks that own ranges of keys
-chain them by key and compare their texts byte by byte.
+One scan writes an entry for each document: its hash key, length and SHA-256, no text. A bucket that holds more than
+``capacity`` different keys splits by one more bit of the keys, and the directory doubles with the deepest bucket; the
+directory (entry, bucket) and the buckets are tables in the shared folder. Keys are counted on the map side first, so
+a key of any number of copies is one row for the task that owns its bucket. Only documents whose key the index has met
+twice are scanned again: the directory gives the bucket, and the tasks that own the keys of a bucket chain texts of one
+key and compare them byte by byte.
 """
 
 from __future__ import annotations
@@ -14,8 +15,9 @@ from pyspark.sql import functions as F
 
 from .common import SPACE, columns, spare, staged, tasks_for
 
-CAPACITY = 65_536
-DEEPEST = 16
+CAPACITY = 32_768
+#: Cells that keys are counted in for each bucket that is expected: splits are decided on their sums.
+CELLS = 16
 BROADCAST_ROWS = 1_000_000
 
 
@@ -23,26 +25,36 @@ def normalised(text: Column) -> Column:
     return F.regexp_replace(F.coalesce(text, F.lit("")), SPACE, " ")
 
 
-def directory(counts: dict[int, int], capacity: int = CAPACITY, deepest: int = DEEPEST) -> tuple[int, dict[int, tuple[int, int]]]:
-    """Global depth, and (local depth, bits) for each of the 2**depth entries.
+def directory(keys: DataFrame, capacity: int = CAPACITY) -> DataFrame:
+    """(entry, depth, local, bucket) of the directory of ``keys`` (key: different longs); entries no key reaches are left out.
 
-    counts: number of different keys by their lowest ``deepest`` bits. A bucket over its capacity splits by one
-    more bit; where its local depth was the global one the directory doubles.
+    Keys are counted by their lowest bits, so finely that an even hash leaves no cell over its capacity; a bucket is
+    the shortest run of lowest bits, of ``local`` bits, whose cells sum to ``capacity`` at most. A cell that is over it
+    all the same is one bucket: its owner has more to sort, and no result depends on it. All of it is DataFrame
+    operations on 1 / (CELLS x capacity) of the keys; only their number reaches the driver.
     """
-    sums = {deepest: counts}
-    for d in range(deepest - 1, -1, -1):
-        sums[d] = {}
-        for bits, n in sums[d + 1].items():
-            sums[d][bits & ((1 << d) - 1)] = sums[d].get(bits & ((1 << d) - 1), 0) + n
-    depth, waiting, leaves = 0, [(0, 0)], []
-    while waiting:
-        d, bits = waiting.pop()
-        if sums[d].get(bits, 0) > capacity and d < deepest:
-            waiting += [(d + 1, bits), (d + 1, bits | 1 << d)]
-            depth = max(depth, d + 1)
-        else:
-            leaves.append((d, bits))
-    return depth, {bits | high << d: (d, bits) for d, bits in leaves for high in range(1 << (depth - d))}
+    n = keys.count()
+    deepest = min(48, max(1, (CELLS * n // max(capacity, 1)).bit_length()))
+    low = F.col("key").bitwiseAND((1 << deepest) - 1)
+    cells = staged(keys.groupBy(low.alias("low")).agg(F.count("*").alias("n")), "cells")
+    bits = lambda c, d: f"{c} & (shiftleft(1L, {d}) - 1)"
+    sums = cells.select("n", "low", F.explode(F.sequence(F.lit(0), F.lit(deepest))).alias("d"))
+    sums = staged(sums.groupBy("d", F.expr(bits("low", "d")).alias("bits")).agg(F.sum("n").alias("n")), "sums")
+    over = sums.where(F.col("n") > capacity).select((F.col("d") + 1).alias("d"), F.col("bits").alias("parent"))
+    leaves = sums.where((F.col("n") <= capacity) | (F.col("d") == deepest)).withColumn("parent", F.expr(f"case when d = 0 then 0 else {bits('bits', 'd - 1')} end"))
+    leaves = staged(leaves.where("d = 0").unionByName(leaves.join(over, ["d", "parent"], "left_semi").select(leaves.columns)).select(F.col("d").alias("local"), "bits"), "leaves")
+    depth = leaves.agg(F.max("local")).first()[0] or 0
+    high = F.explode(F.expr(f"sequence(0L, shiftleft(1L, {depth} - local) - 1)"))
+    out = leaves.select("local", "bits", high.alias("high")).withColumn("depth", F.lit(depth))
+    return staged(out.select(F.expr("bits | shiftleft(high, local)").alias("entry"), "depth", "local", F.expr("bits | shiftleft(cast(local as long), 48)").alias("bucket")), "directory")
+
+
+def with_bucket(rows: DataFrame, listed: DataFrame) -> DataFrame:
+    """``rows`` (key and more) with the bucket that the directory names for the key."""
+    depth = (listed.agg(F.max("depth")).first() or [None])[0] or 0
+    few = listed.limit(BROADCAST_ROWS + 1).count() <= BROADCAST_ROWS
+    listed = listed.select("entry", "bucket")
+    return rows.withColumn("entry", F.col("key").bitwiseAND((1 << depth) - 1)).join(F.broadcast(listed) if few else listed, "entry").drop("entry")
 
 
 def entries(docs: DataFrame) -> DataFrame:
@@ -50,17 +62,14 @@ def entries(docs: DataFrame) -> DataFrame:
     return own.select("doc_id", F.xxhash64("n").alias("key"), F.octet_length("n").alias("bytes"), F.sha2("n", 256).alias("text_sha256"))
 
 
-def index(docs: DataFrame, *, capacity: int = CAPACITY, deepest: int = DEEPEST) -> tuple[DataFrame, DataFrame]:
-    """(entries, buckets): one row per document, and one per key with its bucket, rows and smallest doc_id."""
-    spark = docs.sparkSession
+def index(docs: DataFrame, *, capacity: int = CAPACITY) -> tuple[DataFrame, DataFrame, DataFrame]:
+    """(entries, directory, buckets): a row per document, per directory entry, and per key with its bucket, rows and
+    smallest doc_id, in files by ranges of bucket and key."""
     own = staged(entries(docs), "entries")
-    keys = own.groupBy("key").agg(F.count("*").alias("rows"), F.min("doc_id").alias("first"))
-    low = F.col("key").bitwiseAND((1 << deepest) - 1)
-    counts = {r["low"]: r["n"] for r in keys.groupBy(low.alias("low")).agg(F.count("*").alias("n")).collect()}  # at most 2**deepest rows
-    depth, entry = directory(counts, capacity, deepest)
-    listed = spark.createDataFrame([(e, d << deepest | b) for e, (d, b) in entry.items()], "entry long, bucket long")
-    dealt = keys.withColumn("entry", F.col("key").bitwiseAND((1 << depth) - 1)).join(F.broadcast(listed), "entry")
-    return own, staged(dealt.select("bucket", "key", "rows", "first").repartition(tasks_for(docs), "bucket").sortWithinPartitions("bucket", "key"), "buckets")
+    keys = staged(own.groupBy("key").agg(F.count("*").alias("rows"), F.min("doc_id").alias("first")), "keys")
+    listed = directory(keys.select("key"), capacity)
+    dealt = with_bucket(keys, listed).select("bucket", "key", "rows", "first")
+    return own, listed, staged(dealt.repartitionByRange(tasks_for(docs), "bucket", "key").sortWithinPartitions("bucket", "key"), "buckets")
 
 
 def groups(docs: DataFrame, **how) -> DataFrame:
@@ -69,11 +78,11 @@ def groups(docs: DataFrame, **how) -> DataFrame:
     keep_id is the smallest non-null doc_id of the equal texts, null if they have none. Rows that repeat both the
     doc_id and the text have the same values; ``dedupe`` keeps one of them.
     """
-    own, buckets = index(docs, **how)
+    own, listed, buckets = index(docs, **how)
     again = staged(buckets.where("rows > 1").select("bucket", "key"), "again")
     few = again.count() <= BROADCAST_ROWS
     texts = columns(docs, "doc_id", "text").select("doc_id", normalised(F.col("text")).alias("n")).withColumn("key", F.xxhash64("n"))
-    met = texts.join(F.broadcast(again) if few else again, "key")
+    met = with_bucket(texts, listed).join(F.broadcast(again) if few else again, ["bucket", "key"])
     chains = met.groupBy("bucket", "key", "n").agg(F.min("doc_id").alias("keep"), F.count("*").alias("size"))
     chains = staged(chains.select("key", F.octet_length("n").alias("bytes"), F.sha2("n", 256).alias("text_sha256"), "keep", "size"), "chains")
     out = own.join(chains, ["key", "bytes", "text_sha256"], "left")
