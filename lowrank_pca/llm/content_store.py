@@ -7,11 +7,13 @@ Store folder:
   digest the Merkle root over them. Each object is stored once, whatever the number of copies.
 * ``index``: Parquet rows (part, pos, doc_id, start, n_tokens, root), ascending by doc_id (null first) within and
   across parts.
-* ``manifest``: one row per part: documents, tokens, first start, Merkle root over the documents' roots.
+* ``manifest``: one row per pile of PILE index rows: documents, tokens, first start, and the Merkle root over digests
+  of all that the index says of each document, its root included. Readers compute it again and compare.
 """
 
 from __future__ import annotations
 
+import struct
 import uuid
 import zlib
 from hashlib import blake2b
@@ -21,12 +23,14 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .common import columns, shared_dir, staged, tasks_for, text_chunks
+from .common import columns, freed, own_dir, runs, staged, tasks_for, text_chunks
 from .crc import joined_crc
 from .token_ids import default_path, encoder
 
 END = 2
 OBJECTS = "kind long, slot long, digest binary, n long, ids binary, chunks array<binary>, doc_id long"
+PILE = 4096
+MANIFEST = "part long, pile long, root binary, documents long, tokens long, start long"
 ROLL = 0x9E3779B97F4A7C15
 
 
@@ -104,6 +108,7 @@ def write_store(docs: DataFrame, path: str, *, tokenizer: str | None = None, end
                     seen.clear()
                 kinds = [pa.int64(), pa.int64(), pa.binary(), pa.int64(), pa.binary(), pa.list_(pa.binary()), pa.int64()]
                 yield pa.RecordBatch.from_arrays([pa.array([r[c] for r in rows], k) for c, k in enumerate(kinds)], [x.split()[0] for x in OBJECTS.split(", ")])
+        freed()
 
     def once(batches):
         last = None
@@ -137,12 +142,36 @@ def write_store(docs: DataFrame, path: str, *, tokenizer: str | None = None, end
     before = parts.select("part", F.coalesce(F.sum("tokens").over(Window.orderBy("part").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0).cast("long")).alias("before"))
     index = local.join(F.broadcast(before), "part").select("part", "pos", "doc_id", (F.col("start") + F.col("before")).alias("start"), "n_tokens", "root")
     index = staged(index, "", f"{path}/index")
-    roots = F.udf(lambda rows: merkle([bytes(r["root"]) for r in sorted(rows, key=lambda r: r["pos"])]), "binary")
-    piles = index.groupBy("part", F.floor(F.col("pos") / 4096).alias("pile")).agg(roots(F.collect_list(F.struct("pos", "root"))).alias("root"), F.count("*").alias("documents"), F.sum("n_tokens").alias("tokens"), F.min("start").alias("start"))
-    staged(piles, "", f"{path}/manifest")
+    staged(piles(index), "", f"{path}/manifest")
     return path
 
 
+def piles(index: DataFrame) -> DataFrame:
+    """The manifest's rows, from the index: a pile of at most PILE documents is one run of a sorted task."""
+
+    def summed(batches):
+        for run in runs(batches, 2):
+            part, pile, pos, ids, start, n, roots = (run.column(i).to_pylist() for i in range(7))
+            leaves = [digest(struct.pack("<3q?q", p, s, k, i is None, i or 0) + r) for p, s, k, i, r in zip(pos, start, n, ids, roots)]
+            rows = [[part[0]], [pile[0]], [merkle(leaves)], [len(pos)], [sum(n)], [start[0]]]
+            kinds = [pa.int64(), pa.int64(), pa.binary(), *[pa.int64()] * 3]
+            yield pa.RecordBatch.from_arrays([pa.array(r, k) for r, k in zip(rows, kinds)], [x.split()[0] for x in MANIFEST.split(", ")])
+
+    own = index.select("part", F.floor(F.col("pos") / PILE).alias("pile"), "pos", "doc_id", "start", "n_tokens", "root")
+    return own.repartition(tasks_for(index), "part", "pile").sortWithinPartitions("part", "pile", "pos").mapInArrow(summed, MANIFEST)
+
+
+def verify(spark: SparkSession, path: str) -> None:
+    """Raises if the index is not what the manifest says: a row lost, added, moved or changed, a pile lost."""
+    told = spark.read.parquet(f"{path}/manifest")
+    own = piles(spark.read.parquet(f"{path}/index"))
+    names = ["root", "documents", "tokens", "start"]
+    both = told.withColumn("told", F.struct(*names)).select("part", "pile", "told").join(own.withColumn("own", F.struct(*names)).select("part", "pile", "own"), ["part", "pile"], "full")
+    bad = both.where(~F.col("told").eqNullSafe(F.col("own"))).select("part", "pile").limit(5).collect()
+    if bad:
+        raise ValueError(f"the index is not that of the manifest, first in piles {[tuple(r) for r in bad]}")
+
+
 def chunk_facts(spark: SparkSession, path: str) -> DataFrame:
     """(digest, n, crc) of every stored chunk, from its bytes; raises if the bytes don't match the digest."""
 
@@ -161,11 +190,13 @@ def chunk_facts(spark: SparkSession, path: str) -> DataFrame:
 
 
 def read_store(spark: SparkSession, path: str) -> DataFrame:
-    """doc_id, start, n_tokens, ids_crc32 of every document, from the store's files, verified.
+    """doc_id, start, n_tokens, ids_crc32 of every document, from the store's files, verified: the index by the
+    manifest, chunks by their digests, recipes by their roots; a lost chunk, recipe, document or pile raises.
 
     Chunks are read and hashed where they lie; only their digests, lengths and CRCs are joined with the recipes,
     and the CRC of a document follows from those of its chunks. No id crosses the network.
     """
+    verify(spark, path)
     recipes = spark.read.parquet(f"{path}/objects").where("kind = 1").select(F.col("digest").alias("root"), F.posexplode("chunks").alias("pos", "digest"))
     told = recipes.join(chunk_facts(spark, path), "digest", "left").groupBy("root").agg(F.sort_array(F.collect_list(F.struct("pos", "digest", "n", "crc"))).alias("parts"))
 
@@ -185,28 +216,41 @@ def read_store(spark: SparkSession, path: str) -> DataFrame:
 
     whole = told.mapInArrow(put_together, "root binary, n long, crc long")
     index = spark.read.parquet(f"{path}/index")
-    return index.join(whole, "root").select("doc_id", "start", F.col("n").alias("n_tokens"), F.col("crc").alias("ids_crc32"))
+    both = index.join(whole.withColumnRenamed("n", "stored"), "root", "left")
+    lost = F.raise_error(F.concat(F.lit("no whole recipe for the document at "), F.col("start").cast("string"))).cast("long")
+    return both.select("doc_id", "start", F.when(F.col("stored") == F.col("n_tokens"), F.col("stored")).otherwise(lost).alias("n_tokens"), F.col("crc").alias("ids_crc32"))
 
 
 def reconstruct(spark: SparkSession, path: str, doc_ids: DataFrame) -> DataFrame:
-    """(doc_id, start, ids: array of long) of the documents in ``doc_ids`` (doc_id), put together from chunks."""
+    """(doc_id, start, ids: array of long) of the documents in ``doc_ids`` (doc_id; null is none), put together from chunks.
+
+    Every chunk is held against its digest and every document's chunks against its root; what is lost or changed
+    raises. Documents that share a doc_id all come back; an empty ``doc_ids`` gives no rows.
+    """
     index = spark.read.parquet(f"{path}/index").join(doc_ids.select("doc_id").distinct(), "doc_id", "left_semi")
     objects = spark.read.parquet(f"{path}/objects")
     recipes = objects.where("kind = 1").select(F.col("digest").alias("root"), F.posexplode("chunks").alias("pos", "digest"))
     chunks = objects.where("kind = 0").select("digest", "n", "ids")
-    rows = index.withColumnRenamed("pos", "place").join(recipes, "root").join(chunks, "digest").groupBy("part", "place", "doc_id", "start")
-    whole = rows.agg(F.sort_array(F.collect_list(F.struct("pos", "n", "ids"))).alias("parts"))
+    rows = index.withColumnRenamed("pos", "place").join(recipes, "root", "left").join(chunks, "digest", "left").groupBy("part", "place", "doc_id", "start", "n_tokens", "root")
+    whole = rows.agg(F.sort_array(F.collect_list(F.struct("pos", "digest", "n", "ids"))).alias("parts"))
 
     def decode(batches):
         for batch in batches:
-            ids = [np.concatenate([np.frombuffer(p["ids"], "<u2" if len(p["ids"]) == 2 * p["n"] else "<u4") for p in parts]).astype(np.int64) if parts else [] for parts in batch.column(2).to_pylist()]
+            ids = []
+            for start, size, root, parts in zip(*(batch.column(i).to_pylist() for i in range(1, 5))):
+                if any(p["ids"] is None for p in parts):
+                    raise ValueError(f"the document at {start} lacks a recipe or a chunk")
+                own = [np.frombuffer(p["ids"], "<u2" if len(p["ids"]) == 2 * p["n"] else "<u4").astype("<u4") for p in parts]
+                if merkle([digest(x.tobytes()) for x in own]) != root or sum(map(len, own)) != size:
+                    raise ValueError(f"the document at {start} is damaged")
+                ids.append(np.concatenate(own).astype(np.int64))
             yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(ids, pa.list_(pa.int64()))], ["doc_id", "start", "ids"])
 
-    return whole.select("doc_id", "start", "parts").mapInArrow(decode, "doc_id long, start long, ids array<long>")
+    return whole.select("doc_id", "start", "n_tokens", "root", "parts").mapInArrow(decode, "doc_id long, start long, ids array<long>")
 
 
 def store_digest(docs: DataFrame) -> DataFrame:
     """Writes ``docs`` to a fresh store in the shared folder and returns what its files say of each document."""
-    path = f"{shared_dir(docs.sparkSession)}/store-{uuid.uuid4().hex}"
+    path = f"{own_dir(docs.sparkSession)}/store-{uuid.uuid4().hex}"
     write_store(docs, path)
     return read_store(docs.sparkSession, path)
