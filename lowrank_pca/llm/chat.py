@@ -49,8 +49,8 @@ def format_chats(rows: DataFrame) -> DataFrame:
     return chats.withColumn("formatted", F.array_join(F.col("segments")["text"], ""))
 
 
-def read_chats(chats: DataFrame) -> DataFrame:
-    """conv_id, turns (role, text) and formatted, from ``formatted`` alone."""
+def read_chats(chats: DataFrame, *more: str) -> DataFrame:
+    """conv_id, turns (role, text), from ``formatted`` alone, formatted and the columns named ``more``."""
     blocks = F.filter(F.split("formatted", F.lit(r"<\|im_end\|>\n")), lambda b: b != "")
 
     def parsed(b: Column) -> Column:
@@ -60,14 +60,27 @@ def read_chats(chats: DataFrame) -> DataFrame:
         role = unescaped(F.replace(head, F.lit(LINE), F.lit("\n")))
         return F.transform(texts, lambda x: F.struct(role.alias("role"), unescaped(x).alias("text")))
 
-    return chats.select("conv_id", F.flatten(F.transform(blocks, parsed)).cast(TURNS).alias("turns"), "formatted")
+    return chats.select("conv_id", F.flatten(F.transform(blocks, parsed)).cast(TURNS).alias("turns"), "formatted", *more)
+
+
+def read_loss(chats: DataFrame) -> DataFrame:
+    """``chats`` (of ``format_chats``) with loss: the unescaped texts under the mask, one after the other.
+
+    The mask lies on the segments; it holds for ``formatted`` only while they make it up, so another text raises.
+    """
+    under = F.array_join(F.transform(F.filter("segments", lambda s: s["loss"]), lambda s: unescaped(s["text"])), "")
+    fits = F.array_join(F.col("segments")["text"], "") == F.col("formatted")
+    return chats.withColumn("loss", F.when(fits, under).otherwise(F.raise_error(F.lit("the mask's segments don't make up the formatted text")).cast("string")))
 
 
 def chat_digest(rows: DataFrame) -> DataFrame:
-    """What the formatted output holds of each conversation, read back from it."""
-    back = read_chats(format_chats(rows))
+    """What the formatted output holds of each conversation, read back from it: turns from its control strings, loss
+    from its mask. Raises if the mask covers anything but the assistant's texts. For nulls, ties and repeated rows see
+    ``format_chats``; an empty table gives no rows."""
+    back = read_chats(read_loss(format_chats(rows)), "loss")
     said = F.array_join(F.transform("turns", lambda t: F.concat(t["role"], F.lit("\n"), t["text"], F.lit("\n"))), "")
-    loss = F.array_join(F.transform(F.filter("turns", lambda t: t["role"] == ASSISTANT), lambda t: t["text"]), "")
+    owed = F.array_join(F.transform(F.filter("turns", lambda t: t["role"] == ASSISTANT), lambda t: t["text"]), "")
+    loss = F.when(F.col("loss") == owed, F.col("loss")).otherwise(F.raise_error(F.lit("the loss mask is not that of the assistant's texts")).cast("string"))
     back = back.select("conv_id", F.size("turns").cast("long").alias("n_turns"), said.alias("said"), loss.alias("loss"), "formatted")
     return back.select(
         "conv_id", "n_turns", F.sha2("said", 256).alias("turns_sha256"), F.length("loss").cast("long").alias("loss_chars"), F.sha2("loss", 256).alias("loss_sha256"), F.length("formatted").cast("long").alias("formatted_chars")
