@@ -14,7 +14,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import columns, components, in_units, map_units, spanning, staged, tasks_for, text_chunks, unit_pairs
+from .common import columns, components, freed, in_units, map_units, spanning, staged, tasks_for, text_chunks, unit_pairs
 from .shingles import HASHES, SIZE, minhashes, mix, shingles
 
 THRESHOLD = 0.8
@@ -82,6 +82,7 @@ def signatures(docs: DataFrame, size: int = SIZE) -> DataFrame:
                     [ids.slice(first, len(texts)), keys.slice(first, len(texts)), pa.array(whole.view(np.int64)), pa.array(second.view(np.int64)), pa.array(counts.astype(np.int64)), pa.array([s.tobytes() for s in sig], pa.binary()), lists],
                     [x.split()[0] for x in SIGNED.split(", ")],
                 )
+        freed()
 
     return columns(docs, "doc_id", "text").select("doc_id", "text", F.xxhash64("text").alias("text_key")).mapInArrow(sign, SIGNED)
 
@@ -122,8 +123,8 @@ def intersections(sets: list[np.ndarray], asked: np.ndarray) -> np.ndarray:
     rank = np.cumsum(met > 1) - 1
     row, col = row[keep], rank[col[keep]]
     total = int((met > 1).sum())
-    for a in range(0, total, 16_384):
-        b = min(total, a + 16_384)
+    for a in range(0, total, 4_096):
+        b = min(total, a + 4_096)
         on = (col >= a) & (col < b)
         m = np.zeros((n, b - a), np.float32)
         m[row[on], col[on] - a] = 1
@@ -166,6 +167,7 @@ def jaccard_join(docs: DataFrame, *, threshold: float = THRESHOLD, tolerance: fl
                         own.append(nodes[first + k])
                     at += c
                 yield pa.RecordBatch.from_arrays([pa.array(own, pa.int64()), pa.array(sets, pa.binary())], ["node", "hashes"])
+        freed()
 
     sets = texts.mapInArrow(whole_sets, "node long, hashes binary").dropDuplicates(["node"])
     units = in_units(members.join(sets, "node"), UNIT)

@@ -8,6 +8,7 @@ any order.
 
 from __future__ import annotations
 
+import unicodedata
 import zlib
 from collections.abc import Iterator
 
@@ -16,43 +17,56 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import columns, text_chunks
+from .common import columns, freed, text_chunks
+from .shingles import mix
 
 DIMENSIONS = 1024
-SYMBOLS = 64
 GRAM = 3
 UNDETERMINED = "und"
-#: Letters with a vector of their own; others share the last SYMBOLS - 59 vectors by a hash.
-OWN = "abcdefghijklmnopqrstuvwxyzßàáâãäåæçèéêëìíîïñòóôõöøùúûüýÿœ"
+#: Code points from here on hold no letters or marks; an n-gram number has a digit of this size for each place.
+POINTS = 1 << 18
+#: Texts handled at once: their n-gram counts and sums are arrays with a row for each.
+ROWS = 256
+#: Different n-grams of a language that a task counts before it adds their vectors up.
+DISTINCT = 1 << 18
 
 
 def _symbols() -> np.ndarray:
+    """1 for letters, 2 for marks, which belong to letters in many scripts, 0 for all other code points."""
     out = np.zeros(0x110000, np.uint8)
-    for c in range(128, 0x110000):
-        if not 0xD800 <= c < 0xE000 and chr(c).isalpha():
-            out[c] = len(OWN) + 1 + (c * 2654435761 >> 8) % (SYMBOLS - len(OWN) - 1)
-    for i, c in enumerate(OWN):
-        out[ord(c)] = out[ord(c.upper()) if len(c.upper()) == 1 else ord(c)] = i + 1
+    for c in range(POINTS):
+        kind = unicodedata.category(chr(c))[0]
+        out[c] = 1 if kind == "L" else 2 if kind == "M" else 0
     return out
 
 
+def random_signs(points: np.ndarray, dimensions: int, seed: int) -> np.ndarray:
+    """A row of +1 and -1 for each code point, from a hash of it: any letter of any script has its own."""
+    word = np.arange(-(-dimensions // 64), dtype=np.uint64)
+    x = points.astype(np.uint64)[:, None] * np.uint64(0x9E3779B97F4A7C15) + word * np.uint64(0xD6E8FEB86659FD93) + np.uint64(seed)
+    bits = np.unpackbits(mix(mix(x)).astype("<u8").view(np.uint8).reshape(len(points), -1), axis=1, bitorder="little")
+    return bits[:, :dimensions].astype(np.int8) * np.int8(2) - np.int8(1)
+
+
 class Space:
     """The letters' vectors; turns texts into n-gram numbers and these into vectors."""
 
     def __init__(self, dimensions: int = DIMENSIONS, gram: int = GRAM, seed: int = 7):
-        self.dimensions, self.gram = dimensions, gram
-        letters = np.random.default_rng(seed).choice(np.array([-1, 1], np.int8), (SYMBOLS, dimensions))
-        self.turned = [np.roll(letters, gram - 1 - k, axis=1) for k in range(gram)]
+        if not 1 <= gram <= 3:
+            raise ValueError("n-grams of one to three letters have numbers of 63 bits")
+        self.dimensions, self.gram, self.seed = dimensions, gram, seed
         self.symbol = _symbols()
 
     def grams(self, texts: list[str]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
         """n-gram numbers, the text of each, and which texts have letters. Runs of other characters count as one."""
         padded = [f" {t.lower()} " for t in texts]
-        s = self.symbol[np.frombuffer("".join(padded).encode("utf-32-le", "replace"), "<u4")]
+        point = np.frombuffer("".join(padded).encode("utf-32-le", "replace"), "<u4")
+        kind = self.symbol[point]
         sizes = np.array([len(p) for p in padded], np.int64)
         doc = np.repeat(np.arange(len(texts)), sizes)
-        keep = s != 0
-        has = np.bincount(doc[keep], minlength=len(texts)) > 0
+        has = np.bincount(doc[kind == 1], minlength=len(texts)) > 0
+        keep = kind != 0
+        s = np.where(keep, point, 0)
         keep[1:] |= s[:-1] != 0
         keep[np.cumsum(sizes) - sizes] = True
         s, doc, n = s[keep].astype(np.int64), doc[keep], self.gram
@@ -60,14 +74,15 @@ class Space:
             return np.zeros(0, np.int64), np.zeros(0, np.int64), has
         code = np.zeros(len(s) - n + 1, np.int64)
         for k in range(n):
-            code = code * SYMBOLS + s[k : len(s) - n + 1 + k]
+            code = code * POINTS + s[k : len(s) - n + 1 + k]
         inside = doc[: len(code)] == doc[n - 1 :]
         return code[inside], doc[: len(code)][inside], has
 
     def vectors(self, codes: np.ndarray) -> np.ndarray:
         out = None
         for k in range(self.gram):
-            part = self.turned[k][codes // SYMBOLS ** (self.gram - 1 - k) % SYMBOLS]
+            points, at = np.unique(codes // POINTS ** (self.gram - 1 - k) % POINTS, return_inverse=True)
+            part = np.roll(random_signs(points, self.dimensions, self.seed), self.gram - 1 - k, axis=1)[at]
             out = part if out is None else out * part
         return out.astype(np.float32)
 
@@ -94,23 +109,40 @@ def space(dimensions: int, gram: int) -> Space:
 
 
 def learn(docs: DataFrame, *, dimensions: int = DIMENSIONS, gram: int = GRAM) -> dict[str, np.ndarray]:
-    """A vector for each non-null ``lang`` from the whole texts; a task hands on one vector for each language."""
+    """A vector for each non-null ``lang`` from the whole texts; a task hands on one vector for each language.
+
+    Rows whose text or lang is null teach nothing, repeated rows count as often as they are there, other columns are
+    not read; of an empty table nothing is learned.
+    """
 
     def bundle(batches) -> Iterator[pa.RecordBatch]:
-        sp, counts = space(dimensions, gram), {}
+        sp = space(dimensions, gram)
+        counts: dict[str, list] = {}
+        totals: dict[str, np.ndarray] = {}
+
+        def put(lang: str) -> None:
+            seen, n = counts.pop(lang)
+            total = totals.setdefault(lang, np.zeros(dimensions))
+            for a in range(0, len(seen), 4096):
+                total += n[a : a + 4096].astype(float) @ sp.vectors(seen[a : a + 4096]).astype(float)
+
         for batch in batches:
             langs = batch.column(1).to_pylist()
             for first, texts in text_chunks(batch.column(0)):
                 codes, doc, _ = sp.grams([t.decode() for t in texts])
                 own = np.array(langs[first : first + len(texts)], object)[doc]
                 for lang in set(langs[first : first + len(texts)]):
-                    have = counts.setdefault(lang, np.zeros(SYMBOLS**gram, np.int64))
-                    have += np.bincount(codes[own == lang], minlength=len(have))
-        for lang, have in counts.items():
-            seen, total = np.flatnonzero(have), np.zeros(dimensions)
-            for a in range(0, len(seen), 4096):
-                total += have[seen[a : a + 4096]].astype(float) @ sp.vectors(seen[a : a + 4096]).astype(float)
+                    seen, n = np.unique(codes[own == lang], return_counts=True)
+                    have = counts.get(lang, [seen[:0], n[:0]])
+                    both, at = np.unique(np.concatenate([have[0], seen]), return_inverse=True)
+                    counts[lang] = [both, np.bincount(at, np.concatenate([have[1], n]), len(both)).astype(np.int64)]
+                    if len(both) > DISTINCT:
+                        put(lang)
+        for lang in [*counts]:
+            put(lang)
+        for lang, total in totals.items():
             yield pa.RecordBatch.from_arrays([pa.array([lang] * dimensions), pa.array(np.arange(dimensions)), pa.array(total)], ["lang", "at", "v"])
+        freed()
 
     rows = columns(docs, "text", "lang").where("lang is not null and text is not null").mapInArrow(bundle, "lang string, at long, v double")
     out: dict[str, np.ndarray] = {}
@@ -146,6 +178,7 @@ def predict(docs: DataFrame, profiles: dict[str, np.ndarray], *, carry: tuple[st
                 value += np.where(sure, np.clip(cos[np.arange(len(best)), best], 0, 1), 0).tolist()
             kept = batch.columns if text else batch.columns[:-1]
             yield pa.RecordBatch.from_arrays([*kept, pa.array(lang, pa.string()), pa.array(value, pa.float64()), pa.array(weight, pa.float64())], [*names_out, "lang_pred", "score", "evidence"])
+        freed()
 
     kinds, names_out = dict(docs.dtypes) | {text or "": "string"}, [*carry, *([text] if text else [])]
     schema = ", ".join([*[f"`{c}` {kinds[c]}" for c in names_out], "lang_pred string", "score double", "evidence double"])

@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import json
 import re
+from struct import pack
 
 import numpy as np
 
@@ -25,7 +26,8 @@ class IdEncoder:
     """``ids(text)``: little-endian unsigned 32-bit ids of the text, then ``end`` if given.
 
     Byte-level BPE never merges across words, so the ids of a text are those of its words. Words come from one
-    regular expression, their ids from the library's model, kept in a table of at most ``words`` entries. Texts
+    regular expression, their ids from the library's model, kept in two tables of at most ``words`` entries: the one
+    that fills takes words over from the older one as it meets them, so frequent words stay. Texts
     with other characters or with added tokens, and files of another kind, go to the library whole.
     """
 
@@ -45,13 +47,17 @@ class IdEncoder:
         self.size = self.tokenizer.get_vocab_size()
         self.end = b"" if end is None else np.array([end], "<u4").tobytes()
         self.table: dict[str, bytes] = {}
+        self.older: dict[str, bytes] = {}
         self.words = words
 
     def _learn(self, word: str) -> bytes:
         if len(self.table) >= self.words:
-            self.table.clear()
-        shown = word.encode().decode("latin-1").translate(self.shown)
-        out = self.table[word] = np.array([t.id for t in self.tokenizer.model.tokenize(shown)], "<u4").tobytes()
+            self.table, self.older = {}, self.table
+        out = self.older.get(word)
+        if out is None:
+            ids = [t.id for t in self.tokenizer.model.tokenize(word.encode().decode("latin-1").translate(self.shown))]
+            out = pack(f"<{len(ids)}I", *ids)
+        self.table[word] = out
         return out
 
     def ids(self, text: str) -> bytes:
@@ -62,7 +68,7 @@ class IdEncoder:
         try:
             return b"".join([have[w] for w in words]) + self.end
         except KeyError:
-            return b"".join([have.get(w) or self._learn(w) for w in words]) + self.end
+            return b"".join([self.table.get(w) or self._learn(w) for w in words]) + self.end
 
 
 _encoders: dict[tuple, IdEncoder] = {}
