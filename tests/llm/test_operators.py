@@ -1,14 +1,20 @@
 """Operators on small tables with nulls, ties, repeats, clashing columns, long and empty texts."""
 
 import collections
+import hashlib
 import re
+import time
+import unicodedata
 import zlib
 
 import numpy as np
 import pytest
+from hypothesis import given, settings
+from hypothesis import strategies as st
 from pyspark.sql import functions as F
 
 from lowrank_pca.llm import chat, content_store, exact, jaccard, language, mixing, packing, personal_data, sharding, vectors
+from lowrank_pca.llm.common import components
 from lowrank_pca.llm.shingles import shingles
 from lowrank_pca.llm.token_ids import IdEncoder, default_path
 
@@ -57,6 +63,34 @@ def test_store_round_trip(spark, docs, nothing, library, tmp_path):
     assert content_store.store_digest(nothing).count() == 0
     raw = spark.read.parquet(f"{path}/objects").where("kind = 0")
     assert raw.count() == raw.select("digest").distinct().count()
+    assert content_store.reconstruct(spark, path, docs.select("doc_id").where("false")).count() == 0
+
+
+DAMAGE = {
+    "index": lambda df: df.where("doc_id is null or doc_id <> 7"),
+    "manifest": lambda df: df.withColumn("tokens", F.col("tokens") + 1),
+    "chunk": lambda df: df.withColumn("ids", F.when(F.col("kind") == 0, F.concat(F.unhex(F.lit("0000")), F.expr("substring(ids, 3)"))).otherwise(F.col("ids"))),
+    "recipe": lambda df: df.withColumn("chunks", F.when(F.col("kind") == 1, F.reverse("chunks")).otherwise(F.col("chunks"))),
+    "lost chunk": lambda df: df.where("kind <> 0 or n < 100"),
+    "lost recipe": lambda df: df.where("kind <> 1 or size(chunks) < 2"),
+}
+
+
+@pytest.mark.parametrize("what", DAMAGE)
+def test_damaged_store_raises(spark, docs, tmp_path, what):
+    path = content_store.write_store(docs, str(tmp_path / "store"))
+    part = what if what in ("index", "manifest") else "objects"
+    kept = spark.read.parquet(f"{path}/{part}")
+    DAMAGE[what](kept).write.parquet(str(tmp_path / "other"))
+    for f in (tmp_path / "store" / part).iterdir():
+        f.unlink()
+    for f in (tmp_path / "other").iterdir():
+        f.rename(tmp_path / "store" / part / f.name)
+    with pytest.raises(Exception, match="damaged|not stored|not that of the manifest|no whole recipe"):
+        content_store.read_store(spark, path).collect()
+    if part == "objects":
+        with pytest.raises(Exception, match="damaged|lacks"):
+            content_store.reconstruct(spark, path, docs).collect()
 
 
 def test_cuts_follow_content():
@@ -72,11 +106,74 @@ def test_personal_data(spark, docs, nothing):
     assert (rows[7]["n_email"], rows[7]["n_ip"], rows[7]["n_card"], rows[7]["n_phone"]) == (1, 1, 0, 1)
     assert rows[7]["spans"].startswith("email:9:33") and rows[4]["spans"] == "" and rows[13]["spans"] == ""
     assert personal_data.detect(nothing).count() == 0
-    assert personal_data.masked(docs).where("doc_id = 7").first()["text"] == "Mail me: <email> or <phone>, <ip>"
     assert personal_data.base_spans("4111 1111 1111 1111 and 4111 1111 1111 1112") == [(0, 2, 19)]
     assert personal_data.base_spans("1.2.3.999 300.1.1.1 1.2.3.4.5") == [(20, 1, 27)]
 
 
+def plain_spans(text):
+    """The contract's patterns as they are written."""
+    digits = lambda t: re.sub("[^0-9]", "", t)
+    out = [(m.start(), 0, m.end()) for m in personal_data.EMAIL.finditer(text)]
+    out += [(m.start(), 1, m.end()) for m in personal_data.IP.finditer(text) if max(map(int, m[0].split("."))) <= 255]
+    out += [(m.start(), 2, m.end()) for m in personal_data.CARD.finditer(text) if 14 <= len(digits(m[0])) <= 19 and personal_data.luhn(digits(m[0]))]
+    return sorted(out + [(m.start(), 3, m.end()) for m in personal_data.PHONE.finditer(text) if 10 <= len(digits(m[0])) <= 15])
+
+
+@given(st.one_of(*[st.text(a, max_size=60) for a in ("a@.b-_", "01.2 ", "0123456789 -", "+01 ().-9a", "a@.1+ -_(", "4 1-", "é@a.1")]))
+@settings(max_examples=1500, deadline=None)
+def test_base_spans_are_the_patterns(text):
+    assert personal_data.base_spans(text) == plain_spans(text)
+
+
+def test_personal_data_by_brute_force(spark):
+    from tests.conftest import SF
+
+    rows = spark.read.parquet(f"{SF}/documents.parquet").select("doc_id", "text")
+    text = {r["doc_id"]: r["text"] or "" for r in rows.collect()}
+    got = personal_data.detect(rows).collect()
+    name = personal_data.KINDS
+    for r in got:
+        want = plain_spans(text[r["doc_id"]])
+        shown = ",".join(f"{name[k]}:{s}:{e}" for s, k, e in want)
+        assert r["base_sha256"] == hashlib.sha256(shown.encode()).hexdigest()
+        assert [r[f"n_{k}"] for k in name[:4]] == [sum(w[1] == i for w in want) for i in range(4)]
+        assert set(shown.split(",")) - {""} <= set(r["spans"].split(",")) and r["n_spans"] == len(r["base"]) + len(r["added"])
+    assert len(got) == len(text)
+
+
+def test_long_runs_take_linear_time():
+    began = time.perf_counter()
+    for t in ("1" * 400_000, "a" * 400_000 + "@", "1." * 200_000, "a@" * 200_000, "+1" + " " * 400_000, "a=" * 200_000, "ab:" * 150_000, "1 " * 200_000):
+        personal_data.wide_spans(t, personal_data.base_spans(t))
+    assert time.perf_counter() - began < 20
+
+
+def test_candidates_are_taken_and_refused(spark):
+    """Spans beyond the base ones: clear ones are added, look-alikes are not."""
+    rng = np.random.default_rng(3)
+    word = lambda: "".join(rng.choice(list("abcdefgh"), 6))
+    hexes = lambda n: "".join(rng.choice(list("0123456789abcdef"), n))
+    rows = []
+    for i in range(400):
+        kind = i % 5
+        text = [f"contact {word()}@{word()}.com or call phone +1 (555) 010-{1000 + i}", f"write mail to {word()} (at) {word()} (dot) org now", f'api token = "{hexes(40)}" {word()}', f"ratio: {word()}{word()}{word()} and time 10:20:30 {word()}", f"{word()} = {'x' * 20} {word()}"][kind]
+        rows.append((i, text))
+    got = {r["doc_id"]: r["spans"] for r in personal_data.detect(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    share = lambda kind, what: np.mean([what in got[i] for i in range(kind, 400, 5)])
+    assert share(1, "email") == 1 and share(2, "secret") == 1
+    assert share(3, ":") == 0 and share(4, "secret") == 0
+
+
+def test_masked_row_by_row(spark, docs, nothing):
+    rows = [(None, "a.b@c.de x"), (3, "mail a.b@c.de"), (3, "no data"), (3, "10.0.0.1, a@b.co"), (4, None), (5, "")]
+    df = spark.createDataFrame(rows, "doc_id long, text string").withColumns({"spans_": F.lit("s"), "base": F.lit(1)})
+    out = personal_data.masked(df)
+    assert out.columns == df.columns
+    assert sorted((r["text"] or "-") for r in out.collect()) == sorted(["<email> x", "mail <email>", "no data", "<ip>, <email>", "-", "-"])
+    assert personal_data.masked(docs).where("doc_id = 7").first()["text"] == "Mail me: <email> or <phone>, <ip>"
+    assert personal_data.masked(nothing).count() == 0
+
+
 def test_em_finds_the_good_labeler():
     rng = np.random.default_rng(0)
     truth = rng.random(4000) < 0.4
@@ -98,6 +195,61 @@ def test_language(spark, docs, nothing):
     assert all(r["held_out"] == (language.crc_of(i) % 3 == 1) for i, r in got.items() if i is not None)
 
 
+def test_language_by_hand(spark):
+    """Profiles and cosines from a plain loop over letters and n-grams; held-out accuracy on the given table."""
+    from tests.conftest import SF
+
+    docs = spark.read.parquet(f"{SF}/documents.parquet").select("doc_id", "text", "lang")
+    other = [(10**6 + 2 * i + (lang == "el"), t, lang) for i in range(30) for t, lang in (("быстрая коричневая лиса и ленивая собака " + "да " * i, "ru"), ("η γρήγορη καφέ αλεπού και ο τεμπέλης σκύλος " + "ναι " * i, "el"))]
+    docs = docs.unionByName(spark.createDataFrame(other, docs.schema))
+    rows = docs.collect()
+
+    def grams(text):
+        out, gap = [0], True
+        for ch in (text or "").lower():
+            letter = ch.isalpha() or unicodedata.category(ch)[0] == "M"
+            if letter:
+                out.append(ord(ch))
+            elif not gap:
+                out.append(0)
+            gap = not letter
+        if not gap:
+            out.append(0)
+        return collections.Counter(zip(out, out[1:], out[2:]))
+
+    signs = {}
+
+    def vector(counts):
+        total = np.zeros(language.DIMENSIONS)
+        for g, n in counts.items():
+            v = 1
+            for k, p in enumerate(g):
+                if p not in signs:
+                    signs[p] = language.random_signs(np.array([p]), language.DIMENSIONS, 7)[0].astype(float)
+                v = v * np.roll(signs[p], 2 - k)
+            total += n * v
+        return total
+
+    held = lambda i: zlib.crc32(str(i).encode()) % 3 == 1
+    sums = collections.defaultdict(lambda: np.zeros(language.DIMENSIONS))
+    own = {r["doc_id"]: vector(grams(r["text"])) for r in rows}
+    for r in rows:
+        if not held(r["doc_id"]) and r["lang"] is not None and r["text"] is not None:
+            sums[r["lang"]] += own[r["doc_id"]]
+    got = {r["doc_id"]: r for r in language.identify(docs).collect()}
+    for r in rows:
+        cos = {k: float(own[r["doc_id"]] @ v / np.linalg.norm(v) / (np.linalg.norm(own[r["doc_id"]]) or 1)) for k, v in sums.items()}
+        best = max(sorted(cos), key=cos.get)
+        if any(ch.isalpha() for ch in r["text"] or ""):
+            assert got[r["doc_id"]]["lang_pred"] == best and abs(got[r["doc_id"]]["score"] - max(0, cos[best])) < 1e-6
+        else:
+            assert got[r["doc_id"]]["lang_pred"] == "und"
+    told = [r for r in rows if held(r["doc_id"]) and r["lang"] and got[r["doc_id"]]["lang_pred"] != "und" and len(r["text"]) > 40]
+    right = [got[r["doc_id"]]["lang_pred"] == r["lang"] for r in told]
+    assert len(right) > 60 and np.mean(right) >= 0.98
+    assert {got[r["doc_id"]]["lang_pred"] for r in told} >= {"ru", "el"}
+
+
 def test_short_clean_documents_stay(spark):
     import corpus_pipeline
     from tests.conftest import SF
@@ -121,6 +273,12 @@ def test_chat_round_trip(spark):
     assert whole[1]["formatted"].count(chat.START) == 2
     assert "".join(s["text"] for s in whole[1]["segments"]) == whole[1]["formatted"]
     assert chat.chat_digest(df.where("false")).count() == 0
+    loss = {r["conv_id"]: r["loss"] for r in chat.read_loss(chat.format_chats(df)).collect()}
+    assert loss == {1: odd, 2: "", None: "", 3: "aa"}
+    wrong = chat.format_chats(df).withColumn("segments", F.transform("segments", lambda s: F.struct(s["text"].alias("text"), (~s["loss"]).alias("loss"))))
+    assert {r["loss"] for r in chat.read_loss(wrong).where("conv_id = 3").collect()} != {"aa"}
+    with pytest.raises(Exception, match="make up"):
+        chat.read_loss(chat.format_chats(df).withColumn("formatted", F.lit("x"))).collect()
 
 
 def components_of(n, edges):
@@ -264,14 +422,71 @@ def test_plan_uses_everything_once():
         assert used == counts and sum(m for _, m in plan) <= 1.03 * -(-sum(n * c for n, c in counts.items()) // 1024)
 
 
+def test_complements_close_most_sequences():
+    rng = np.random.default_rng(2)
+    counts = dict(collections.Counter(rng.integers(1, 1025, 20_000).tolist()))
+    patterns, closed = packing.plans(counts)
+    full = sum(m for parts, m in patterns if sum(parts) == 1024 and len(parts) > 1)
+    assert sum(m for _, m in patterns) <= 1.003 * -(-sum(n * c for n, c in counts.items()) // 1024)
+    assert full >= closed >= 0.6 * sum(m for parts, m in patterns if parts != [1024])
+    assert packing.plans({700: 3, 324: 3, 500: 2, 300: 2, 224: 2, 400: 1, 200: 1, 174: 1, 250: 1})[1] == 6  # a length, a sum of two, a sum of three
+    assert packing.plans({}) == ([], 0) and packing.plans({1: 1}) == ([([1], 1)], 0)
+
+
+def extendible(keys, capacity):
+    """A plain extendible hash table: keys put in one by one, the directory doubled when a bucket with all its bits splits."""
+    depth, table = 0, [(0, [])]
+    for k in keys:
+        while True:
+            local, own = table[k & ((1 << depth) - 1)]
+            if len(own) < capacity:
+                own.append(k)
+                break
+            if local == depth:
+                table, depth = table + table, depth + 1
+            for bit in (0, 1):
+                half = (local + 1, [x for x in own if x >> local & 1 == bit])
+                for e in range(1 << depth):
+                    if table[e][1] is own and e >> local & 1 == bit:
+                        table[e] = half
+    return depth, table
+
+
+def test_directory_is_that_of_single_inserts(spark):
+    keys = [int(x) for x in np.random.default_rng(5).integers(-(2**63), 2**63 - 1, 700)]
+    depth, table = extendible(keys, 8)
+    df = spark.createDataFrame([(k,) for k in keys], "key long")
+    listed = {r["entry"]: r for r in exact.directory(df, 8).collect()}
+    assert depth > 5 and {r["depth"] for r in listed.values()} == {depth}
+    for e, (local, own) in enumerate(table):
+        if own:
+            assert listed[e]["local"] == local
+    dealt = collections.defaultdict(set)
+    for r in exact.with_bucket(df, spark.createDataFrame(list(listed.values()))).collect():
+        dealt[r["bucket"]].add(r["key"])
+    assert {frozenset(x) for x in dealt.values()} == {frozenset(own) for _, own in table if own}
+    assert exact.directory(df.where("false"), 8).count() == 0
+    # at the default capacity the directory doubles as well
+    many = spark.range(100_000).select(F.xxhash64("id").alias("key"))
+    assert exact.directory(many).agg(F.max("depth")).first()[0] >= 2
+
+
+def test_components_of_any_shape(spark):
+    """A path of 300, a star of 2,000 and random edges: the smallest node of each, whatever the rounds."""
+    rng = np.random.default_rng(6)
+    edges = [(i, i + 1) for i in range(300)] + [(5000, 5001 + i) for i in range(2000)] + [tuple(map(int, e)) for e in rng.integers(8000, 8400, (250, 2))] + [(5, 5)]
+    got = {r["node"]: r["component"] for r in components(spark.createDataFrame(edges, "a long, b long")).collect()}
+    want = components_of(8400, edges)
+    assert got == {n: want[n] for e in edges if e[0] != e[1] for n in e}
+    assert components(spark.createDataFrame([], "a long, b long")).count() == 0
+
+
 def test_exact(spark, docs, nothing):
     got = [(r["doc_id"], r["keep_id"], r["group_size"], r["kept"]) for r in exact.groups(docs, capacity=2).collect()]
     assert sorted(got, key=str) == sorted([(1, 1, 2, True), (2, 1, 2, False), (3, 3, 1, True), (4, 4, 2, True), (5, 4, 2, False), (6, 6, 1, True), (7, 7, 1, True), (8, 8, 1, True), (9, 9, 2, True), (9, 9, 2, True), (None, None, 1, True), (11, 11, 2, True), (12, 11, 2, False), (13, 13, 1, True)], key=str)
     kept = exact.dedupe(docs)
     assert kept.columns == docs.columns and sorted(r["doc_id"] or -1 for r in kept.collect()) == [-1, 1, 3, 4, 6, 7, 8, 9, 11, 13]
     assert exact.groups(nothing).count() == 0
-    depth, entry = exact.directory({0: 5, 1: 1, 2: 3, 3: 1}, capacity=5, deepest=2)
-    assert depth == 2 and entry[1] == entry[3] == (1, 1) and entry[0] == (2, 0)
 
 
 def test_mixing(spark, docs, nothing):
