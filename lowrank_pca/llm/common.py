@@ -89,7 +89,7 @@ def slices(sizes: np.ndarray, limit: int, rows: int = 1 << 30) -> Iterator[tuple
         a = b
 
 
-def text_chunks(column: pa.Array, limit: int = 1 << 20, rows: int = 1 << 30) -> Iterator[tuple[int, list[bytes]]]:
+def text_chunks(column: pa.Array, limit: int = 1 << 18, rows: int = 1 << 30) -> Iterator[tuple[int, list[bytes]]]:
     """(first row, UTF-8 texts) in pieces of bounded bytes and rows; null is empty."""
     import pyarrow.compute as pc
 

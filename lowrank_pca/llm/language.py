@@ -86,7 +86,7 @@ class Space:
             out = part if out is None else out * part
         return out.astype(np.float32)
 
-    def bundles(self, codes: np.ndarray, docs: np.ndarray, n: int, block: int = 4096) -> np.ndarray:
+    def bundles(self, codes: np.ndarray, docs: np.ndarray, n: int, block: int = 2048) -> np.ndarray:
         """The sums of the n-gram vectors of ``n`` texts; exact while a text has under 2**24 n-grams, then float64."""
         out = np.zeros((n, self.dimensions))
         known, place = np.unique(codes, return_inverse=True)
@@ -166,7 +166,7 @@ def predict(docs: DataFrame, profiles: dict[str, np.ndarray], *, carry: tuple[st
         sp, (known, units) = space(dimensions, gram), shared.value
         for batch in batches:
             lang, value, weight = [], [], []
-            for _, texts in text_chunks(batch.column(batch.num_columns - 1)):
+            for _, texts in text_chunks(batch.column(batch.num_columns - 1), rows=ROWS):
                 codes, doc, has = sp.grams([t.decode() for t in texts])
                 whole = sp.bundles(codes, doc, len(texts))
                 norms = np.linalg.norm(whole, axis=1)

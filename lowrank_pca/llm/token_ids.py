@@ -31,7 +31,7 @@ class IdEncoder:
     with other characters or with added tokens, and files of another kind, go to the library whole.
     """
 
-    def __init__(self, path: str, end: int | None = None, words: int = 400_000):
+    def __init__(self, path: str, end: int | None = None, words: int = 150_000):
         import os
 
         os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")
