@@ -1,4 +1,5 @@
-"""Blocks of rows as arrays: compressed sparse rows or dense, cut by non-zeros so that memory is bounded."""
+"""Blocks of rows as arrays: compressed sparse rows or dense, cut by non-zeros so that memory is bounded; kernels that
+make rows dense ask for blocks that are cut by rows x columns too."""
 
 from __future__ import annotations
 
@@ -8,12 +9,14 @@ from dataclasses import dataclass
 import numpy as np
 import pyarrow as pa
 
-LIMIT = 200_000
+LIMIT = 50_000
+#: Numbers of a dense array that a kernel makes of a block.
+DENSE = 1 << 21
 
 
 @dataclass
 class Block:
-    """Some rows of Y. Sparse: row, idx, val of every non-zero; dense: the matrix itself."""
+    """Some rows of Y. Sparse: row, idx, val of every non-zero (no val: every value is 1); dense: the matrix itself."""
 
     ids: np.ndarray
     D: int
@@ -33,9 +36,30 @@ class Block:
         out = np.zeros((self.n, b.shape[1]))
         if len(self.row):
             starts = np.flatnonzero(np.diff(self.row, prepend=-1))
-            out[self.row[starts]] = np.add.reduceat(b[self.idx] * self.val[:, None], starts, axis=0)
+            out[self.row[starts]] = np.add.reduceat(self._scaled(b[self.idx], slice(None)), starts, axis=0)
         return out
 
+    def _scaled(self, rows: np.ndarray, at) -> np.ndarray:
+        return rows if self.val is None else rows * self.val[at][:, None]
+
+    def values(self) -> np.ndarray:
+        return np.ones(len(self.idx)) if self.val is None else self.val
+
+    def squares(self) -> np.ndarray:
+        """Squared length of every row."""
+        return (self.full**2).sum(1) if self.full is not None else np.bincount(self.row, self.values() ** 2, self.n)
+
+    def gram(self, out: np.ndarray) -> None:
+        """Adds Y'Y to ``out``: for sparse rows their z x z products, not D x D."""
+        if self.full is not None:
+            out += self.full.T @ self.full
+            return
+        ends = np.searchsorted(self.row, np.arange(self.n + 1))
+        for a, b in zip(ends[:-1], ends[1:]):
+            if b > a:
+                at = self.idx[a:b]
+                out[at[:, None], at] += 1.0 if self.val is None else np.outer(self.val[a:b], self.val[a:b])
+
     def t_times(self, z: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """The touched columns of Y' * z and their rows."""
         if self.full is not None:
@@ -45,35 +69,37 @@ class Block:
         order = np.argsort(self.idx, kind="stable")
         cols = self.idx[order]
         starts = np.flatnonzero(np.diff(cols, prepend=-1))
-        return cols[starts], np.add.reduceat(z[self.row[order]] * self.val[order][:, None], starts, axis=0)
+        return cols[starts], np.add.reduceat(self._scaled(z[self.row[order]], order), starts, axis=0)
 
     def dense(self) -> np.ndarray:
         if self.full is not None:
             return self.full
         out = np.zeros((self.n, self.D))
-        np.add.at(out, (self.row, self.idx), self.val)
+        out[self.row, self.idx] = self.values()
         return out
 
     def energy(self, mu: np.ndarray) -> float:
         """Sum of squares of Y - mu: the means' energy for every row, corrected at the non-zeros."""
         if self.full is not None:
             return float(((self.full - mu) ** 2).sum())
-        return float(self.n * (mu @ mu) + (self.val * (self.val - 2 * mu[self.idx])).sum())
+        val = self.values()
+        return float(self.n * (mu @ mu) + (val * (val - 2 * mu[self.idx])).sum())
 
 
-def blocks(batch: pa.RecordBatch, layout: str, D: int, limit: int = LIMIT) -> Iterator[Block]:
-    """The rows of a batch (row_id, then idx and val, or vec) in blocks of at most ``limit`` cells, or of one row."""
+def blocks(batch: pa.RecordBatch, layout: str, D: int, limit: int = LIMIT, dense: bool = False) -> Iterator[Block]:
+    """The rows of a batch (row_id, then idx and val, or vec) in blocks of at most ``limit`` cells, or of one row.
+    dense: the kernel makes arrays of rows x D numbers, so blocks have at most DENSE of them too."""
     ids, cells = batch.column(0).to_numpy(zero_copy_only=False), batch.column(1)
     ends = cells.offsets.to_numpy() - cells.offsets.to_numpy()[0]
     flat = cells.flatten().to_numpy(zero_copy_only=False)
     val = batch.column(2).flatten().to_numpy(zero_copy_only=False) if layout == "sparse" else None
-    a, n = 0, len(ids)
+    a, n, rows = 0, len(ids), max(1, DENSE // D) if dense else len(ids)
     while a < n:
-        b = max(a + 1, int(np.searchsorted(ends, ends[a] + limit, side="right")) - 1)
+        b = min(max(a + 1, int(np.searchsorted(ends, ends[a] + limit, side="right")) - 1), a + rows)
         s = slice(ends[a], ends[b])
         if layout == "dense":
             yield Block(ids[a:b], D, full=flat[s].reshape(b - a, D).astype(float))
         else:
             row = np.repeat(np.arange(b - a), np.diff(ends[a : b + 1]))
-            yield Block(ids[a:b], D, row=row, idx=flat[s], val=val[s] if val is not None else np.ones(s.stop - s.start))
+            yield Block(ids[a:b], D, row=row, idx=flat[s], val=val[s] if val is not None else None)
         a = b

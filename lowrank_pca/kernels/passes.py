@@ -17,7 +17,7 @@ from pyspark.sql import DataFrame
 from ..matrix.layouts import Mat
 from .blocks import Block, blocks
 
-SCHEMA = "kind string, block int, salt int, cols array<int>, vals array<double>, width int, bytes_out long"
+SCHEMA = "kind string, block int, salt int, cols array<int>, vals array<double>, width int, bytes_out long, parts int"
 COLUMNS = 4096
 
 
@@ -66,47 +66,60 @@ def _rows(kind: str, value: np.ndarray, salt: int, touched: np.ndarray | None, e
             if len(own) * 3 < len(part):
                 cols, part = own.astype(np.int32), part[own]
         size = part.size * 8 + (0 if cols is None else cols.size * 4)
-        yield kind, block, salt, cols, np.ascontiguousarray(part).ravel(), value.shape[1], size
+        yield kind, block, salt, cols, np.ascontiguousarray(part).ravel(), value.shape[1], size, 1
 
 
 def _batch(rows: list) -> pa.RecordBatch:
-    kinds = [pa.string(), pa.int32(), pa.int32(), pa.list_(pa.int32()), pa.list_(pa.float64()), pa.int32(), pa.int64()]
+    kinds = [pa.string(), pa.int32(), pa.int32(), pa.list_(pa.int32()), pa.list_(pa.float64()), pa.int32(), pa.int64(), pa.int32()]
     return pa.RecordBatch.from_arrays([pa.array([r[c] for r in rows], k) for c, k in enumerate(kinds)], [x.split()[0] for x in SCHEMA.split(", ")])
 
 
-def _summed(partials: DataFrame, keys: list[str], heights: dict[str, int]) -> DataFrame:
+def _partials(batch: pa.RecordBatch):
+    """(kind, block, salt, cols, vals, width, bytes, parts) of every row; the arrays are views of Arrow's buffers."""
+    kind, block, salt, width, size, parts = (batch.column(c).to_pylist() for c in (0, 1, 2, 5, 6, 7))
+    cols, vals = batch.column(3), batch.column(4)
+    at, ends = cols.offsets.to_numpy(), vals.offsets.to_numpy()
+    flat_cols, flat = cols.values.to_numpy(zero_copy_only=False), vals.values.to_numpy(zero_copy_only=False)
+    known = cols.is_valid().to_numpy(zero_copy_only=False)
+    for i in range(batch.num_rows):
+        own = flat_cols[at[i] : at[i + 1]] if known[i] else None
+        yield kind[i], block[i], salt[i], own, flat[ends[i] : ends[i + 1]].reshape(-1, width[i]), width[i], size[i], parts[i]
+
+
+def _summed(partials: DataFrame, by_salt: bool, heights: dict[str, int]) -> DataFrame:
+    keys = ["kind", "block", "salt"] if by_salt else ["kind", "block"]
+
     def run(batches):
-        key, total, meta = None, None, None
+        key, total, meta = None, None, [0, 0]
 
         def done():
-            kind, block, salt, width, size = meta
-            return _batch([(kind, block, salt, None, total.ravel(), width, size)])
+            kind, block, salt = (*key, 0)[:3]
+            return _batch([(kind, block, salt, None, total.ravel(), total.shape[1], *meta)])
 
         for batch in batches:
-            for r in batch.to_pylist():
-                k = tuple(r[x] for x in keys)
+            for kind, block, salt, cols, v, width, size, parts in _partials(batch):
+                k = (kind, block, salt)[: len(keys)]
                 if k != key:
                     if key is not None:
                         yield done()
-                    height = min(COLUMNS, heights[r["kind"]] - r["block"] * COLUMNS)
-                    key, total, meta = k, np.zeros((height, r["width"])), (r["kind"], r["block"], r["salt"], r["width"], 0)
-                v = np.array(r["vals"]).reshape(-1, r["width"])
-                if r["cols"] is None:
+                    key, total, meta = k, np.zeros((min(COLUMNS, heights[kind] - block * COLUMNS), width)), [0, 0]
+                if cols is None:
                     total += v
                 else:
-                    total[r["cols"]] += v
-                meta = (*meta[:4], meta[4] + r["bytes_out"])
+                    total[cols] += v
+                meta = [meta[0] + size, meta[1] + parts]
         if key is not None:
             yield done()
 
     return partials.repartition(*keys).sortWithinPartitions(*keys).mapInArrow(run, SCHEMA)
 
 
-def sum_pass(mat: Mat, step: Callable[[Block, Sums], None], heights: dict[str, int], *, job: str = "pass", meter: Meter | None = None, merge: str = "keyed", emit: str = "touched", fan_in: int = 64, sent: int = 0) -> dict[str, np.ndarray]:
+def sum_pass(mat: Mat, step: Callable[[Block, Sums], None], heights: dict[str, int], *, job: str = "pass", meter: Meter | None = None, merge: str = "keyed", emit: str = "touched", fan_in: int = 64, sent: int = 0, dense: bool = False) -> dict[str, np.ndarray]:
     """Runs ``step`` on every block and returns the sums of what it added. heights: rows of every summed array.
 
-    merge="keyed" sums partial rows on the cluster (two levels beyond ``fan_in`` partitions); "driver" reads them
-    all, for few partitions only. sent: bytes of the operands that the step's closure broadcasts, for the meter.
+    merge="keyed" sums partial rows on the cluster, in two levels unless an earlier pass over the same rows has met
+    ``fan_in`` tasks at most; "driver" reads them all, for few partitions only. sent: bytes of the operands that the
+    step's closure broadcasts, for the meter. dense: the step makes blocks dense.
     """
     layout, D = mat.layout, mat.D
 
@@ -116,7 +129,7 @@ def sum_pass(mat: Mat, step: Callable[[Block, Sums], None], heights: dict[str, i
         sums = Sums()
         for batch in batches:
             if batch.num_rows:
-                for b in blocks(batch, layout, D):
+                for b in blocks(batch, layout, D, dense=dense):
                     step(b, sums)
         salt = TaskContext.get().partitionId() % fan_in
         rows = [r for name, v in sums.arrays.items() for r in _rows(name, v, salt, sums.touched.get(name), emit)]
@@ -126,34 +139,37 @@ def sum_pass(mat: Mat, step: Callable[[Block, Sums], None], heights: dict[str, i
     began = time.perf_counter()
     partials = mat.df.mapInArrow(run, SCHEMA)
     if merge == "keyed":
-        if mat.df.rdd.getNumPartitions() > fan_in:
-            partials = _summed(partials, ["kind", "block", "salt"], heights)
-        partials = _summed(partials, ["kind", "block"], heights)
+        if getattr(mat.df, "tasks_met", fan_in + 1) > fan_in:
+            partials = _summed(partials, True, heights)
+        partials = _summed(partials, False, heights)
     out: dict[str, np.ndarray] = {}
-    emitted = 0
-    for r in partials.toArrow().to_pylist():
-        whole = out.setdefault(r["kind"], np.zeros((heights[r["kind"]], r["width"])))
-        v = np.array(r["vals"]).reshape(-1, r["width"])
-        at = r["block"] * COLUMNS
-        if r["cols"] is None:
-            whole[at : at + len(v)] += v
-        else:
-            whole[at + np.array(r["cols"])] += v
-        emitted += r["bytes_out"]
+    emitted, met = 0, 0
+    for batch in partials.toArrow().to_batches():
+        for kind, block, _, cols, v, width, size, parts in _partials(batch):
+            whole = out.setdefault(kind, np.zeros((heights[kind], width)))
+            at = block * COLUMNS
+            if cols is None:
+                whole[at : at + len(v)] += v
+            else:
+                whole[at + cols] += v
+            emitted, met = emitted + size, max(met, parts)
+    if merge == "keyed":
+        mat.df.tasks_met = met
     if meter is not None:
         meter.add(job, bytes_task=emitted, bytes_broadcast=sent, seconds=time.perf_counter() - began)
     return out
 
 
-def row_pass(mat: Mat, answer: Callable[[Block], dict[str, np.ndarray]], schema: str) -> DataFrame:
-    """One output row per row of the matrix; ``answer`` gives the columns after row_id (2-d arrays become lists)."""
+def row_pass(mat: Mat, answer: Callable[[Block], dict[str, np.ndarray]], schema: str, dense: bool = False) -> DataFrame:
+    """One output row per row of the matrix; ``answer`` gives the columns after row_id (2-d arrays become lists).
+    dense: the answer holds rows x D numbers."""
     layout, D = mat.layout, mat.D
     names = [c.split()[0] for c in schema.split(", ")]
 
     def run(batches):
         for batch in batches:
             if batch.num_rows:
-                for b in blocks(batch, layout, D):
+                for b in blocks(batch, layout, D, dense=dense):
                     got = answer(b)
                     cols = [pa.array(b.ids)]
                     for name in names[1:]:

@@ -27,6 +27,20 @@ class Mat:
         """Kept in memory and on disk; at sizes beyond the cluster's memory, scan Parquet again instead."""
         return replace(self, df=self.df.persist(StorageLevel.MEMORY_AND_DISK))
 
+    def with_rows(self, ids: DataFrame) -> Mat:
+        """Names every row: the row_ids of ``ids`` that have no non-zeros come in as empty rows."""
+        own = ids.select("row_id").join(self.df, "row_id", "left")
+        empty = {"idx": F.array().cast("array<int>"), "val": F.array().cast("array<double>")}
+        return replace(self, df=own.select("row_id", *[F.coalesce(c, empty[c]).alias(c) for c in self.df.columns if c != "row_id"]))
+
+    def columns_below(self, k: int) -> Mat:
+        """The first ``k`` columns; rows that lose all their non-zeros stay in N."""
+        if self.layout == "dense":
+            return replace(self, df=self.df.select("row_id", F.slice("vec", 1, k).alias("vec")), D=k)
+        keep = F.size(F.filter("idx", lambda j: j < k))  # idx ascends
+        cut = [F.slice(c, F.lit(1), keep).alias(c) for c in self.df.columns if c != "row_id"]
+        return replace(self, df=self.df.select("row_id", *cut), D=k)
+
     def sampled(self, fraction: float, seed: int = 0) -> Mat:
         """Rows whose hash is below ``fraction``: the same rows in every run, nested for growing fractions."""
         own = self.df.where(hash_below("row_id", fraction, seed))

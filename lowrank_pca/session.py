@@ -39,4 +39,33 @@ def written(df):
     """``df`` as a table in the shared folder, read back: cuts the lineage."""
     path = scratch(df.sparkSession)
     df.write.parquet(path)
-    return df.sparkSession.read.schema(df.schema).parquet(path)
+    out = df.sparkSession.read.schema(df.schema).parquet(path)
+    out.written_at = path
+    return out
+
+
+def released(*frames) -> None:
+    """Gives up what ``persist`` or ``written`` keeps of frames that nothing reads any more."""
+    for df in frames:
+        if df.is_cached:
+            df.unpersist()
+    dropped(*frames)
+
+
+def _at(spark: SparkSession, path: str):
+    where = spark._jvm.org.apache.hadoop.fs.Path(path)
+    return where, where.getFileSystem(spark._jsc.hadoopConfiguration())
+
+
+def size_of(df) -> int:
+    """Bytes of the files of a ``written`` table."""
+    where, fs = _at(df.sparkSession, df.written_at)
+    return fs.getContentSummary(where).getLength()
+
+
+def dropped(*frames) -> None:
+    """Deletes ``written`` tables that nothing reads any more; other frames are left alone."""
+    for df in frames:
+        if path := getattr(df, "written_at", None):
+            where, fs = _at(df.sparkSession, path)
+            fs.delete(where, True)
