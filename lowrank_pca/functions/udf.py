@@ -71,29 +71,53 @@ class MatrixRows:
 
 
 class PrincipalComponents:
-    """Components of a small table of dense rows (vec); a partition is held in memory, so for small input only."""
+    """Components of dense rows (vec) of few columns. A partition holds their D x D sums, never its rows; a table of
+    many partitions is better served by ``baselines.cov_eig_fit``."""
+
+    HOLD = 4096
 
     def __init__(self):
-        self.rows = []
+        self.rows, self.n, self.shift, self.sum, self.gram = [], 0, None, 0.0, 0.0
+
+    def _put(self):
+        y = np.array(self.rows, float)
+        self.shift = y.mean(0) if self.shift is None else self.shift
+        y = y - self.shift
+        self.n, self.sum, self.gram, self.rows = self.n + len(y), self.sum + y.sum(0), self.gram + y.T @ y, []
 
     def eval(self, row, d: int):
         self.rows.append(row["vec"])
         self.d = d
+        if len(self.rows) >= self.HOLD:
+            self._put()
 
     def terminate(self):
-        if not self.rows:
+        if self.rows:
+            self._put()
+        if not self.n:
             return
-        y = np.array(self.rows, float)
-        y = y - y.mean(0)
-        _, s, vt = np.linalg.svd(y, full_matrices=False)
-        for k in range(min(self.d, len(s))):
-            v = vt[k] * (-1 if vt[k][np.abs(vt[k]).argmax()] < 0 else 1)
-            yield k, float(s[k] ** 2 / max(len(y) - 1, 1)), v.tolist()
+        cov = (self.gram - np.outer(self.sum, self.sum) / self.n) / max(self.n - 1, 1)
+        lam, V = np.linalg.eigh(cov)
+        for k in range(min(self.d, len(lam), self.n)):
+            v = V[:, -1 - k]
+            yield k, float(max(lam[-1 - k], 0.0)), (v * (-1 if v[np.abs(v).argmax()] < 0 else 1)).tolist()
+
+
+class ExplainedVariance:
+    """A fit's variances to rows: component, variance, its share of the total and the shares so far."""
+
+    def eval(self, variances: list, total: float):
+        so_far = 0.0
+        for k, v in enumerate(variances or []):
+            so_far += v
+            yield k, v, v / total if total else 0.0, so_far / total if total else 0.0
 
 
 def register(spark: SparkSession) -> None:
-    """``matrix_rows`` and ``principal_components`` as SQL table functions."""
+    """``matrix_rows``, ``principal_components`` and ``explained_variance`` as SQL table functions."""
     triples = StructType([StructField("row_id", LongType()), StructField("col_id", IntegerType()), StructField("v", DoubleType())])
     comps = StructType([StructField("component", IntegerType()), StructField("variance", DoubleType()), StructField("loading", ArrayType(DoubleType()))])
+    shares = StructType([StructField("component", IntegerType()), *[StructField(n, DoubleType()) for n in ("variance", "ratio", "cumulative")]])
+    spark.udtf.register("explained_variance", F.udtf(ExplainedVariance, returnType=shares))
     spark.udtf.register("matrix_rows", F.udtf(MatrixRows, returnType=triples))
     spark.udtf.register("principal_components", F.udtf(PrincipalComponents, returnType=comps))

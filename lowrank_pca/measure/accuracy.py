@@ -13,9 +13,11 @@ from ..models.score import parts
 
 
 def recon_error(mat: Mat, model: Model, *, norm: str = "entry", sample: float | None = None, rel: bool = True, basis: str = "pinv", add_mean: bool = True, seed: int = 0) -> float:
-    """1-norm of Y less its reconstruction, row by row, nothing stored. norm: "entry" (sum of absolute values),
+    """1-norm of Y less its reconstruction, row by row, nothing stored; rows without non-zeros count like all others. norm: "entry" (sum of absolute values),
     "induced" (largest column sum) or "fro" (squared). rel divides by the same norm of the rows themselves."""
     own = mat.sampled(sample, seed) if sample is not None else mat
+    # rows without non-zeros aren't there to be met or drawn; of a sample their share is expected
+    absent = mat.N - own.N if sample is None else (mat.N - mat.df.count()) * sample
     A, W, mu = parts(model, basis, add_mean)
     shared = mat.df.sparkSession.sparkContext.broadcast((A, W, mu, mu @ A))
 
@@ -26,7 +28,15 @@ def recon_error(mat: Mat, model: Model, *, norm: str = "entry", sample: float |
         both = np.stack([np.abs(gap).sum(0), np.abs(y).sum(0), (gap**2).sum(0), (y**2).sum(0)], axis=1)
         s.add("c", both, np.arange(len(both)), both.shape)
 
-    c = sum_pass(own, step, {"c": mat.D})["c"]
+        s.add("rows", b.n)
+
+    got = sum_pass(own, step, {"c": mat.D, "rows": 1}, dense=True)
+    c = got.get("c", np.zeros((mat.D, 4)))
+    if sample is None:
+        absent -= (float(got["rows"][0, 0]) if "rows" in got else 0) - own.N
+    nothing = W @ (mu @ A) - mu  # what a row of zeros is off by
+    c[:, 0] += absent * np.abs(nothing)
+    c[:, 2] += absent * nothing**2
     top, base = {"entry": (c[:, 0].sum(), c[:, 1].sum()), "induced": (c[:, 0].max(), c[:, 1].max()), "fro": (c[:, 2].sum(), c[:, 3].sum())}[norm]
     return float(top / base) if rel else float(top)
 
@@ -39,7 +49,10 @@ def ideal_error(mat: Mat, d: int, *, exact: bool = True, iters: int = 100, **how
     return recon_error(mat, fit, **how)
 
 
-def percent_of_ideal(error: float, ideal: float) -> float:
+def percent_of_ideal(error: float, ideal: float, kind: str = "error") -> float:
+    """kind "error": the ideal error over the error; "accuracy": 1 less the error over 1 less the ideal error."""
+    if kind == "accuracy":
+        return 100 * (1 - error) / (1 - ideal) if ideal != 1 else 100.0
     return 100 * ideal / error if error else 100.0
 
 
@@ -58,18 +71,6 @@ def accuracy_trace(mat: Mat, d: int, fit=None, *, max_iter: int = 10, norm: str
     return (fit or em.lean_em_fit)(mat, d, stop=StopRule(max_iter, target_pct=target_pct), watch=watch, **how).trace
 
 
-def rival_trace(mat: Mat, d: int, *, rounds: int = 3, norm: str = "entry", ideal: float, **how) -> list[dict]:
-    """The same for randomized SVD with 0, 1, 2, ... repeated sketches."""
-    from ..models import baselines
-
-    out = []
-    for power in range(rounds):
-        began = time.perf_counter()
-        e = recon_error(mat, baselines.rsvd_pca_fit(mat, d, power_iters=power, **how), norm=norm)
-        out.append({"iter": power + 1, "err": e, "pct_ideal": percent_of_ideal(e, ideal), "since_start": time.perf_counter() - began})
-    return out
-
-
 def time_to_target(trace: list[dict], target_pct: float = 95) -> float | None:
     return next((t["since_start"] for t in trace if t["pct_ideal"] >= target_pct), None)
 

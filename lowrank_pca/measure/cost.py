@@ -4,8 +4,6 @@ from __future__ import annotations
 
 import os
 import threading
-import time
-from contextlib import contextmanager
 
 METHODS = ("covariance", "bidiagonal_svd", "lanczos_svd", "randomized_svd", "lean_em")
 
@@ -33,15 +31,11 @@ def ratio(a: float, b: float) -> float:
     return a / b if b else float("inf")
 
 
-@contextmanager
-def job_timer(spark, name: str, into: dict[str, float]):
-    spark.sparkContext.setJobGroup(name, name)
-    began = time.perf_counter()
-    try:
-        yield
-    finally:
-        into[name] = into.get(name, 0.0) + time.perf_counter() - began
-        spark.sparkContext.setJobGroup("", "")
+def shuffled(spark) -> int:
+    """Bytes that the stages of this application have written to shuffles so far."""
+    gateway = spark.sparkContext._gateway
+    stages = spark.sparkContext._jsc.sc().statusStore().stageList(None, False, False, gateway.new_array(gateway.jvm.double, 0), gateway.jvm.java.util.ArrayList())
+    return sum(stages.apply(i).shuffleWriteBytes() for i in range(stages.size()))
 
 
 class DriverMemoryProbe:

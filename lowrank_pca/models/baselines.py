@@ -6,6 +6,7 @@ import numpy as np
 
 from ..kernels.passes import Meter, row_pass, sum_pass
 from ..matrix.layouts import Mat
+from ..session import released, written
 from .core import Model, check_d, finished
 from .em import energy_pass, mean_pass, moment_pass
 
@@ -36,24 +37,29 @@ def cov_eig_fit(mat: Mat, d: int, *, max_D: int = 6000, driver_bytes: int = 1 <<
     mu = mean_pass(mat, meter)
 
     def step(b, s):
-        y = b.dense()
-        s.add("gram", y.T @ y)
+        if "gram" not in s.arrays:
+            s.add("gram", np.zeros((D, D)))
+        b.gram(s.arrays["gram"])
 
-    gram = sum_pass(mat, step, {"gram": D}, job="covariance", meter=meter)["gram"]
+    gram = sum_pass(mat, step, {"gram": D}, job="covariance", meter=meter, dense=mat.layout == "dense").get("gram", np.zeros((D, D)))
     C = (gram - mat.N * np.outer(mu, mu)) / (mat.N - 1)
     lam, V = np.linalg.eigh(C)
     return _model(V[:, ::-1][:, :d], np.maximum(lam[::-1][:d], 0), mu, mat, float(np.trace(C)) * (mat.N - 1))
 
 
-def cov_eig_builtin(mat: Mat, d: int, *, max_D: int = BUILTIN_COLUMNS) -> Model:
-    """Spark's own PCA; variances from its explained ratios and the total variance."""
-    if mat.D > min(max_D, BUILTIN_COLUMNS):
+def cov_eig_builtin(mat: Mat, d: int, *, max_D: int = BUILTIN_COLUMNS, driver_bytes: int = 1 << 31) -> Model:
+    """Spark's own PCA; variances from its explained ratios and the total variance. Its covariance is on the driver, so
+    the same widths are refused as by ``cov_eig_fit``."""
+    if mat.D > min(max_D, BUILTIN_COLUMNS) or 8 * mat.D * mat.D * 3 > driver_bytes:
         raise TooWide(f"{mat.D} columns")
     from pyspark.ml.feature import PCA
     from pyspark.ml.functions import array_to_vector
     from pyspark.sql import functions as F
 
     rows = mat.df.select(array_to_vector(F.col("vec")).alias("v")) if mat.layout == "dense" else _vectors(mat)
+    absent = mat.N - mat.df.count()
+    if absent > 0:  # Spark's counts the rows it is given
+        rows = rows.unionByName(_vectors(Mat(mat.df.sparkSession.range(absent).select(F.array().cast("array<int>").alias("idx")), absent, mat.D, "binary")))
     fit = PCA(k=d, inputCol="v", outputCol="o").fit(rows)
     mu = mean_pass(mat)
     E0 = energy_pass(mat, mu)
@@ -69,16 +75,16 @@ def _vectors(mat: Mat):
     return mat.df.select(make("idx", "val" if mat.layout == "sparse" else F.transform("idx", lambda _: F.lit(1.0))).alias("v"))
 
 
-def gram_eig_fit(mat: Mat, d: int, *, max_N: int = 4000, block: int = 4096) -> Model:
+def gram_eig_fit(mat: Mat, d: int, *, max_N: int = 4000, block: int = 4096, driver_bytes: int = 1 << 32) -> Model:
     """The row side for N much below D: eigenvectors of Yc Yc' (N x N), mapped back by one more pass.
 
     Rows that are not there are rows of zeros; the N x N Gram matrix is summed over blocks of columns.
     """
-    if mat.N > max_N:
-        raise TooWide(f"{mat.N} rows")
+    if mat.N > max_N or 8 * mat.N * mat.D * 3 > driver_bytes:
+        raise TooWide(f"{mat.N} rows of {mat.D} columns")
     check_d(d, mat.N, mat.D)
     mu = mean_pass(mat)
-    rows = row_pass(mat, lambda b: {"y": b.dense()}, "row_id long, y array<double>").orderBy("row_id").toArrow()
+    rows = row_pass(mat, lambda b: {"y": b.dense()}, "row_id long, y array<double>", dense=True).orderBy("row_id").toArrow()
     Y = np.zeros((mat.N, mat.D))
     if rows.num_rows:
         Y[: rows.num_rows] = np.concatenate([c.flatten().to_numpy(zero_copy_only=False) for c in rows["y"].chunks]).reshape(rows.num_rows, mat.D)
@@ -95,6 +101,13 @@ def tall_r(mat: Mat, mu: np.ndarray) -> np.ndarray:
     import pyarrow as pa
 
     layout, D = mat.layout, mat.D
+    shared = mat.df.sparkSession.sparkContext.broadcast(mu)
+
+    def rs(batch):
+        vals = batch.column(1)
+        ends, flat = vals.offsets.to_numpy(), vals.values.to_numpy(zero_copy_only=False)
+        for n, a, b in zip(batch.column(0).to_pylist(), ends[:-1], ends[1:]):
+            yield n, flat[a:b].reshape(-1, D)
 
     def first(batches):
         from ..kernels.blocks import blocks
@@ -102,25 +115,24 @@ def tall_r(mat: Mat, mu: np.ndarray) -> np.ndarray:
         R, n = np.zeros((0, D)), 0
         for batch in batches:
             if batch.num_rows:
-                for b in blocks(batch, layout, D):
-                    R, n = np.linalg.qr(np.vstack([R, b.dense() - mu]), mode="r"), n + b.n
+                for b in blocks(batch, layout, D, dense=True):
+                    R, n = np.linalg.qr(np.vstack([R, b.dense() - shared.value]), mode="r"), n + b.n
         yield pa.RecordBatch.from_arrays([pa.array([n], pa.int64()), pa.array([R.ravel()], pa.list_(pa.float64()))], ["n", "r"])
 
     def merge(batches):
         R, n = np.zeros((0, D)), 0
         for batch in batches:
-            for m, r in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist()):
-                R, n = np.linalg.qr(np.vstack([R, np.array(r).reshape(-1, D)]), mode="r"), n + m
+            for m, r in rs(batch):
+                R, n = np.linalg.qr(np.vstack([R, r]), mode="r"), n + m
         yield pa.RecordBatch.from_arrays([pa.array([n], pa.int64()), pa.array([R.ravel()], pa.list_(pa.float64()))], ["n", "r"])
 
     level = mat.df.mapInArrow(first, "n long, r array<double>")
-    parts = mat.df.rdd.getNumPartitions()
-    while parts > 8:
-        parts = -(-parts // 8)
-        level = level.coalesce(parts).mapInArrow(merge, "n long, r array<double>")
+    for parts in (64, 8):  # small numbers of small squares, however many tasks made them
+        level = level.repartition(parts).mapInArrow(merge, "n long, r array<double>")
     R, n = np.zeros((0, D)), 0
-    for r in level.collect():
-        R, n = np.linalg.qr(np.vstack([R, np.array(r["r"]).reshape(-1, D)]), mode="r"), n + r["n"]
+    for batch in level.toArrow().to_batches():
+        for m, r in rs(batch):
+            R, n = np.linalg.qr(np.vstack([R, r]), mode="r"), n + m
     if n < mat.N:
         R = np.linalg.qr(np.vstack([R, np.sqrt(mat.N - n) * mu[None, :]]), mode="r")
     return R
@@ -148,7 +160,7 @@ def bidiagonal(A: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     return np.triu(np.tril(A, 1)), V
 
 
-def qr_bidiag_svd_fit(mat: Mat, d: int, *, qr_first: bool = True, max_D: int = 3000) -> Model:
+def qr_bidiag_svd_fit(mat: Mat, d: int, *, qr_first: bool = True, max_D: int = 3000, max_N: int = 20_000) -> Model:
     """Dense SVD in three steps: tall QR on the cluster, bidiagonal form and its SVD on the driver.
 
     qr_first=False reduces the whole centred matrix at once, for few rows.
@@ -156,11 +168,13 @@ def qr_bidiag_svd_fit(mat: Mat, d: int, *, qr_first: bool = True, max_D: int = 3
     check_d(d, mat.N, mat.D)
     if mat.D > max_D:
         raise TooWide(f"{mat.D} columns")
+    if not qr_first and mat.N > max_N:
+        raise TooWide(f"{mat.N} rows for the driver")
     mu = mean_pass(mat)
     if qr_first:
         A = tall_r(mat, mu)
     else:
-        rows = row_pass(mat, lambda b: {"y": b.dense()}, "row_id long, y array<double>").toArrow()
+        rows = row_pass(mat, lambda b: {"y": b.dense()}, "row_id long, y array<double>", dense=True).toArrow()
         A = np.zeros((mat.N, mat.D)) - mu
         A[: rows.num_rows] += np.concatenate([c.flatten().to_numpy(zero_copy_only=False) for c in rows["y"].chunks]).reshape(rows.num_rows, mat.D)
     B, V = bidiagonal(A)
@@ -233,16 +247,16 @@ def rsvd_fit(mat: Mat, d: int, *, oversample: int = 10, power_iters: int = 0, se
     def back(A):
         """Yc'(Yc A): the rival's transposed product."""
         if store_q is not None:
-            stored = store_q(row_pass(mat, lambda b: {"z": b.times(A) - mu @ A}, "row_id long, z array<double>"))
-            if meter is not None:
-                meter.add("basis", bytes_task=mat.N * A.shape[1] * 8, bytes_stored=mat.N * A.shape[1] * 8)
-            from .em_variants import _joined_cross
+            from .em_variants import _joined_cross, stored_latents
+
+            stored = stored_latents(mat, A, mu @ A, store_q, meter)
 
             both = Mat(mat.df.join(stored, "row_id"), mat.N, D, mat.layout)
             total = _joined_cross(both, D, A.shape[1], meter or Meter())
             from pyspark.sql import functions as F
 
             zs = np.array(stored.agg(*[F.sum(F.get("z", F.lit(k))) for k in range(A.shape[1])], F.count("*")).first(), float)
+            released(stored)
             return total - np.outer(mu, zs[:-1] - (mat.N - zs[-1]) * (mu @ A))
         m = moment_pass(mat, A, mu @ A, meter=meter)
         return m["gyz"] - np.outer(mu, m["zsum"])
@@ -261,5 +275,5 @@ def rsvd_fit(mat: Mat, d: int, *, oversample: int = 10, power_iters: int = 0, se
 
 def rsvd_pca_fit(mat: Mat, d: int, **how) -> Model:
     """The MapReduce rival: implicit centring, its basis stored between jobs (``store_q``), no power iterations."""
-    how.setdefault("store_q", lambda df: df.persist())
+    how.setdefault("store_q", written)
     return rsvd_fit(mat, d, **how)

@@ -8,6 +8,7 @@ import numpy as np
 
 from ..kernels.passes import Meter, sum_pass
 from ..matrix.layouts import Mat
+from ..session import released
 from .core import NOISE_FLOOR, Model, StopRule, WideModel, check_d, finished, log_likelihood, random_start, solve_right
 
 
@@ -31,7 +32,7 @@ def energy_pass(mat: Mat, mu: np.ndarray, meter: Meter | None = None, dense: boo
         s.add("e", float(((b.dense() - m) ** 2).sum()) if dense else b.energy(m))
         s.add("rows", b.n)
 
-    got = sum_pass(mat, step, {"e": 1, "rows": 1}, job="energy", meter=meter, merge=merge, sent=mu.nbytes)
+    got = sum_pass(mat, step, {"e": 1, "rows": 1}, job="energy", meter=meter, merge=merge, sent=mu.nbytes, dense=dense)
     rows = float(got["rows"][0, 0]) if "rows" in got else 0.0
     return float(got["e"][0, 0] if "e" in got else 0.0) + (mat.N - rows) * float(mu @ mu)
 
@@ -68,7 +69,7 @@ def moment_pass(mat: Mat, B: np.ndarray, zbar: np.ndarray, *, meter: Meter | Non
     heights = {"gzz": d, "zsum": 1, "rows": 1, "gyz": D}
     out: dict[str, np.ndarray] = {}
     for what in (("gzz", "gyz"),) if consolidate else (("gzz",), ("gyz",)):
-        out |= sum_pass(mat, stepper(what), heights, job="+".join(what), meter=meter, merge=merge, emit=emit, sent=B.nbytes + zbar.nbytes)
+        out |= sum_pass(mat, stepper(what), heights, job="+".join(what), meter=meter, merge=merge, emit=emit, sent=B.nbytes + zbar.nbytes, dense=center == "dense")
     out.setdefault("gyz", np.zeros((D, d)))
     missing = mat.N - float(out["rows"][0, 0] if "rows" in out else 0)
     z0 = -zbar
@@ -92,7 +93,7 @@ def cross_term_pass(mat: Mat, B: np.ndarray, zbar: np.ndarray, W: np.ndarray, mu
         s.add("t", float(t))
         s.add("rows", b.n)
 
-    got = sum_pass(mat, step, {"t": 1, "rows": 1}, job="cross_term", meter=meter, merge=merge, sent=B.nbytes + W.nbytes)
+    got = sum_pass(mat, step, {"t": 1, "rows": 1}, job="cross_term", meter=meter, merge=merge, sent=B.nbytes + W.nbytes, dense=order == "dense_first")
     rows = float(got["rows"][0, 0]) if "rows" in got else 0
     return float(got["t"][0, 0] if "t" in got else 0) + (mat.N - rows) * float(zbar @ (mu @ W))
 
@@ -141,7 +142,9 @@ def smart_start(mat: Mat, d: int, *, fraction: float = 0.1, iters: int = 10, see
     sample = mat.sampled(fraction, seed)
     if sample.N <= d:
         return random_start(mat.D, d, seed)
-    small = lean_em_fit(sample.pinned(), d, max_iter=iters, seed=seed, mu=mu, posterior_weight=posterior_weight)
+    sample = sample.pinned()
+    small = lean_em_fit(sample, d, max_iter=iters, seed=seed, mu=mu, posterior_weight=posterior_weight)
+    sample.df.unpersist()
     return small.W, small.nu
 
 
@@ -157,7 +160,7 @@ def finalize(model: Model, mat: Mat, meter: Meter | None = None) -> Model:
 def em_relational_fit(triples, N: int, D: int, d: int, *, W=None, nu: float, max_iter: int = 3, posterior_weight: str = "once", wide: bool = False, stage=None, seed: int = 1) -> Model | WideModel:
     """The iteration as joins and aggregations on triples (row_id, col_id, v).
 
-    wide=False broadcasts the loadings. wide=True keeps them a DataFrame joined by shuffle, for loadings beyond a
+    wide=False broadcasts the loadings, D x d numbers that the caller has checked. wide=True keeps them a DataFrame joined by shuffle, for loadings beyond a
     node's memory, and returns them as one, whatever D: only d x d numbers reach the driver, each loading row is
     updated where it lies, and ``stage`` (DataFrame to DataFrame, such as a written table) cuts the lineage after every
     iteration. W: the start as D x d numbers, as a DataFrame (col_id, w0, w1, ...), or None for ``ops.start_value``
@@ -180,7 +183,7 @@ def em_relational_fit(triples, N: int, D: int, d: int, *, W=None, nu: float, max
     q = load.agg(F.sum(F.col("mean") * F.col("mean"))).first()[0]
     fix = triples.join(means, "col_id").agg(F.sum(F.col("v") * F.col("v") - 2 * F.col("v") * F.col("mean"))).first()[0]
     E0 = fix + N * q
-    trace = []
+    trace, kept = [], []
     for it in range(1, max_iter + 1):
         dots = load.agg(*[F.sum(F.col(a) * F.col(b)).alias(f"{a}_{b}") for i, a in enumerate(names) for b in names[i:]], *[F.sum(F.col("mean") * F.col(a)).alias(f"m_{a}") for a in names]).first()
         K = np.array([[dots[f"w{min(i, j)}_w{max(i, j)}"] for j in range(d)] for i in range(d)]) + nu * np.eye(d)
@@ -203,6 +206,8 @@ def em_relational_fit(triples, N: int, D: int, d: int, *, W=None, nu: float, max
         nu = max((E0 - t3) / (N * D), NOISE_FLOOR)
         load = new.select("col_id", "mean", *names)
         trace.append({"iter": it, "nu": nu})
+        released(z, *kept)  # the loadings of the last iteration are all that the next one reads
+        kept = [new]
     if wide:
         return WideModel(load, nu, N, D, d, trace)
     rows = load.orderBy("col_id").collect()

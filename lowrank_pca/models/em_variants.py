@@ -8,9 +8,14 @@ from pyspark.sql import functions as F
 from ..kernels.passes import Meter, row_pass, sum_pass
 from ..matrix.layouts import Mat
 from .core import NOISE_FLOOR, Model, check_d, random_start, solve_right
+from ..session import released, size_of, written
 from .em import energy_pass, mean_pass
 
 
+#: Bytes of a column's moments times columns that a task of the missing-cells fit may hold.
+MOMENTS = 1 << 30
+
+
 def em_reference_fit(Y: np.ndarray, d: int, *, max_iter: int = 10, W: np.ndarray | None = None, nu: float | None = None, posterior_weight: str = "once", seed: int = 0) -> Model:
     """The starting point: centre a dense matrix, then every product as it stands. For small matrices and tests."""
     N, D = Y.shape
@@ -34,8 +39,8 @@ def em_reference_fit(Y: np.ndarray, d: int, *, max_iter: int = 10, W: np.ndarray
 def em_jobwise_fit(mat: Mat, d: int, *, max_iter: int = 3, W: np.ndarray | None = None, nu: float | None = None, store=None, meter: Meter | None = None, seed: int = 0) -> Model:
     """Every product its own job, the latent matrix stored and read again by its three consumers.
 
-    ``store`` (DataFrame to DataFrame) writes the N x d latents; by default they are persisted. The meter gets N x
-    d x 8 bytes an iteration, what makes this way lose.
+    ``store`` (DataFrame to DataFrame) keeps the N x d latents, by default as files whose size goes to the meter:
+    what makes this way lose.
     """
     check_d(d, mat.N, mat.D)
     meter = meter if meter is not None else Meter()
@@ -49,9 +54,7 @@ def em_jobwise_fit(mat: Mat, d: int, *, max_iter: int = 3, W: np.ndarray | None
         model = Model(W, nu, mu, mat.N)
         B, zbar = model.projector()
         inv = np.linalg.inv(W.T @ W + nu * np.eye(d))
-        latents = row_pass(mat, lambda b, B=B, zbar=zbar: {"z": b.times(B) - zbar}, "row_id long, z array<double>")
-        latents = store(latents) if store else latents.persist()
-        meter.add("latents", bytes_task=mat.N * d * 8, bytes_stored=mat.N * d * 8)
+        latents = stored_latents(mat, B, zbar, store, meter)
         cols = latents.select(*[F.get("z", F.lit(k)).alias(n) for k, n in enumerate(names)])
         s = cols.agg(F.count("*").alias("n"), *[F.sum(F.col(names[i]) * F.col(names[j])).alias(f"g{i}_{j}") for i in range(d) for j in range(i, d)]).first()
         gzz = np.array([[s[f"g{min(i, j)}_{max(i, j)}"] or 0.0 for j in range(d)] for i in range(d)]) + (mat.N - s["n"]) * np.outer(zbar, zbar)
@@ -64,10 +67,31 @@ def em_jobwise_fit(mat: Mat, d: int, *, max_iter: int = 3, W: np.ndarray | None
         W = solve_right(gyz, gzz)
         t3 = float((W * gyz).sum())
         nu = max((E0 + float(np.trace(gzz @ W.T @ W)) - 2 * t3) / (mat.N * D), NOISE_FLOOR)
-        trace.append({"iter": it, "nu": nu, "bytes_task": mat.N * d * 8})
+        trace.append({"iter": it, "nu": nu, "bytes_task": mat.N * d * 8, "bytes_stored": meter.jobs[-2]["bytes_stored"]})
+        released(latents)
     return Model(W, nu, mu, mat.N, trace)
 
 
+def stored_latents(mat: Mat, B: np.ndarray, zbar: np.ndarray, store=None, meter: Meter | None = None):
+    """The N x d latent rows as a table: task output of N x d numbers, and as many bytes of files as they take."""
+    shared = mat.df.sparkSession.sparkContext.broadcast((B, zbar))
+    out = (store or written)(row_pass(mat, lambda b: {"z": b.times(shared.value[0]) - shared.value[1]}, "row_id long, z array<double>"))
+    if meter is not None:
+        meter.add("latents", bytes_task=mat.N * B.shape[1] * 8, bytes_stored=size_of(out) if hasattr(out, "written_at") else 0)
+    return out
+
+
+def gzz_from_stored(mat: Mat, B: np.ndarray, zbar: np.ndarray, meter: Meter | None = None) -> np.ndarray:
+    """The latent moment by way of stored latent rows, written and read back: an ablation of computing them again."""
+    d = B.shape[1]
+    z = stored_latents(mat, B, zbar, meter=meter)
+    cells = [F.sum(F.get("z", F.lit(i)) * F.get("z", F.lit(j))).alias(f"g{i}_{j}") for i in range(d) for j in range(i, d)]
+    s = z.agg(F.count("*").alias("n"), *cells).first()
+    released(z)
+    own = np.array([[s[f"g{min(i, j)}_{max(i, j)}"] or 0.0 for j in range(d)] for i in range(d)])
+    return own + (mat.N - s["n"]) * np.outer(zbar, zbar)
+
+
 def _joined_cross(mat: Mat, D: int, d: int, meter: Meter) -> np.ndarray:
     """Y'Z from rows that carry their stored latents."""
     cols = {"dense": ["row_id", "vec"], "binary": ["row_id", "idx"], "sparse": ["row_id", "idx", "val"]}[mat.layout]
@@ -87,10 +111,13 @@ def _joined_cross(mat: Mat, D: int, d: int, meter: Meter) -> np.ndarray:
 
 def em_missing_fit(mat: Mat, d: int, *, max_iter: int = 10, seed: int = 0, W: np.ndarray | None = None, nu: float | None = None) -> Model:
     """EM where cells that are not there are unknown: each row's latent from its own columns, each column's loading
-    and mean from its own rows. With nothing missing it is the per-row fit."""
+    and mean from its own rows. With nothing missing it is the per-row fit. The trace has the log-likelihood of the known
+    cells before each iteration."""
     D = mat.D
     if W is None:
         W, nu = random_start(D, d, seed)
+    if 8 * D * (d * d + 2 * d + 2) > MOMENTS:
+        raise MemoryError(f"{D} columns with {d} x {d} moments each don't fit a task")
     total = _observed(mat)
     mu = np.divide(total["sum"][:, 0], total["n"][:, 0], out=np.zeros(D), where=total["n"][:, 0] > 0)
     cells, trace = float(total["n"].sum()), []
@@ -99,7 +126,7 @@ def em_missing_fit(mat: Mat, d: int, *, max_iter: int = 10, seed: int = 0, W: np
 
         def step(b, s, shared=shared):
             W_, nu_, mu_ = shared.value
-            row, idx, val = (np.repeat(np.arange(b.n), D), np.tile(np.arange(D), b.n), b.full.ravel()) if b.full is not None else (b.row, b.idx, b.val)
+            row, idx, val = (np.repeat(np.arange(b.n), D), np.tile(np.arange(D), b.n), b.full.ravel()) if b.full is not None else (b.row, b.idx, b.values())
             seen = ~np.isnan(val)
             row, idx, y = row[seen], idx[seen], val[seen] - mu_[idx[seen]]
             outer = np.einsum("ji,jk->jik", W_, W_).reshape(D, d * d)
@@ -110,6 +137,9 @@ def em_missing_fit(mat: Mat, d: int, *, max_iter: int = 10, seed: int = 0, W: np
             rhs = np.add.reduceat(W_[idx] * y[:, None], starts, axis=0)
             z = np.linalg.solve(Ks, rhs[:, :, None])[:, :, 0]
             zz = np.einsum("ni,nk->nik", z, z) + nu_ * np.linalg.inv(Ks)
+            own = np.diff(np.append(starts, len(row)))
+            gaps = np.add.reduceat(y * y, starts) - (rhs * z).sum(1)
+            s.add("loglik", float(-(own * np.log(2 * np.pi) + (own - d) * np.log(nu_) + np.linalg.slogdet(Ks)[1] + gaps / nu_).sum() / 2))
             local = np.repeat(np.arange(len(starts)), np.diff(np.append(starts, len(row))))
             order = np.argsort(idx, kind="stable")
             cols = idx[order]
@@ -117,7 +147,8 @@ def em_missing_fit(mat: Mat, d: int, *, max_iter: int = 10, seed: int = 0, W: np
             part = np.hstack([zz.reshape(-1, d * d)[local[order]], z[local[order]] * y[order][:, None], z[local[order]], (y[order] ** 2)[:, None], np.ones((len(order), 1))])
             s.add("m", np.add.reduceat(part, at, axis=0), cols[at], (D, d * d + 2 * d + 2))
 
-        m = sum_pass(mat, step, {"m": D})["m"]
+        got = sum_pass(mat, step, {"m": D, "loglik": 1})
+        m = got["m"]
         S, g, zs, yy, n = m[:, : d * d].reshape(D, d, d), m[:, d * d : d * d + d], m[:, d * d + d : d * d + 2 * d], m[:, -2], m[:, -1]
         W = np.linalg.solve(S + 1e-12 * np.eye(d), g[:, :, None])[:, :, 0]
         nu = max(float((yy - 2 * (W * g).sum(1) + np.einsum("ji,jik,jk->j", W, S, W)).sum()) / cells, NOISE_FLOOR)
@@ -125,7 +156,7 @@ def em_missing_fit(mat: Mat, d: int, *, max_iter: int = 10, seed: int = 0, W: np
         if not full:
             rest = total["sum"][:, 0] - n * mu - (W * zs).sum(1)
             mu = mu + np.divide(rest, n, out=np.zeros(D), where=n > 0)
-        trace.append({"iter": it, "nu": nu})
+        trace.append({"iter": it, "nu": nu, "cells": int(cells), "loglik": float(got["loglik"][0, 0])})
     return Model(W, nu, mu, mat.N, trace)
 
 
@@ -133,7 +164,7 @@ def _observed(mat: Mat) -> dict[str, np.ndarray]:
     D = mat.D
 
     def step(b, s):
-        idx, val = (np.tile(np.arange(D), b.n), b.full.ravel()) if b.full is not None else (b.idx, b.val)
+        idx, val = (np.tile(np.arange(D), b.n), b.full.ravel()) if b.full is not None else (b.idx, b.values())
         seen = ~np.isnan(val)
         s.add("sum", np.bincount(idx[seen], val[seen], D)[:, None], np.arange(D), (D, 1))
         s.add("n", np.bincount(idx[seen], minlength=D)[:, None], np.arange(D), (D, 1))
@@ -163,7 +194,7 @@ def em_mixture_fit(mat: Mat, d: int, k: int, *, max_iter: int = 10, seed: int =
             for c, (W_, nu_, mu_) in enumerate(parts):
                 K = W_.T @ W_ + nu_ * np.eye(d)
                 yw = b.times(W_) - mu_ @ W_
-                sq = (b.full**2).sum(1) if b.full is not None else np.bincount(b.row, b.val**2, b.n)
+                sq = b.squares()
                 dist = sq - 2 * b.times(mu_[:, None])[:, 0] + mu_ @ mu_
                 z = np.linalg.solve(K, yw.T).T
                 logs[:, c] = np.log(p[c] + 1e-300) - 0.5 * ((D - d) * np.log(nu_) + np.linalg.slogdet(K)[1] + (dist - (yw * z).sum(1)) / nu_ + D * np.log(2 * np.pi))
@@ -174,7 +205,7 @@ def em_mixture_fit(mat: Mat, d: int, k: int, *, max_iter: int = 10, seed: int =
             r /= r.sum(1, keepdims=True)
             for c, (W_, nu_, mu_) in enumerate(parts):
                 z, w = zs[c], r[:, c]
-                sq = (b.full**2).sum(1) if b.full is not None else np.bincount(b.row, b.val**2, b.n)
+                sq = b.squares()
                 cols, sums = b.t_times(np.hstack([z * w[:, None], w[:, None]]))
                 s.add(f"gyz{c}", sums, cols, (D, d + 1))
                 s.add(f"gzz{c}", (z * w[:, None]).T @ z)
@@ -189,12 +220,10 @@ def em_mixture_fit(mat: Mat, d: int, k: int, *, max_iter: int = 10, seed: int =
             R = max(R, 1e-9)
             gy, zs = m[f"gyz{c}"], m[f"zsum{c}"][0]
             inv = np.linalg.inv(old.W.T @ old.W + old.nu * np.eye(d))
-            mu = (gy[:, d] - old.W @ zs) / R if k > 1 else old.mu
-            gzz = m[f"gzz{c}"] + R * old.nu * inv
-            gyz = gy[:, :d] - np.outer(mu, zs)
-            E = sq - 2 * mu @ gy[:, d] + R * mu @ mu
-            W = solve_right(gyz, gzz)
-            nu = max((E - float((W * gyz).sum())) / (R * D), NOISE_FLOOR)
+            # loadings and mean at once: the mean is the loading of a latent that is always one
+            both = solve_right(gy, np.block([[m[f"gzz{c}"] + R * old.nu * inv, zs[:, None]], [zs[None, :], np.array([[R]])]]))
+            W, mu = both[:, :d], both[:, d]
+            nu = max((sq - float((both * gy).sum())) / (R * D), NOISE_FLOOR)
             new.append(Model(W, nu, mu, mat.N, [*old.trace, {"iter": it, "nu": nu, "loglik": float(m["loglik"][0, 0]), "share": R / mat.N}]))
             share[c] = R / mat.N
         models, share = new, share / share.sum()

@@ -55,7 +55,10 @@ class LeanEMEstimator(Estimator, HasInputCol, HasOutputCol):
     def _fit(self, dataset: DataFrame) -> LeanEMModel:
         vec = F.col(self.getInputCol()).cast("array<double>")
         rows = dataset.select(F.monotonically_increasing_id().alias("row_id"), vec.alias("vec"))
-        D = rows.select(F.size("vec")).first()[0]
+        first = rows.select(F.size("vec")).first()
+        if first is None:
+            raise ValueError("no rows to fit")
+        D = first[0]
         mat = Mat(rows, rows.count(), D, "dense").pinned()
         fit = em.finalize(em.lean_em_fit(mat, self.getOrDefault("k"), max_iter=self.getOrDefault("maxIter"), seed=self.getOrDefault("seed")), mat)
         mat.df.unpersist()

@@ -33,16 +33,25 @@ def parts(model: Model, basis: str, add_mean: bool) -> tuple[np.ndarray, np.ndar
 def reconstruct(mat: Mat, model: Model, basis: str = "pinv") -> DataFrame:
     """(row_id, y): the rows as the model sees them."""
     A, W, mu = parts(model, basis, True)
-    return row_pass(mat, lambda b: {"y": (b.times(A) - mu @ A) @ W.T + mu}, "row_id long, y array<double>")
+    shared = mat.df.sparkSession.sparkContext.broadcast((A, W, mu, mu @ A))
+
+    def step(b):
+        A_, W_, mu_, image = shared.value
+        return {"y": (b.times(A_) - image) @ W_.T + mu_}
+
+    return row_pass(mat, step, "row_id long, y array<double>", dense=True)
 
 
 def residuals(mat: Mat, model: Model) -> DataFrame:
-    """(row_id, residual): squared distance of each row to the model's plane."""
-    A, W, mu = parts(model, "pinv", True)
+    """(row_id, residual): squared distance of each row to the model's plane, less its part within the plane: no row is
+    made dense. Rows that are not there (see ``Mat.with_rows``) have none."""
+    Q, mu = model.basis(), model.mu
+    shared = mat.df.sparkSession.sparkContext.broadcast((Q, mu, mu @ Q, float(mu @ mu)))
 
     def step(b):
-        y = b.dense() - mu
-        return {"residual": ((y - (y @ A) @ W.T) ** 2).sum(1)}
+        Q_, mu_, image, own = shared.value
+        whole = ((b.full - mu_) ** 2).sum(1) if b.full is not None else b.squares() - 2 * b.times(mu_[:, None])[:, 0] + own
+        return {"residual": np.maximum(whole - ((b.times(Q_) - image) ** 2).sum(1), 0)}
 
     return row_pass(mat, step, "row_id long, residual double")
 

@@ -47,7 +47,7 @@ def fit(mat: Mat, d: int, budget: Budget = Budget(), stage=None, **how):
     if plan["engine"] == "gram":
         return baselines.gram_eig_fit(mat, d, max_N=budget.gram_rows)
     if plan["engine"] == "lean_em":
-        return em.finalize(em.lean_em_fit(mat, d, **how), mat)
+        return em.finalize(em.lean_em_fit(mat, d, **{"emit": plan["emit"], "merge": plan["merge"]} | how), mat)
     seed = how.get("seed", 0)
     return em.em_relational_fit(unpack(mat), mat.N, mat.D, d, nu=random_start(1, 1, seed)[1], seed=seed + 1, wide=True, stage=stage or written, max_iter=how.get("max_iter", 10))
 

@@ -32,6 +32,26 @@ def once_each(events: DataFrame, watermark: str = "1 hour") -> DataFrame:
     return events.withWatermark("ts", watermark).dropDuplicatesWithinWatermark(["event_id"]) if events.isStreaming else events.dropDuplicates(["event_id"])
 
 
+def drained(stream: DataFrame, mode: str) -> DataFrame:
+    """Runs a stream over all there is and returns what its sink got: every batch's rows, or with "complete" the last
+    batch's. Sink and checkpoint are folders of the shared one."""
+    from ..session import scratch
+
+    spark = stream.sparkSession
+    path, schema = scratch(spark), stream.schema
+
+    def keep(batch: DataFrame, at: int) -> None:
+        batch.write.mode("overwrite").parquet(f"{path}/rows" if mode == "complete" else f"{path}/rows/batch={at}")
+
+    run = stream.writeStream.outputMode(mode).option("checkpointLocation", f"{path}/state").trigger(availableNow=True).foreachBatch(keep).start()
+    run.awaitTermination()
+    try:
+        found = spark.read.parquet(f"{path}/rows").schema
+    except Exception:  # no batch had rows
+        return spark.createDataFrame([], schema)
+    return spark.read.schema(found).parquet(f"{path}/rows").select(*schema.names)
+
+
 def column_sums(events: DataFrame) -> DataFrame:
     """Running sums, counts and energy by event type (update mode on a stream)."""
     return events.groupBy("event_type").agg(F.count("*").alias("n"), F.sum("value").alias("s"), F.sum(F.col("value") * F.col("value")).alias("e"))
