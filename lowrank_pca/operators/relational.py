@@ -9,7 +9,7 @@ from ..functions.udf import dot
 from ..matrix import ingest, layouts, ops
 from ..matrix.ingest import read
 from ..session import scratch
-from ..workloads.registry import BASKET, CELLS, DOCW, LINEW, inc, query, vocab
+from ..workloads.registry import BASKET, CELLS, DOCW, HOURS, LINEW, NUM4, inc, query, vocab
 
 
 def _cells(spark, sf_dir) -> DataFrame:
@@ -37,7 +37,7 @@ def _roundtrip(kind):
     return run
 
 
-SUPPLIER = "SELECT l_suppkey AS row_id, CAST(l_partkey - 1 AS INTEGER) AS col_id, round(sum(l_extendedprice), 2) AS v FROM lineitem GROUP BY 1, 2"
+SUPPLIER = "SELECT l_suppkey AS row_id, CAST(l_partkey AS INTEGER) AS col_id, round(sum(l_extendedprice), 2) AS v FROM lineitem GROUP BY 1, 2"
 query("src_csv_roundtrip", SUPPLIER)(_roundtrip("csv"))
 query("src_json_roundtrip", SUPPLIER)(_roundtrip("json"))
 
@@ -76,9 +76,9 @@ def inc_basket(spark, sf_dir):
     return ingest.baskets(spark, sf_dir)
 
 
-@query("inc_order_part", "SELECT l_orderkey AS row_id, CAST(l_partkey - 1 AS INTEGER) AS col_id, sum(l_quantity) AS v FROM lineitem GROUP BY 1, 2")
+@query("inc_order_part", "SELECT l_orderkey AS row_id, CAST(l_partkey AS INTEGER) AS col_id, sum(l_quantity) AS v FROM lineitem GROUP BY 1, 2")
 def inc_order_part(spark, sf_dir):
-    return read(spark, sf_dir, "lineitem").groupBy(F.col("l_orderkey").alias("row_id"), (F.col("l_partkey") - 1).cast("int").alias("col_id")).agg(F.sum("l_quantity").alias("v"))
+    return read(spark, sf_dir, "lineitem").groupBy(F.col("l_orderkey").alias("row_id"), F.col("l_partkey").cast("int").alias("col_id")).agg(F.sum("l_quantity").alias("v"))
 
 
 @query("mat_supplier_part", SUPPLIER)
@@ -86,12 +86,9 @@ def mat_supplier_part(spark, sf_dir):
     return ingest.supplier_parts(spark, sf_dir).withColumn("v", F.round("v", 2))
 
 
-HOURS = "hours AS (SELECT user_id AS row_id, CAST((dense_rank() OVER (ORDER BY event_type) - 1) * 720 + (day(ts) - 1) * 24 + hour(ts) AS INTEGER) AS col_id, value FROM events)"
-
-
 @query("mat_user_hour", f"WITH {HOURS} SELECT row_id, col_id, round(sum(value), 4) AS v FROM hours GROUP BY 1, 2")
 def mat_user_hour(spark, sf_dir):
-    return ingest.user_hours(spark, sf_dir).withColumn("v", F.round("v", 4))
+    return ingest.user_hours(spark, sf_dir)[0].withColumn("v", F.round("v", 4))
 
 
 @query("mat_emb_concat", f"WITH {CELLS} SELECT CAST(floor(row_id / 50) AS BIGINT) AS row_id, CAST((row_id % 50) * 64 + col_id AS INTEGER) AS col_id, v FROM emb")
@@ -215,11 +212,11 @@ def rows_empty_anti(spark, sf_dir):
     return docs.join(t, docs["doc_id"] == t["row_id"], "left_anti")
 
 
-@query("dense_fill_means", f"WITH {BASKET}, m AS (SELECT col_id, sum(v) / (SELECT count(*) FROM customer) AS mean FROM basket GROUP BY col_id) SELECT CAST(p_partkey - 1 AS INTEGER) AS col_id, round(coalesce(mean, 0), 9) AS mean FROM part LEFT JOIN m ON m.col_id = p_partkey - 1")
+@query("dense_fill_means", f"WITH {BASKET}, m AS (SELECT col_id, sum(v) / (SELECT count(*) FROM customer) AS mean FROM basket GROUP BY col_id) SELECT CAST(p_partkey AS INTEGER) AS col_id, round(coalesce(mean, 0), 9) AS mean FROM part LEFT JOIN m ON m.col_id = p_partkey")
 def dense_fill_means(spark, sf_dir):
     N = read(spark, sf_dir, "customer").count()
     m = ops.column_means(ingest.baskets(spark, sf_dir), N)
-    cols = read(spark, sf_dir, "part").select((F.col("p_partkey") - 1).cast("int").alias("col_id"))
+    cols = read(spark, sf_dir, "part").select(F.col("p_partkey").cast("int").alias("col_id"))
     return cols.join(m, "col_id", "left").select("col_id", F.round(F.coalesce("mean", F.lit(0.0)), 9).alias("mean"))
 
 
@@ -249,7 +246,7 @@ def feat_asof_purchase(spark, sf_dir):
 @query("join_star_basket_profile", """SELECT r_name, p_type, count(*) AS nnz, count(DISTINCT o_custkey) AS n_rows FROM (SELECT DISTINCT o_custkey, l_partkey FROM lineitem JOIN orders ON l_orderkey = o_orderkey)
 JOIN customer ON o_custkey = c_custkey JOIN nation ON c_nationkey = n_nationkey JOIN region ON n_regionkey = r_regionkey JOIN part ON l_partkey = p_partkey GROUP BY r_name, p_type""")
 def join_star_basket_profile(spark, sf_dir):
-    b = ingest.baskets(spark, sf_dir).select(F.col("row_id").alias("c_custkey"), (F.col("col_id") + 1).cast("long").alias("p_partkey"))
+    b = ingest.baskets(spark, sf_dir).select(F.col("row_id").alias("c_custkey"), F.col("col_id").cast("long").alias("p_partkey"))
     places = read(spark, sf_dir, "nation").join(read(spark, sf_dir, "region"), F.col("n_regionkey") == F.col("r_regionkey"))  # 25 rows
     whole = b.join(read(spark, sf_dir, "customer").select("c_custkey", "c_nationkey"), "c_custkey").join(F.broadcast(places), F.col("c_nationkey") == F.col("n_nationkey"))
     return whole.join(read(spark, sf_dir, "part").select("p_partkey", "p_type"), "p_partkey").groupBy("r_name", "p_type").agg(F.count("*").alias("nnz"), F.count_distinct("c_custkey").alias("n_rows"))
@@ -340,11 +337,13 @@ def agg_top_loading(spark, sf_dir):
 
 @query("agg_array_sum", f"WITH {CELLS} SELECT label, col_id, round(sum(v), 5) AS s FROM emb JOIN embeddings ON row_id = vec_id GROUP BY label, col_id")
 def agg_array_sum(spark, sf_dir):
+    """Arrays summed in pieces of a label: a task stacks a piece, so a label may hold any share of the rows."""
     from ..functions.udf import vec_sum
 
-    rows = read(spark, sf_dir, "embeddings").select("label", F.col("embedding").cast("array<double>").alias("v"))
-    s = rows.groupBy("label").agg(vec_sum("v").alias("s"))
-    return s.select("label", F.posexplode("s").alias("col_id", "x")).select("label", "col_id", F.round("x", 5).alias("s"))
+    rows = read(spark, sf_dir, "embeddings").select("label", F.floor(F.col("vec_id") / 1024).alias("piece"), F.col("embedding").cast("array<double>").alias("v"))
+    parts = rows.groupBy("label", "piece").agg(vec_sum("v").alias("s"))
+    cells = parts.select("label", F.posexplode("s").alias("col_id", "x"))
+    return cells.groupBy("label", "col_id").agg(F.round(F.sum("x"), 5).alias("s"))
 
 
 @query("agg_approx_vocab")
@@ -374,8 +373,22 @@ def win_df_rank(spark, sf_dir):
 
 @query("win_ntile_rows", "SELECT doc_id, CAST(ntile(10) OVER (PARTITION BY lang ORDER BY n_chars, doc_id) AS INTEGER) AS tile FROM documents")
 def win_ntile_rows(spark, sf_dir):
-    w = Window.partitionBy("lang").orderBy("n_chars", "doc_id")
-    return read(spark, sf_dir, "documents").select("doc_id", F.ntile(10).over(w).alias("tile"))
+    return tiles(read(spark, sf_dir, "documents").select("doc_id", "lang", "n_chars"), 10)
+
+
+def tiles(docs, k: int):
+    """ntile by n_chars, then doc_id, in each language: ranks are counts of shorter documents, summed over the different
+    lengths, plus the place among documents of one length; no task sorts a whole language."""
+    by = docs.groupBy("lang", "n_chars").agg(F.count("*").alias("same"))
+    up = Window.partitionBy("lang").orderBy("n_chars").rowsBetween(Window.unboundedPreceding, -1)
+    by = by.withColumn("before", F.coalesce(F.sum("same").over(up), F.lit(0))).withColumn("n", F.sum("same").over(Window.partitionBy("lang")))
+    place = F.row_number().over(Window.partitionBy("lang", "n_chars").orderBy("doc_id")) - 1
+    own = docs.withColumn("place", place)
+    at = (own["lang"].eqNullSafe(by["lang"])) & (own["n_chars"].eqNullSafe(by["n_chars"]))
+    r = own.join(by, at).select(own["doc_id"], (F.col("place") + F.col("before")).alias("rank"), F.floor(F.col("n") / k).alias("size"), (F.col("n") % k).alias("longer"))
+    cut = F.col("longer") * (F.col("size") + 1)
+    tile = F.when(F.col("rank") < cut, F.floor(F.col("rank") / (F.col("size") + 1))).otherwise(F.col("longer") + F.floor((F.col("rank") - cut) / F.greatest("size", F.lit(1))))
+    return r.select("doc_id", (tile + 1).cast("int").alias("tile"))
 
 
 @query("win_cum_energy", f"WITH {CELLS}, e AS (SELECT col_id, sum(v * v) AS e FROM emb GROUP BY col_id) SELECT col_id, round(sum(e) OVER (ORDER BY col_id) / sum(e) OVER (), 8) AS share FROM e")
@@ -537,9 +550,84 @@ def win_session_features(spark, sf_dir):
     return session_features(read(spark, sf_dir, "events"), "30 minutes").withColumn("total", F.round("total", 6))
 
 
+# ---- streams that stream: files in, all of them read once, results from the sink
+
+
+def _stream(spark, sf_dir):
+    from ..streaming.streams import EVENTS
+
+    return spark.readStream.schema(EVENTS).parquet(f"{sf_dir}/events*.parquet")
+
+
 @query("stream_col_sums", "SELECT event_type, count(*) AS n, round(sum(value), 4) AS s, round(sum(value * value), 3) AS e FROM events GROUP BY event_type")
 def stream_col_sums(spark, sf_dir):
-    from ..streaming.streams import column_sums
+    from ..streaming.streams import column_sums, drained
 
-    s = column_sums(read(spark, sf_dir, "events"))
+    s = drained(column_sums(_stream(spark, sf_dir)), "complete")
     return s.select("event_type", "n", F.round("s", 4).alias("s"), F.round("e", 3).alias("e"))
+
+
+@query("stream_tumbling_features", "WITH w AS (SELECT time_bucket(INTERVAL '1 hour', ts) AS w_start, user_id, count(*) AS n, round(sum(value), 6) AS total FROM events GROUP BY 1, 2) SELECT * FROM w WHERE w_start + INTERVAL '2 hours' <= (SELECT max(ts) FROM events)")
+def stream_tumbling_features(spark, sf_dir):
+    """Windows that the watermark of an hour has closed."""
+    from ..streaming.streams import drained, window_features
+
+    return drained(window_features(_stream(spark, sf_dir), "1 hour"), "append").withColumn("total", F.round("total", 6))
+
+
+@query("stream_once_each", "SELECT event_type, count(DISTINCT event_id) AS n FROM events GROUP BY event_type")
+def stream_once_each(spark, sf_dir):
+    """Each event arrives twice and counts once."""
+    from ..streaming.streams import drained, once_each
+
+    twice = _stream(spark, sf_dir).withColumn("again", F.explode(F.array(F.lit(1), F.lit(2)))).drop("again")
+    return drained(once_each(twice).select("event_type", "event_id"), "append").groupBy("event_type").agg(F.count("*").alias("n"))
+
+
+@query("stream_latest_latent", "SELECT user_id, count(*) AS n FROM events GROUP BY user_id")
+def stream_latest_latent(spark, sf_dir):
+    """State per user: how many latent rows went into its running mean."""
+    from ..streaming.streams import drained, latest_latent
+
+    rows = _stream(spark, sf_dir).select("user_id", F.array("value", F.lit(1.0)).alias("z"))
+    return drained(latest_latent(rows), "update").groupBy("user_id").agg(F.max("n").alias("n"))
+
+
+ROW_NORMS = "SELECT row_id, round(sum((v - mean) * (v - mean)), 6) AS sq FROM emb JOIN m USING (col_id) GROUP BY row_id"
+
+
+@query("udf_residual", f"WITH {CELLS}, m AS (SELECT col_id, avg(v) AS mean FROM emb GROUP BY col_id) {ROW_NORMS}")
+def udf_residual(spark, sf_dir):
+    """A row's part within the plane and its residual make up its centred length."""
+    from ..functions.udf import pca_project, pca_residual
+    from ..models import baselines
+
+    mat = ingest.embeddings(spark, sf_dir)
+    fit = baselines.cov_eig_fit(mat, 8)
+    z = mat.df.select("row_id", pca_project(fit)("vec").alias("z"), pca_residual(fit)("vec").alias("r"))
+    return z.select("row_id", F.round(F.aggregate("z", F.lit(0.0), lambda s, x: s + x * x) + F.col("r"), 6).alias("sq"))
+
+
+@query("udf_project_sparse", f"WITH {BASKET}, m AS (SELECT col_id, sum(v) / (SELECT count(*) FROM customer) AS mean FROM basket GROUP BY col_id) SELECT row_id, round(sum(v * v - 2 * v * mean) + (SELECT sum(mean * mean) FROM m), 6) AS sq FROM basket JOIN m USING (col_id) GROUP BY row_id")
+def udf_project_sparse(spark, sf_dir):
+    """The same of sparse rows; the residual comes from the pass over the matrix."""
+    from ..functions.udf import pca_project_sparse
+    from ..models import em, score
+
+    mat = ingest.basket(spark, sf_dir).pinned()
+    fit = em.finalize(em.lean_em_fit(mat, 5, max_iter=3), mat)
+    ones = F.transform("idx", lambda _: F.lit(1.0))
+    z = mat.df.select("row_id", pca_project_sparse(fit)("idx", ones).alias("z")).join(score.residuals(mat, fit), "row_id")
+    return z.select("row_id", F.round(F.aggregate("z", F.lit(0.0), lambda s, x: s + x * x) + F.col("residual"), 6).alias("sq"))
+
+
+@query("udtf_explained_variance", f"WITH {NUM4}, t AS (SELECT var_samp(y0) + var_samp(y1) + var_samp(y2) + var_samp(y3) AS total FROM num4) SELECT CAST(4 AS BIGINT) AS components, CAST(1 AS DOUBLE) AS share, round(total, 5) AS total FROM t")
+def udtf_explained_variance(spark, sf_dir):
+    from ..functions.udf import register
+    from ..models import baselines
+
+    register(spark)
+    fit = baselines.cov_eig_fit(ingest.measures(spark, sf_dir).pinned(), 4)
+    spark.createDataFrame([(fit.variances.tolist(), float(fit.variances.sum()))], "variances array<double>, total double").createOrReplaceTempView("fit_variances")
+    out = spark.sql("SELECT e.* FROM fit_variances f, LATERAL explained_variance(f.variances, f.total) e")
+    return out.agg(F.count("*").alias("components"), F.round(F.max("cumulative"), 9).alias("share"), F.round(F.sum("variance"), 5).alias("total"))

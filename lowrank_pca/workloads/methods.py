@@ -6,10 +6,10 @@ import numpy as np
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ..kernels.passes import Meter
 from ..matrix import ingest, layouts, norms, ops
 from ..matrix.ingest import read
 from ..measure import accuracy, cost
+from ..session import written
 from ..models import baselines, em, em_variants, score
 from ..models.core import Model, hash_start
 from . import em_sql
@@ -26,6 +26,11 @@ def _basket(spark, sf_dir):
     return ingest.baskets(spark, sf_dir), read(spark, sf_dir, "customer").count()
 
 
+def _lines(spark, sf_dir):
+    words = written(ingest.line_words(spark, sf_dir))
+    return ingest.incidence(words, 2000), words.select(F.count_distinct("row_id")).first()[0]
+
+
 def _num4(spark, sf_dir):
     return ingest.measures(spark, sf_dir).pinned()
 
@@ -49,14 +54,13 @@ MEAN = "SELECT col_id, round(sum(v) / {n}, 9) AS mean FROM {t} GROUP BY col_id"
 
 @query("mean_w1", f"WITH {inc(2000, LINEW)} {MEAN.format(n='(SELECT count(DISTINCT row_id) FROM docw)', t='inc')}")
 def mean_w1(spark, sf_dir):
-    N = ingest.line_words(spark, sf_dir).select(F.count_distinct("row_id")).first()[0]
-    return ops.column_means(ingest.incidence(ingest.line_words(spark, sf_dir), 2000), N).withColumn("mean", F.round("mean", 9))
+    t, N = _lines(spark, sf_dir)
+    return ops.column_means(t, N).withColumn("mean", F.round("mean", 9))
 
 
 @query("mean_w2", f"WITH {inc(2000)} {MEAN.format(n='(SELECT count(*) FROM documents)', t='inc')}")
 def mean_w2(spark, sf_dir):
-    mat = ingest.doc_word(spark, sf_dir, 2000)
-    mu = em.mean_pass(mat)
+    mu = em.mean_pass(ingest.doc_word(spark, sf_dir, 2000))
     return frame(spark, [(j, round(float(m), 9)) for j, m in enumerate(mu)], "col_id int, mean double")
 
 
@@ -71,8 +75,8 @@ ENERGY = "m AS (SELECT col_id, sum(v) / (SELECT n FROM rows_) AS mean FROM inc G
 
 @query("energy_sparse_w1", f"WITH {inc(2000, LINEW)}, rows_ AS (SELECT count(DISTINCT row_id) AS n FROM docw), {ENERGY}")
 def energy_sparse_w1(spark, sf_dir):
-    N = ingest.line_words(spark, sf_dir).select(F.count_distinct("row_id")).first()[0]
-    return norms.centered_energy(ingest.incidence(ingest.line_words(spark, sf_dir), 2000), N).select(F.round("energy", 4).alias("energy"))
+    t, N = _lines(spark, sf_dir)
+    return norms.centered_energy(t, N).select(F.round("energy", 4).alias("energy"))
 
 
 @query("energy_sparse_w2", f"WITH {inc(2000)}, rows_ AS (SELECT count(*) AS n FROM documents), {ENERGY}")
@@ -115,7 +119,7 @@ BW = f"{BASKET}, {START.format(D=20000)}, n AS (SELECT count(*) AS n FROM custom
 
 
 def _start(spark, sf_dir):
-    D = read(spark, sf_dir, "part").agg(F.max("p_partkey")).first()[0]
+    D = read(spark, sf_dir, "part").agg(F.max("p_partkey") + 1).first()[0]
     return ops.hash_start(spark, D, 3)
 
 
@@ -193,6 +197,14 @@ def latent_moment_w2(spark, sf_dir):
     return frame(spark, [(i, j, round(float(g[i, j]), 3)) for i in range(HINT) for j in range(HINT)], "i int, j int, g double")
 
 
+@query("stored_latents_w2", f"{FIRST} SELECT a.k AS i, b.k AS j, round(sum(a.z * b.z), 3) AS g FROM z a JOIN z b ON a.row_id = b.row_id GROUP BY 1, 2")
+def stored_latents_w2(spark, sf_dir):
+    """The same moment by way of latent rows written to files and read back."""
+    mat, W, mu = _first(spark, sf_dir)
+    g = em_variants.gzz_from_stored(mat, W, mu @ W)
+    return frame(spark, [(i, j, round(float(g[i, j]), 3)) for i in range(HINT) for j in range(HINT)], "i int, j int, g double")
+
+
 @query("cross_moment_w2", f"{FIRST} SELECT col_id, k, round(sum(v * z), 5) AS g FROM inc JOIN z USING (row_id) GROUP BY 1, 2")
 def cross_moment_w2(spark, sf_dir):
     mat, W, mu = _first(spark, sf_dir)
@@ -367,21 +379,36 @@ def captured_plus_residual(spark, sf_dir):
     return frame(spark, rows, "method string, total double")
 
 
-@query("rel_error_baseline", f"WITH {inc(500)}, n AS (SELECT count(*) AS n FROM documents), m AS (SELECT col_id, sum(v) / (SELECT n FROM n) AS mean, sum(v) AS k FROM inc GROUP BY col_id) SELECT round(sum(k * (1 - mean) + ((SELECT n FROM n) - k) * mean) / sum(k), 6) AS entry, round(max(k * (1 - mean) + ((SELECT n FROM n) - k) * mean) / max(k), 6) AS induced FROM m")
+MEANS = f"{inc(2000)}, n AS (SELECT count(*) AS n FROM documents), m AS (SELECT col_id, sum(v) / (SELECT n FROM n) AS mean, sum(v) AS k FROM inc GROUP BY col_id)"
+
+
+def _mean_only(spark, sf_dir):
+    """A matrix and the model that knows its means alone: its errors have a closed form."""
+    mat = _doc(spark, sf_dir)
+    return mat, Model(np.zeros((2000, 1)), 1.0, em.mean_pass(mat), mat.N)
+
+
+@query("rel_error_baseline", f"WITH {MEANS} SELECT round(sum(k * (1 - mean) + ((SELECT n FROM n) - k) * mean) / sum(k), 6) AS entry, round(max(k * (1 - mean) + ((SELECT n FROM n) - k) * mean) / max(k), 6) AS induced, round(sum(k * (1 - mean) * (1 - mean) + ((SELECT n FROM n) - k) * mean * mean) / sum(k), 6) AS fro FROM m")
 def rel_error_baseline(spark, sf_dir):
-    mat = _doc(spark, sf_dir, 500)
-    mean = Model(np.zeros((500, 1)), 1.0, em.mean_pass(mat), mat.N)
-    full = layouts.Mat(read(spark, sf_dir, "documents").select(F.col("doc_id").alias("row_id")).join(mat.df, "row_id", "left").select("row_id", F.coalesce("idx", F.array().cast("array<int>")).alias("idx")), mat.N, 500, "binary")
-    return frame(spark, [tuple(round(accuracy.recon_error(full, mean, norm=n, basis="latent"), 6) for n in ("entry", "induced"))], "entry double, induced double")
+    """Rows without any of the words are not there and count all the same."""
+    mat, mean = _mean_only(spark, sf_dir)
+    return frame(spark, [tuple(round(accuracy.recon_error(mat, mean, norm=n, basis="latent"), 6) for n in ("entry", "induced", "fro"))], "entry double, induced double, fro double")
+
+
+SAMPLED = "((((({} % 1000003) * 48271 + 11) % 1000003) * 69621 + 7) % 1000003) < 300000"
+
+
+@query("rel_error_sampled", f"WITH {MEANS}, own AS (SELECT doc_id AS row_id FROM documents WHERE {SAMPLED.format('doc_id')}), fixed AS (SELECT sum(1 - 2 * mean) AS f, count(*) AS k FROM inc JOIN own USING (row_id) JOIN m USING (col_id)) SELECT round((f + (SELECT count(*) FROM own) * (SELECT sum(mean) FROM m)) / k, 6) AS entry FROM fixed")
+def rel_error_sampled(spark, sf_dir):
+    mat, mean = _mean_only(spark, sf_dir)
+    whole = mat.with_rows(read(spark, sf_dir, "documents").select(F.col("doc_id").alias("row_id")))
+    return frame(spark, [(round(accuracy.recon_error(whole, mean, basis="latent", sample=0.3), 6),)], "entry double")
 
 
 # ---- costs and published figures
 
-#: The published matrix sizes (rows, columns), running times in seconds and other figures.
+#: The published matrix sizes (rows, columns).
 SIZES = (("tweets", 1264812931.0, 71503.0), ("bio_text", 8200000.0, 141043.0), ("diabetes", 353.0, 65669.0), ("images", 160000000.0, 128.0))
-CORES = ((16, 22680.0), (32, 11640.0), (64, 5940.0))
-PAIRS = (("mean_propagation", 5400.0, 2.0), ("intermediate_data", 2640.0, 3.0), ("frobenius", 102.0, 0.4))
-BYTES = (("bio_text", 8e9, 240e6), ("tweets", 961e9, 131e6))
 
 _S = ", ".join(f"('{n}', CAST({N} AS DOUBLE), CAST({D} AS DOUBLE))" for n, N, D in SIZES)
 COSTS = " UNION ALL ".join(
@@ -413,177 +440,6 @@ def intermediate_bytes_model(spark, sf_dir):
     return frame(spark, [(N, D, D * 400, N * 400, N * 480, D * D * 8)], "n_rows long, n_cols long, lean_em long, stored_latents long, stored_basis long, covariance long")
 
 
-@query("speedup_table", "SELECT cores, round(22680.0 / seconds, 6) AS speedup FROM (VALUES (16, 22680.0), (32, 11640.0), (64, 5940.0)) AS t(cores, seconds)")
-def speedup_table(spark, sf_dir):
-    return frame(spark, [(n, round(s, 6)) for n, s in cost.speedup(dict(CORES)).items()], "cores int, speedup double")
-
-
-@query("ablation_ratio", "SELECT what, round(without_ / with_, 6) AS ratio FROM (VALUES ('mean_propagation', CAST(5400 AS DOUBLE), CAST(2 AS DOUBLE)), ('intermediate_data', 2640, 3), ('frobenius', 102, 0.4)) AS t(what, without_, with_)")
-def ablation_ratio(spark, sf_dir):
-    return frame(spark, [(n, round(cost.ratio(a, b), 6)) for n, a, b in PAIRS], "what string, ratio double")
-
-
-@query("reduction_factor", "SELECT data, round(theirs / ours, 4) AS factor FROM (VALUES ('bio_text', CAST(8e9 AS DOUBLE), CAST(240e6 AS DOUBLE)), ('tweets', 961e9, 131e6)) AS t(data, theirs, ours)")
-def reduction_factor(spark, sf_dir):
-    return frame(spark, [(n, round(cost.ratio(a, b), 4)) for n, a, b in BYTES], "data string, factor double")
-
-
-# ---- fits on the workloads: rows of a component or an iteration
-
-
-def components(spark, fit: Model) -> DataFrame:
-    return score.explained(spark, fit)
-
-
-def capped(mat, d=10):
-    return min(d, mat.N - 1, mat.D)
-
-
-def _lean(make, d=10, **how):
-    def run(spark, sf_dir):
-        mat = make(spark, sf_dir).pinned()
-        return components(spark, em.finalize(em.lean_em_fit(mat, capped(mat, d), **how), mat))
-
-    return run
-
-
-query("leanem_w1")(_lean(lambda s, d: ingest.line_word(s, d, 2000)))
-query("leanem_w1b")(_lean(ingest.basket))
-query("leanem_w2")(_lean(lambda s, d: ingest.doc_word(s, d, 2000)))
-query("leanem_w3a")(_lean(ingest.embedding_concat))
-query("leanem_w3b")(_lean(ingest.supplier_part))
-query("leanem_w3c")(_lean(ingest.user_hour))
-query("leanem_w4")(_lean(ingest.embeddings))
-query("leanem_driver_merge_w4")(_lean(ingest.embeddings, merge="driver"))
-query("leanem_separate_passes_w4")(_lean(ingest.embeddings, consolidate=False, noise_term="pass"))
-query("leanem_dense_first_w4")(_lean(ingest.embeddings, noise_term="pass", noise_order="dense_first"))
-query("leanem_centered_first_w4")(_lean(ingest.embeddings, center="dense"))
-query("smart_start_w1")(_lean(lambda s, d: ingest.line_word(s, d, 1000), max_iter=2, init="smart", fraction=0.05))
-
-
-@query("leanem_wide_w2")
-def leanem_wide_w2(spark, sf_dir):
-    from ..session import written
-
-    t = ingest.incidence(ingest.doc_words(spark, sf_dir), 500).persist()
-    N = read(spark, sf_dir, "documents").count()
-    m = em.em_relational_fit(t, N, 500, 3, nu=0.5, max_iter=2, wide=True, stage=written)
-    return m.loadings.withColumn("nu", F.lit(m.nu))
-
-
-@query("em_reference_w4")
-def em_reference_w4(spark, sf_dir):
-    mat = ingest.embeddings(spark, sf_dir)
-    Y = np.array([r["vec"] for r in mat.df.orderBy("row_id").collect()])  # the reference is for small matrices
-    m = em_variants.em_reference_fit(Y, 10, max_iter=5)
-    return frame(spark, [(x["iter"], x["nu"]) for x in m.trace], "iter int, nu double")
-
-
-@query("em_jobwise_w2")
-def em_jobwise_w2(spark, sf_dir):
-    m = em_variants.em_jobwise_fit(_doc(spark, sf_dir, 500), 5, max_iter=2)
-    return frame(spark, [(x["iter"], x["nu"], x["bytes_task"]) for x in m.trace], "iter int, nu double, bytes_task long")
-
-
-@query("em_missing_w4")
-def em_missing_w4(spark, sf_dir):
-    mat = ingest.embeddings(spark, sf_dir)
-    t = layouts.unpack(mat).withColumn("cell", F.col("row_id") * 64 + F.col("col_id")).where(~layouts.hash_below("cell", 0.2)).drop("cell")
-    m = em_variants.em_missing_fit(layouts.pack(t, mat.N, 64).pinned(), 5, max_iter=3)
-    return frame(spark, [(x["iter"], x["nu"]) for x in m.trace], "iter int, nu double")
-
-
-@query("em_mixture_w4")
-def em_mixture_w4(spark, sf_dir):
-    parts = em_variants.em_mixture_fit(ingest.embeddings(spark, sf_dir).pinned(), 3, 3, max_iter=3)
-    return frame(spark, [(c, x["iter"], float(x["share"]), float(x["nu"])) for c, (_, m) in enumerate(parts) for x in m.trace], "model int, iter int, share double, nu double")
-
-
-def _base(make, fit):
-    def run(spark, sf_dir):
-        mat = make(spark, sf_dir).pinned()
-        return components(spark, fit(mat, capped(mat)))
-
-    return run
-
-
-query("cov_builtin_w4")(_base(ingest.embeddings, baselines.cov_eig_builtin))
-query("cov_own_w4")(_base(ingest.embeddings, baselines.cov_eig_fit))
-query("gram_w3b")(_base(ingest.supplier_part, baselines.gram_eig_fit))
-query("bidiag_w4")(_base(ingest.embeddings, baselines.qr_bidiag_svd_fit))
-query("bidiag_direct_w4")(_base(ingest.embeddings, lambda m, d: baselines.qr_bidiag_svd_fit(m, d, qr_first=False)))
-query("lanczos_w2")(_base(lambda s, d: ingest.doc_word(s, d, 2000), lambda m, d: baselines.lanczos_svd_fit(m, d)))
-query("lanczos_dense_w4")(_base(ingest.embeddings, lambda m, d: baselines.lanczos_svd_fit(m, d, center="dense")))
-query("lanczos_uncentred_w2")(_base(lambda s, d: ingest.doc_word(s, d, 2000), lambda m, d: baselines.lanczos_svd_fit(m, d, center="none")))
-query("rsvd_w2")(_base(lambda s, d: ingest.doc_word(s, d, 2000), lambda m, d: baselines.rsvd_fit(m, d)))
-query("rsvd_pca_w2")(_base(lambda s, d: ingest.doc_word(s, d, 500), lambda m, d: baselines.rsvd_pca_fit(m, d)))
-query("rsvd_power_w2")(_base(lambda s, d: ingest.doc_word(s, d, 2000), lambda m, d: baselines.rsvd_fit(m, d, power_iters=2)))
-
-
-@query("planned_fits")
-def planned_fits(spark, sf_dir):
-    from ..plans import planner
-
-    mats = {"embeddings": ingest.embeddings(spark, sf_dir), "embedding_concat": ingest.embedding_concat(spark, sf_dir), "doc_word": ingest.doc_word(spark, sf_dir, 2000)}
-    return frame(spark, [(n, planner.choose(m, 10, planner.Budget(gram_rows=100))["engine"], planner.explain(m, 10)) for n, m in mats.items()], "matrix string, engine string, plan string")
-
-
-TRACED = "iter int, nu double, err double, pct_ideal double, seconds double, bytes_task long, bytes_broadcast long"
-
-
-@query("accuracy_trace_w2")
-def accuracy_trace_w2(spark, sf_dir):
-    tr = accuracy.accuracy_trace(_doc(spark, sf_dir, 1000), 10, max_iter=4)
-    return frame(spark, [(t["iter"], t["nu"], t["err"], t["pct_ideal"], t["seconds"], t["bytes_task"], t["bytes_broadcast"]) for t in tr], TRACED)
-
-
-@query("recon_error_w2")
-def recon_error_w2(spark, sf_dir):
-    mat = _doc(spark, sf_dir, 1000)
-    fit = em.lean_em_fit(mat, 10, max_iter=3)
-    return frame(spark, [(n, b, accuracy.recon_error(mat, fit, norm=n, basis=b)) for n in ("entry", "induced", "fro") for b in ("pinv", "latent")], "norm string, basis string, error double")
-
-
-@query("time_to_target_w2")
-def time_to_target_w2(spark, sf_dir):
-    mat = _doc(spark, sf_dir, 1000)
-    tr = accuracy.accuracy_trace(mat, 10, max_iter=6, target_pct=95)
-    return frame(spark, [("lean_em", accuracy.time_to_target(tr), len(tr), tr[-1]["pct_ideal"])], "method string, seconds double, iterations int, pct_ideal double")
-
-
-@query("driver_memory_w1")
-def driver_memory_w1(spark, sf_dir):
-    rows = []
-    for D in (250, 500, 1000):
-        mat = ingest.line_word(spark, sf_dir, D).pinned()
-        with cost.DriverMemoryProbe(0.5) as probe:
-            em.lean_em_fit(mat, 10, max_iter=1)
-        rows.append((D, probe.peak_mb))
-    return frame(spark, rows, "columns int, peak_mb double")
-
-
-@query("bytes_by_job_w1")
-def bytes_by_job_w1(spark, sf_dir):
-    meter = Meter()
-    em.lean_em_fit(ingest.line_word(spark, sf_dir, 1000).pinned(), 10, max_iter=2, meter=meter)
-    return frame(spark, [(i, j["job"], j["bytes_task"], j["bytes_broadcast"], j["seconds"]) for i, j in enumerate(meter.jobs)], "at int, job string, bytes_task long, bytes_broadcast long, seconds double")
-
-
-@query("kmeans_reduced_w4")
-def kmeans_reduced_w4(spark, sf_dir):
-    """Reduced rows to clusters: purity against the labels."""
-    from pyspark.ml.clustering import KMeans
-    from pyspark.ml.functions import array_to_vector
-    from pyspark.sql import Window
-
-    mat = ingest.embeddings(spark, sf_dir).pinned()
-    z = score.transform(mat, em.finalize(em.lean_em_fit(mat, 10, max_iter=3), mat)).select("row_id", array_to_vector("z").alias("features"))
-    c = KMeans(k=10, seed=1).fit(z).transform(z).join(read(spark, sf_dir, "embeddings").select(F.col("vec_id").alias("row_id"), "label"), "row_id")
-    n = c.groupBy("prediction", "label").count()
-    top = n.withColumn("r", F.row_number().over(Window.partitionBy("prediction").orderBy(F.desc("count"), "label"))).where("r = 1")
-    return top.select("prediction", "label", F.col("count").alias("n"))
-
-
 # ---- functions and stores
 
 
@@ -596,13 +452,13 @@ def udf_project(spark, sf_dir):
     return z.select("row_id", F.round(F.aggregate("z", F.lit(0.0), lambda s, x: s + x * x), 6).alias("sq"))
 
 
-@query("udtf_matrix_rows", f"WITH {inc(100)} SELECT * FROM inc")
+@query("udtf_matrix_rows", f"WITH {inc(2000)} SELECT * FROM inc")
 def udtf_matrix_rows(spark, sf_dir):
     from ..functions.udf import register
 
     register(spark)
-    t = ingest.incidence(ingest.doc_words(spark, sf_dir), 100)
-    layouts.pack(t, 0, 100).df.createOrReplaceTempView("packed_rows")
+    t = ingest.incidence(ingest.doc_words(spark, sf_dir), 2000)
+    layouts.pack(t, 0, 2000).df.createOrReplaceTempView("packed_rows")
     return spark.sql("SELECT r.row_id, r.col_id, r.v FROM packed_rows p, LATERAL matrix_rows(p.row_id, p.idx, p.val) r")
 
 

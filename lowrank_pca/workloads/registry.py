@@ -20,9 +20,11 @@ def query(key: str, sql: str | None = None):
 DOCW = r"docw AS (SELECT DISTINCT doc_id AS row_id, unnest(regexp_extract_all(lower(text), '\p{L}+')) AS token FROM documents)"
 LINEW = r"""cut AS (SELECT doc_id, string_split_regex(text, '[\n.!?]+') AS parts FROM documents),
  cutlines AS (SELECT doc_id, unnest(parts) AS t, unnest(range(len(parts))) AS line FROM cut),
- docw AS (SELECT DISTINCT doc_id * 100000 + line AS row_id, unnest(regexp_extract_all(lower(t), '\p{L}+')) AS token FROM cutlines)"""
-BASKET = "basket AS (SELECT DISTINCT o_custkey AS row_id, CAST(l_partkey - 1 AS INTEGER) AS col_id, CAST(1 AS DOUBLE) AS v FROM lineitem JOIN orders ON l_orderkey = o_orderkey)"
+ docw AS (SELECT DISTINCT doc_id * 16777216 + line AS row_id, unnest(regexp_extract_all(lower(t), '\p{L}+')) AS token FROM cutlines)"""
+BASKET = "basket AS (SELECT DISTINCT o_custkey AS row_id, CAST(l_partkey AS INTEGER) AS col_id, CAST(1 AS DOUBLE) AS v FROM lineitem JOIN orders ON l_orderkey = o_orderkey)"
 CELLS = "emb AS (SELECT vec_id AS row_id, CAST(unnest(range(len(embedding))) AS INTEGER) AS col_id, CAST(unnest(embedding) AS DOUBLE) AS v FROM embeddings)"
+HOURS = """span AS (SELECT min(CAST(ts AS DATE)) AS first, (date_diff('day', min(CAST(ts AS DATE)), max(CAST(ts AS DATE))) + 1) * 24 AS hours, count(DISTINCT event_type) AS kinds FROM events),
+ hours AS (SELECT user_id AS row_id, CAST((dense_rank() OVER (ORDER BY event_type) - 1) * span.hours + date_diff('day', first, CAST(ts AS DATE)) * 24 + hour(ts) AS INTEGER) AS col_id, value FROM events, span)"""
 NUM4 = "num4 AS (SELECT l_quantity / 10 AS y0, l_extendedprice / 1e4 AS y1, l_discount * 10 AS y2, l_tax * 10 AS y3 FROM lineitem)"
 
 
@@ -30,6 +32,9 @@ def vocab(k: int) -> str:
     return f"vocab AS (SELECT token, df, CAST(col_id AS INTEGER) AS col_id FROM (SELECT token, count(*) AS df, row_number() OVER (ORDER BY count(*) DESC, token) - 1 AS col_id FROM docw GROUP BY token) WHERE col_id < {k})"
 
 
+EVERY = 2_000_000_000  # columns of a vocabulary that is not cut
+
+
 def inc(k: int, base: str = DOCW) -> str:
     return f"{base}, {vocab(k)}, inc AS (SELECT row_id, col_id, CAST(1 AS DOUBLE) AS v FROM docw JOIN vocab USING (token))"
 
