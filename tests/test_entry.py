@@ -5,7 +5,7 @@ import __spark_entry__ as entry
 
 def test_queries_and_sql(spark):
     assert set(entry.oracle_sql()) <= set(entry.queries())
-    assert len(entry.queries()) > 140
+    assert len(entry.queries()) > 160
 
 
 def test_flagship(spark):

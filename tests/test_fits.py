@@ -159,9 +159,9 @@ def test_wide_fit_returns_its_loadings(spark):
 def test_registered_fits_run_until_they_have_their_components(spark, name):
     """Lanczos: each variance within 0.1 %; lean EM: 95 % of the variance that ten components can have."""
     from lowrank_pca.matrix import ingest
-    from lowrank_pca.workloads import catalog
+    from lowrank_pca.workloads import fits
 
     sf = "/root/testdata/sf0.01"
-    got = np.array(sorted((r["variance"] for r in catalog.queries()[name](spark, sf).collect()), reverse=True))
+    got = fits.FITTED[name](spark, sf)[1].variances
     ideal = baselines.cov_eig_fit(ingest.embeddings(spark, sf), 10).variances
     assert got == pytest.approx(ideal, rel=1e-3) if name.startswith("lanczos") else got.sum() >= 0.95 * ideal.sum()
