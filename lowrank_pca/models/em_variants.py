@@ -220,10 +220,13 @@ def em_mixture_fit(mat: Mat, d: int, k: int, *, max_iter: int = 10, seed: int =
             R = max(R, 1e-9)
             gy, zs = m[f"gyz{c}"], m[f"zsum{c}"][0]
             inv = np.linalg.inv(old.W.T @ old.W + old.nu * np.eye(d))
-            # loadings and mean at once: the mean is the loading of a latent that is always one
-            both = solve_right(gy, np.block([[m[f"gzz{c}"] + R * old.nu * inv, zs[:, None]], [zs[None, :], np.array([[R]])]]))
-            W, mu = both[:, :d], both[:, d]
-            nu = max((sq - float((both * gy).sum())) / (R * D), NOISE_FLOOR)
+            # first the mean, then the loadings about it: latents are linear in the mean, so their moments move along
+            mu = gy[:, d] / R
+            shift = inv @ (old.W.T @ (mu - old.mu))
+            zs, gzz = zs - R * shift, m[f"gzz{c}"] - np.outer(zs, shift) - np.outer(shift, zs) + R * np.outer(shift, shift)
+            gyz = gy[:, :d] - np.outer(gy[:, d], shift) - np.outer(mu, zs)
+            W = solve_right(gyz, gzz + R * old.nu * inv)
+            nu = max((sq - R * float(mu @ mu) - float((W * gyz).sum())) / (R * D), NOISE_FLOOR)
             new.append(Model(W, nu, mu, mat.N, [*old.trace, {"iter": it, "nu": nu, "loglik": float(m["loglik"][0, 0]), "share": R / mat.N}]))
             share[c] = R / mat.N
         models, share = new, share / share.sum()
