@@ -30,6 +30,8 @@ from .token_ids import default_path, encoder
 END = 2
 OBJECTS = "kind long, slot long, digest binary, n long, ids binary, chunks array<binary>, doc_id long"
 PILE = 4096
+#: Words in each of a worker's two id tables.
+WORDS = 300_000
 MANIFEST = "part long, pile long, root binary, documents long, tokens long, start long"
 ROLL = 0x9E3779B97F4A7C15
 
@@ -47,12 +49,14 @@ def merkle(leaves: list[bytes]) -> bytes:
 
 
 def rolling(ids: np.ndarray, window: int) -> np.ndarray:
-    """Hash of the last ``window`` ids at each place, by sums over shifted products."""
-    mixed = (ids.astype(np.uint64) + np.uint64(1)) * np.uint64(ROLL)
-    mixed ^= mixed >> np.uint64(29)
-    out = np.zeros(len(ids), np.uint64)
-    for j in range(min(window, len(ids))):
-        out[j:] += mixed[: len(ids) - j] * np.uint64(pow(ROLL, j, 1 << 64))
+    """Hash of the last ``window`` ids, a power of two, at each place: sums of a window are those of its two halves."""
+    out = (ids.astype(np.uint64) + np.uint64(1)) * np.uint64(ROLL)
+    out ^= out >> np.uint64(29)
+    step = 1
+    while step < window:
+        half, out = out, out.copy()
+        out[step:] += half[: max(0, len(ids) - step)] * np.uint64(pow(ROLL, step, 1 << 64))
+        step *= 2
     return out ^ (out >> np.uint64(31))
 
 
@@ -84,7 +88,7 @@ def write_store(docs: DataFrame, path: str, *, tokenizer: str | None = None, end
     width = "<u2" if max(Tokenizer.from_file(tokenizer).get_vocab_size(), end + 1) <= 1 << 16 else "<u4"
 
     def encode(batches):
-        enc, seen = encoder(tokenizer, end), set()
+        enc, seen = encoder(tokenizer, end, WORDS), set()
         for batch in batches:
             keys = batch.column(0).to_pylist()
             for first, texts in text_chunks(batch.column(1)):

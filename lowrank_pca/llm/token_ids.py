@@ -74,8 +74,8 @@ class IdEncoder:
 _encoders: dict[tuple, IdEncoder] = {}
 
 
-def encoder(path: str, end: int | None) -> IdEncoder:
-    """One encoder per worker process."""
-    if (path, end) not in _encoders:
-        _encoders[path, end] = IdEncoder(path, end)
-    return _encoders[path, end]
+def encoder(path: str, end: int | None, words: int = 150_000) -> IdEncoder:
+    """One encoder per worker process and size of its table."""
+    if (path, end, words) not in _encoders:
+        _encoders[path, end, words] = IdEncoder(path, end, words)
+    return _encoders[path, end, words]
