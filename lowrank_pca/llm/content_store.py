@@ -33,7 +33,7 @@ PILE = 4096
 #: Words in each of a worker's two id tables.
 WORDS = 300_000
 MANIFEST = "part long, pile long, root binary, documents long, tokens long, start long"
-ROLL = 0x9E3779B97F4A7C15
+ROLL = 0x9E3779B1
 
 
 def digest(data: bytes) -> bytes:
@@ -50,21 +50,21 @@ def merkle(leaves: list[bytes]) -> bytes:
 
 def rolling(ids: np.ndarray, window: int) -> np.ndarray:
     """Hash of the last ``window`` ids, a power of two, at each place: sums of a window are those of its two halves."""
-    out = (ids.astype(np.uint64) + np.uint64(1)) * np.uint64(ROLL)
-    out ^= out >> np.uint64(29)
+    out = (ids.astype(np.uint32) + np.uint32(1)) * np.uint32(ROLL)
+    out ^= out >> np.uint32(15)
     step = 1
     while step < window:
         half, out = out, out.copy()
-        out[step:] += half[: max(0, len(ids) - step)] * np.uint64(pow(ROLL, step, 1 << 64))
+        out[step:] += half[: max(0, len(ids) - step)] * np.uint32(pow(ROLL, step, 1 << 32))
         step *= 2
-    return out ^ (out >> np.uint64(31))
+    return out * np.uint32(ROLL)
 
 
 def cuts(ids: np.ndarray, least: int, mean: int, most: int, window: int = 8) -> list[int]:
-    """Ends of the chunks: where the rolling hash is a multiple of ``mean``, between ``least`` and ``most`` ids."""
+    """Ends of the chunks: where the rolling hash is in its lowest ``mean``-th, between ``least`` and ``most`` ids."""
     n, out, last = len(ids), [], 0
     if n > least:
-        for c in (np.flatnonzero(rolling(ids, window) % np.uint64(mean) == 0) + 1).tolist():
+        for c in (np.flatnonzero(rolling(ids, window) <= np.uint32((1 << 32) // mean - 1)) + 1).tolist():
             while c - last > most:
                 last += most
                 out.append(last)

@@ -4,7 +4,7 @@ from __future__ import annotations
 
 import json
 import re
-from struct import pack
+from codecs import charmap_decode
 
 import numpy as np
 
@@ -22,12 +22,32 @@ def default_path() -> str:
     return _tokenizer_assets.path("byte_bpe_50k.json")
 
 
+class WordTable(dict):
+    """Ids of words as bytes, learned when first asked for; ``most`` entries and as many of an older table.
+
+    The one that fills becomes the older one and hands words on as they are met, so frequent words stay.
+    """
+
+    def __init__(self, learn, most: int):
+        super().__init__()
+        self.learn, self.most, self.older = learn, most, {}
+
+    def __missing__(self, word: str) -> bytes:
+        if len(self) >= self.most:
+            self.older = dict(self)
+            self.clear()
+        out = self.older.get(word)
+        if out is None:
+            out = self.learn(word)
+        self[word] = out
+        return out
+
+
 class IdEncoder:
     """``ids(text)``: little-endian unsigned 32-bit ids of the text, then ``end`` if given.
 
     Byte-level BPE never merges across words, so the ids of a text are those of its words. Words come from one
-    regular expression, their ids from the library's model, kept in two tables of at most ``words`` entries: the one
-    that fills takes words over from the older one as it meets them, so frequent words stay. Texts
+    regular expression, their ids from the library's model, kept in a table of at most twice ``words`` entries. Texts
     with other characters or with added tokens, and files of another kind, go to the library whole.
     """
 
@@ -43,32 +63,21 @@ class IdEncoder:
         self.by_word = not kind["normalizer"] and pre.get("type") == "ByteLevel" and not pre["add_prefix_space"] and pre["use_regex"] and model["type"] == "BPE" and not model["dropout"] and not model.get("ignore_merges")
         self.added = [t["content"] for t in kind["added_tokens"]]
         rest = iter(range(256, 512))
-        self.shown = {b: b if b in PRINTED else next(rest) for b in range(256)}
+        self.shown = "".join(chr(b if b in PRINTED else next(rest)) for b in range(256))
         self.size = self.tokenizer.get_vocab_size()
         self.end = b"" if end is None else np.array([end], "<u4").tobytes()
-        self.table: dict[str, bytes] = {}
-        self.older: dict[str, bytes] = {}
-        self.words = words
+        self.raw = [i.to_bytes(4, "little") for i in range(self.size)]
+        self.model = self.tokenizer.model
+        self.table = WordTable(self._learn, words)
 
     def _learn(self, word: str) -> bytes:
-        if len(self.table) >= self.words:
-            self.table, self.older = {}, self.table
-        out = self.older.get(word)
-        if out is None:
-            ids = [t.id for t in self.tokenizer.model.tokenize(word.encode().decode("latin-1").translate(self.shown))]
-            out = pack(f"<{len(ids)}I", *ids)
-        self.table[word] = out
-        return out
+        tokens = self.model.tokenize(charmap_decode(word.encode(), "strict", self.shown)[0])
+        return b"".join([self.raw[t.id] for t in tokens])
 
     def ids(self, text: str) -> bytes:
         if not self.by_word or not KNOWN.fullmatch(text) or any(t in text for t in self.added):
             return np.array(self.tokenizer.encode(text, add_special_tokens=False).ids, "<u4").tobytes() + self.end
-        have = self.table
-        words = WORDS.findall(text)
-        try:
-            return b"".join([have[w] for w in words]) + self.end
-        except KeyError:
-            return b"".join([self.table.get(w) or self._learn(w) for w in words]) + self.end
+        return b"".join(map(self.table.__getitem__, WORDS.findall(text))) + self.end
 
 
 _encoders: dict[tuple, IdEncoder] = {}
