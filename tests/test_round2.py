@@ -51,3 +51,44 @@ def many_parts(tmp_path_factory):
 @pytest.mark.parametrize("key", ["t_times_elementwise", "t_times_join", "t_times_rows", "centered_times_w1b", "mul_small_sql", "tmul_aligned_join"])
 def test_products_with_the_small_matrix_of_20000_rows(spark, many_parts, key):
     agrees(spark, many_parts, key)
+
+
+def dense_pairs(rows, width, monkeypatch, spark):
+    import numpy as np
+
+    from lowrank_pca.kernels import pairs
+
+    monkeypatch.setattr(pairs, "PAIRS", 50)
+    Y = np.zeros((30, width))
+    for r, c, v in rows:
+        Y[r, c] = v
+    t = spark.createDataFrame(rows, "row_id long, col_id int, v double")
+    return Y, t
+
+
+def test_covariance_and_gram_are_summed_without_a_shuffle_of_pairs(spark, monkeypatch):
+    """Against dense products; the plan shuffles arrays of members, never single pairs."""
+    import numpy as np
+
+    from lowrank_pca.matrix import ops
+
+    rng = np.random.default_rng(1)
+    rows = [(int(r), int(c), float(rng.integers(1, 9))) for r in range(30) for c in rng.choice(3000, 20, replace=False)]
+    Y, t = dense_pairs(rows, 3000, monkeypatch, spark)
+    Yc = Y - Y.mean(0)
+    want, met = Yc.T @ Yc / 29, (Y != 0).astype(int).T @ (Y != 0).astype(int)
+    c = ops.covariance(t, 30)
+    got = {(r["i"], r["j"]): r["c"] for r in c.collect()}
+    assert set(got) == {(int(i), int(j)) for i, j in zip(*np.nonzero(np.triu(met)))}
+    assert all(abs(x - want[k]) < 1e-12 for k, x in got.items())
+    g = ops.gram(t, 30)
+    got = {(r["i"], r["j"]): r["g"] for r in g.collect()}
+    assert len(got) == 30 * 31 // 2 and all(abs(x - (Yc @ Yc.T)[k]) < 1e-9 for k, x in got.items())
+    for df in (c, g):
+        plan = df._jdf.queryExecution().executedPlan().toString()
+        assert "MapInArrow" in plan and "Join" not in plan
+
+
+@pytest.mark.parametrize("key", ["cov_triples", "gram_rows_w3b", "cov_embeddings"])
+def test_covariance_and_gram_are_their_sql(spark, many_parts, key):
+    agrees(spark, many_parts, key)
