@@ -72,6 +72,7 @@ def test_covariance_and_gram_are_summed_without_a_shuffle_of_pairs(spark, monkey
 
     from lowrank_pca.matrix import ops
 
+    monkeypatch.setattr(ops, "FEW", 0)
     rng = np.random.default_rng(1)
     rows = [(int(r), int(c), float(rng.integers(1, 9))) for r in range(30) for c in rng.choice(3000, 20, replace=False)]
     Y, t = dense_pairs(rows, 3000, monkeypatch, spark)
@@ -92,3 +93,26 @@ def test_covariance_and_gram_are_summed_without_a_shuffle_of_pairs(spark, monkey
 @pytest.mark.parametrize("key", ["cov_triples", "gram_rows_w3b", "cov_embeddings"])
 def test_covariance_and_gram_are_their_sql(spark, many_parts, key):
     agrees(spark, many_parts, key)
+
+
+@pytest.fixture(scope="module")
+def tall(spark):
+    import numpy as np
+
+    from lowrank_pca.matrix.layouts import Mat
+
+    Y = np.random.default_rng(5).standard_normal((20_001, 6)) * np.arange(6, 0, -1) + 1
+    return Y, Mat(spark.createDataFrame(pa.table({"row_id": pa.array(range(len(Y))), "vec": pa.array(Y.tolist())})), *Y.shape, "dense").pinned()
+
+
+@pytest.mark.parametrize("how", [{}, {"driver_bytes": 1000}])
+def test_direct_bidiagonal_takes_any_number_of_rows(spark, tall, how):
+    import numpy as np
+
+    from lowrank_pca.measure import accuracy
+    from lowrank_pca.models import baselines
+
+    Y, mat = tall
+    s, vt = np.linalg.svd(Y - Y.mean(0), full_matrices=False)[1:]
+    fit = baselines.qr_bidiag_svd_fit(mat, 3, qr_first=False, **how)
+    assert np.allclose(fit.variances, s[:3] ** 2 / 20_000) and accuracy.subspace_gap(fit.W, vt[:3].T) > 1 - 1e-9
