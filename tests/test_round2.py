@@ -116,3 +116,10 @@ def test_direct_bidiagonal_takes_any_number_of_rows(spark, tall, how):
     s, vt = np.linalg.svd(Y - Y.mean(0), full_matrices=False)[1:]
     fit = baselines.qr_bidiag_svd_fit(mat, 3, qr_first=False, **how)
     assert np.allclose(fit.variances, s[:3] ** 2 / 20_000) and accuracy.subspace_gap(fit.W, vt[:3].T) > 1 - 1e-9
+
+
+@pytest.mark.parametrize("key, rows", [("cost_model_table1", 15), ("init_hash_loadings", 1200), ("src_arrow", 10)])
+def test_queries_that_made_their_data_up_read_tables(spark, many_parts, key, rows):
+    """Their rows follow from the tables at hand."""
+    agrees(spark, many_parts, key)
+    assert entry.queries()[key](spark, many_parts).count() == rows
