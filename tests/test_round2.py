@@ -123,3 +123,23 @@ def test_queries_that_made_their_data_up_read_tables(spark, many_parts, key, row
     """Their rows follow from the tables at hand."""
     agrees(spark, many_parts, key)
     assert entry.queries()[key](spark, many_parts).count() == rows
+
+
+def test_gram_fit_takes_more_rows_than_the_driver_holds(spark):
+    """Against an exact SVD, with a row that is not there; more rows than the bound."""
+    import numpy as np
+
+    from lowrank_pca.matrix.layouts import pack
+    from lowrank_pca.measure import accuracy
+    from lowrank_pca.models import baselines
+
+    rng = np.random.default_rng(2)
+    Y = (rng.standard_normal((60, 5)) * 3 @ rng.standard_normal((5, 400)) + rng.standard_normal((60, 400))) * (rng.random((60, 400)) < 0.6)
+    Y[7] = 0
+    rows = [(int(r) * 5_000_000_000, int(c), float(Y[r, c])) for r, c in zip(*np.nonzero(Y))]
+    mat = pack(spark.createDataFrame(rows, "row_id long, col_id int, v double"), 60, 400).pinned()
+    s, vt = np.linalg.svd(Y - Y.mean(0), full_matrices=False)[1:]
+    fit = baselines.gram_eig_fit(mat, 4, max_N=50)
+    assert np.allclose(fit.variances, s[:4] ** 2 / 59, rtol=1e-3) and accuracy.subspace_gap(fit.W, vt[:4].T) > 0.99
+    assert accuracy.invariants(fit)["orthonormal"] < 1e-8
+    assert accuracy.invariants(baselines.gram_eig_fit(mat, 59, max_N=50))["orthonormal"] < 1e-6
