@@ -143,3 +143,29 @@ def test_gram_fit_takes_more_rows_than_the_driver_holds(spark):
     assert np.allclose(fit.variances, s[:4] ** 2 / 59, rtol=1e-3) and accuracy.subspace_gap(fit.W, vt[:4].T) > 0.99
     assert accuracy.invariants(fit)["orthonormal"] < 1e-8
     assert accuracy.invariants(baselines.gram_eig_fit(mat, 59, max_N=50))["orthonormal"] < 1e-6
+
+
+@pytest.mark.parametrize("layout", ["sparse", "dense"])
+def test_errors_are_summed_tile_by_tile(spark, layout, monkeypatch):
+    """More columns than a tile has, against NumPy; but for column sums, a task hands on two numbers, not D x 4."""
+    import numpy as np
+
+    from lowrank_pca.matrix.layouts import Mat, pack
+    from lowrank_pca.measure import accuracy
+    from lowrank_pca.models.core import Model
+
+    rng = np.random.default_rng(3)
+    N, D = 60, 9_001
+    Y = np.where(rng.random((N, D)) < 0.02, rng.standard_normal((N, D)), 0)
+    Y[3], Y[5] = 0, rng.standard_normal(D)
+    if layout == "dense":
+        mat = Mat(spark.createDataFrame([(i, Y[i].tolist()) for i in range(N)], "row_id long, vec array<double>"), N, D, "dense")
+    else:
+        mat = pack(spark.createDataFrame([(int(i), int(j), float(Y[i, j])) for i, j in zip(*np.nonzero(Y))], "row_id long, col_id int, v double"), N, D)
+    fit = Model(np.linalg.qr(rng.standard_normal((D, 3)))[0], 1.0, Y.mean(0), N)
+    gap = Y - (Y - fit.mu) @ fit.W @ fit.W.T - fit.mu
+    met, was = [], accuracy.sum_pass
+    monkeypatch.setattr(accuracy, "sum_pass", lambda m, step, heights, **how: (met.append(heights["c"]), was(m, step, heights, **how))[1])
+    got = [accuracy.recon_error(mat, fit, norm=n) for n in ("entry", "induced", "fro")]
+    want = [np.abs(gap).sum() / np.abs(Y).sum(), np.abs(gap).sum(0).max() / np.abs(Y).sum(0).max(), (gap**2).sum() / (Y**2).sum()]
+    assert np.allclose(got, want, rtol=1e-10) and met == [1, D, 1]
