@@ -169,3 +169,23 @@ def test_errors_are_summed_tile_by_tile(spark, layout, monkeypatch):
     got = [accuracy.recon_error(mat, fit, norm=n) for n in ("entry", "induced", "fro")]
     want = [np.abs(gap).sum() / np.abs(Y).sum(), np.abs(gap).sum(0).max() / np.abs(Y).sum(0).max(), (gap**2).sum() / (Y**2).sum()]
     assert np.allclose(got, want, rtol=1e-10) and met == [1, D, 1]
+
+
+def test_a_tall_pass_has_as_many_tasks_as_run_at_once(spark, monkeypatch):
+    """Each task hands on an array of all columns: forty partitions hand on no more than there are slots."""
+    import numpy as np
+
+    from lowrank_pca.kernels import passes
+    from lowrank_pca.matrix.layouts import Mat
+    from lowrank_pca.models import em
+
+    Y = np.random.default_rng(6).standard_normal((400, 12))
+    df = spark.createDataFrame([(i, Y[i].tolist()) for i in range(400)], "row_id long, vec array<double>").repartition(40)
+    mat, meter = Mat(df, 400, 12, "dense"), passes.Meter()
+    monkeypatch.setattr(passes, "TALL", 5)
+    assert np.allclose(em.mean_pass(mat, meter), Y.mean(0))
+    assert 0 < meter.total("bytes_task") <= spark.sparkContext.defaultParallelism * 12 * 8
+    W = np.random.default_rng(7).standard_normal((12, 3))
+    got = em.moment_pass(mat, W, Y.mean(0) @ W)
+    Z = (Y - Y.mean(0)) @ W
+    assert np.allclose(got["gzz"], Z.T @ Z) and np.allclose(got["gyz"], Y.T @ Z)
