@@ -32,6 +32,10 @@ OBJECTS = "kind long, slot long, digest binary, n long, ids binary, chunks array
 PILE = 4096
 #: Words in each of a worker's two id tables.
 WORDS = 300_000
+#: Bytes of text that are encoded at once, one text at least.
+AT_ONCE = 1 << 22
+#: Ids that the rolling hash sees; no chunk but a text's last is shorter.
+WINDOW = 8
 MANIFEST = "part long, pile long, root binary, documents long, tokens long, start long"
 ROLL = 0x9E3779B1
 
@@ -60,16 +64,26 @@ def rolling(ids: np.ndarray, window: int) -> np.ndarray:
     return out * np.uint32(ROLL)
 
 
-def cuts(ids: np.ndarray, least: int, mean: int, most: int, window: int = 8) -> list[int]:
-    """Ends of the chunks: where the rolling hash is in its lowest ``mean``-th, between ``least`` and ``most`` ids."""
-    n, out, last = len(ids), [], 0
-    if n > least:
-        for c in (np.flatnonzero(rolling(ids, window) <= np.uint32((1 << 32) // mean - 1)) + 1).tolist():
-            while c - last > most:
-                last += most
-                out.append(last)
-            if c - last >= least and c < n:
-                out.append(last := c)
+def marks(ids: np.ndarray, mean: int, window: int = WINDOW) -> np.ndarray:
+    """Places after which the rolling hash is in its lowest ``mean``-th."""
+    return np.flatnonzero(rolling(ids, window) <= np.uint32((1 << 32) // mean - 1)) + 1
+
+
+def cuts(ids: np.ndarray, least: int, mean: int, most: int, window: int = WINDOW) -> list[int]:
+    """Ends of the chunks: at marks, between ``least`` and ``most`` ids."""
+    return cuts_at(marks(ids, mean, window).tolist() if len(ids) > least else [], len(ids), least, most)
+
+
+def cuts_at(marked: list[int], n: int, least: int, most: int) -> list[int]:
+    """As ``cuts``, from the marks of n ids. Those of many texts put together serve too where ``least`` is no shorter
+    than the hash's window, as a text's first marks, which ids before it touch, are not used."""
+    out, last = [], 0
+    for c in marked:
+        while c - last > most:
+            last += most
+            out.append(last)
+        if c - last >= least and c < n:
+            out.append(last := c)
     while n - last > most:
         last += most
         out.append(last)
@@ -79,7 +93,7 @@ def cuts(ids: np.ndarray, least: int, mean: int, most: int, window: int = 8) ->
 def write_store(docs: DataFrame, path: str, *, tokenizer: str | None = None, end: int = END, least: int = 64, mean: int = 384, most: int = 4096) -> str:
     """Encodes every text of ``docs`` (doc_id, text; null text: empty) and writes the store.
 
-    Null doc_ids come first, repeated ones stay as rows of their own, other columns are not read, an empty table
+    Texts are encoded many at once; ``least`` counts as WINDOW at least. Null doc_ids come first, repeated ones stay as rows of their own, other columns are not read, an empty table
     gives empty folders. One shuffle moves each chunk once per task that met it.
     """
     spark, tokenizer = docs.sparkSession, tokenizer or default_path()
@@ -91,23 +105,27 @@ def write_store(docs: DataFrame, path: str, *, tokenizer: str | None = None, end
         enc, seen = encoder(tokenizer, end, WORDS), set()
         for batch in batches:
             keys = batch.column(0).to_pylist()
-            for first, texts in text_chunks(batch.column(1)):
+            for first, texts in text_chunks(batch.column(1), AT_ONCE):
+                ids, ends = enc.many(texts)
+                starts = ends - np.diff(ends, prepend=0)
+                marked = marks(ids, mean)
+                near = np.searchsorted(marked, np.append(starts, len(ids)), side="right").tolist()
+                raw, stored, wide = memoryview(ids).cast("B"), memoryview(ids.astype(width)).cast("B"), np.dtype(width).itemsize
                 rows: list[tuple] = []
-                for i, text in enumerate(texts):
-                    ids = np.frombuffer(enc.ids(text.decode()), "<u4")
-                    at, names = 0, []
-                    for e in cuts(ids, least, mean, most):
-                        piece = ids[at:e]
-                        names.append(name := digest(piece.tobytes()))
-                        at = e
+                for i, (start, end_) in enumerate(zip(starts.tolist(), ends.tolist())):
+                    at, names = start, []
+                    for e in cuts_at((marked[near[i] : near[i + 1]] - start).tolist(), end_ - start, max(least, WINDOW), most):
+                        e += start
+                        names.append(name := digest(raw[4 * at : 4 * e]))
                         if name not in seen:
                             seen.add(name)
-                            rows.append((0, int.from_bytes(name[:7], "little"), name, len(piece), piece.astype(width).tobytes(), None, None))
+                            rows.append((0, int.from_bytes(name[:7], "little"), name, e - at, stored[wide * at : wide * e].tobytes(), None, None))
+                        at = e
                     root, key = merkle(names), keys[first + i]
                     if root not in seen:
                         seen.add(root)
-                        rows.append((1, int.from_bytes(root[:7], "little"), root, len(ids), None, names, None))
-                    rows.append((2, int.from_bytes(digest(f"{key} {first + i}".encode())[:7], "little"), root, len(ids), None, None, key))
+                        rows.append((1, int.from_bytes(root[:7], "little"), root, end_ - start, None, names, None))
+                    rows.append((2, int.from_bytes(digest(f"{key} {first + i}".encode())[:7], "little"), root, end_ - start, None, None, key))
                 if len(seen) > 500_000:
                     seen.clear()
                 kinds = [pa.int64(), pa.int64(), pa.binary(), pa.int64(), pa.binary(), pa.list_(pa.binary()), pa.int64()]

@@ -51,6 +51,21 @@ def test_ids_are_the_library_s(library):
         assert np.frombuffer(enc.ids(t or ""), "<u4").tolist() == library(t)
 
 
+def test_ids_of_many_texts_at_once(library, monkeypatch):
+    enc = IdEncoder(default_path(), 2, 40)
+    texts = [t or "" for _, t, _, _ in TEXTS[:8]] + ["", " ", "\n\n", "a\n\n b", "'s", "x''s 's\n's'lls'l", "don't've'd", "–é€ \t", "Ünï\x00c", "\x00", "ß\r\n", "12'5 7", "²", "<|endoftext|>"]
+    for part in (texts, texts[8:], texts[::-1], []):
+        ids, ends = enc.many([t.encode() for t in part])
+        assert [x.tolist() for x in np.split(ids, ends)[:-1]] == [library(t) for t in part] and len(ends) == len(part)
+    learned, learn = [], enc._learn_bytes
+    monkeypatch.setattr(enc, "_learn_bytes", lambda w: learned.append(w) or learn(w))
+    enc.many([b"once ever once", b" once ever ever"] * 9)
+    assert len(learned) == len(set(learned))
+    ids = np.random.default_rng(1).integers(0, 900, 40_000).astype(np.uint32)
+    one, at = content_store.marks(ids, 384), 20_003
+    assert content_store.cuts_at((one[one > at] - at).tolist(), len(ids) - at, 64, 4096) == content_store.cuts(ids[at:], 64, 384, 4096)
+
+
 def test_store_round_trip(spark, docs, nothing, library, tmp_path):
     path = content_store.write_store(docs, str(tmp_path / "store"))
     got = sorted(((r["doc_id"] or -1, r["n_tokens"], r["ids_crc32"]) for r in content_store.read_store(spark, path).collect()))
