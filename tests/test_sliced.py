@@ -5,7 +5,7 @@ from __future__ import annotations
 import numpy as np
 
 from lowrank_pca.matrix.layouts import Mat
-from lowrank_pca.measure import accuracy
+from lowrank_pca.measure import accuracy, experiments
 from lowrank_pca.models import baselines, em, sliced
 from lowrank_pca.models.core import hash_start
 from lowrank_pca.workloads import catalog
@@ -44,3 +44,10 @@ def test_full_vocabulary_by_slices(spark, monkeypatch):
     monkeypatch.setattr(baselines, "rsvd_fit", None)
     monkeypatch.setattr(em, "lean_em_fit", None)
     assert catalog.queries()["leanem_full_w2"](spark, at).collect() == whole
+
+
+def test_times_by_columns_with_loadings_in_a_file(spark, monkeypatch):
+    monkeypatch.setattr(sliced, "SLICE", 8 * 90)
+    monkeypatch.setattr(em, "lean_em_fit", None)
+    got = experiments.time_and_memory_by_columns(_mat(spark), 3, (90,))
+    assert [(r["method"], r["status"]) for r in got] == [("lean_em", "ok"), ("covariance", "ok")]
