@@ -32,9 +32,9 @@ def test_sliced_fit_is_the_fit_in_memory(spark):
         assert abs(sliced.captured(mat, b) - a.variances.sum() * 142) < 1e-9
         rows, absent = sliced.sampled_rows(mat, 1.1)
         assert len(rows) == 140 and abs(sliced.recon_error(b, rows, absent / 1.1) - accuracy.recon_error(mat, a)) < 1e-9
-        before, best = sliced.captured(mat, b), baselines.cov_eig_fit(mat, 7).variances.sum() * 142
-        sliced.advance(b, mat, 3)
-        assert before < sliced.captured(mat, b) < best * (1 + 1e-9) and np.abs(b.W.gram() - np.eye(7)).max() < 1e-12
+        best = sliced.sketched(mat, b.mu, b.E0, 7, start=np.random.default_rng(0).standard_normal((90, 17)), limit=8 * 90 * 6)
+        same = baselines.rsvd_fit(mat, 7, power_iters=4)
+        assert np.allclose(best.variances, same.variances) and abs(sliced.recon_error(best, rows, absent / 1.1) - accuracy.recon_error(mat, same)) < 1e-8
 
 
 def test_full_vocabulary_by_slices(spark, monkeypatch):
