@@ -26,7 +26,7 @@ def products(path, key):
     return {(int(i), k): out[i, k] for i in np.unique(own) for k in range(3)}
 
 
-@pytest.mark.parametrize("key", ["centered_times_w1b", "mul_small_sql", "t_times_elementwise", "t_times_rows", "t_times_join"])
+@pytest.mark.parametrize("key", ["centered_times_w1b", "mul_small_sql", "t_times_elementwise", "t_times_rows", "t_times_join", "tmul_aligned_join"])
 def test_no_column_is_left_out_of_the_products(spark, many_parts, key):  # noqa: F811
     agrees(spark, many_parts, key)
     got = {(r[0], r["k"]): r["v"] for r in entry.queries()[key](spark, many_parts).collect()}
